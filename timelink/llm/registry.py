@@ -7,6 +7,7 @@ from importlib import import_module
 #: query name -> module; a module has query(spark, sf_dir) and, where SQL can express it, sql().
 MODULES = {
     "op2_line_quality": "quality_rules",
+    "op4_hyperminhash_groups": "near_copies",
     "op10_forced_boundary_bpe": "byte_pairs",
 }
 
