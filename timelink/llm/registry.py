@@ -8,6 +8,7 @@ from importlib import import_module
 MODULES = {
     "op2_line_quality": "quality_rules",
     "op4_hyperminhash_groups": "near_copies",
+    "op5_suffix_sort_passages": "repeated_passages",
     "op10_forced_boundary_bpe": "byte_pairs",
 }
 
