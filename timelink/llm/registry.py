@@ -9,6 +9,7 @@ MODULES = {
     "op2_line_quality": "quality_rules",
     "op4_hyperminhash_groups": "near_copies",
     "op5_suffix_sort_passages": "repeated_passages",
+    "op8_hidden_markov_scores": "hidden_markov",
     "op10_forced_boundary_bpe": "byte_pairs",
 }
 
