@@ -6,10 +6,12 @@ from importlib import import_module
 
 #: query name -> module; a module has query(spark, sf_dir) and, where SQL can express it, sql().
 MODULES = {
+    "op1_cross_parsing_language": "language_id",
     "op2_line_quality": "quality_rules",
     "op4_hyperminhash_groups": "near_copies",
     "op5_suffix_sort_passages": "repeated_passages",
     "op8_hidden_markov_scores": "hidden_markov",
+    "op9_segment_bound_search": "vector_search",
     "op10_forced_boundary_bpe": "byte_pairs",
 }
 
