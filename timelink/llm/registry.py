@@ -8,6 +8,7 @@ from importlib import import_module
 MODULES = {
     "op1_cross_parsing_language": "language_id",
     "op2_line_quality": "quality_rules",
+    "op3_passage_attention": "passage_attention",
     "op4_hyperminhash_groups": "near_copies",
     "op5_suffix_sort_passages": "repeated_passages",
     "op8_hidden_markov_scores": "hidden_markov",
