@@ -11,6 +11,8 @@ MODULES = {
     "op3_passage_attention": "passage_attention",
     "op4_hyperminhash_groups": "near_copies",
     "op5_suffix_sort_passages": "repeated_passages",
+    "op6_minimax_shards": "contiguous_shards",
+    "op7_flow_mixture": "source_mixture",
     "op8_hidden_markov_scores": "hidden_markov",
     "op9_segment_bound_search": "vector_search",
     "op10_forced_boundary_bpe": "byte_pairs",
