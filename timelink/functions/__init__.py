@@ -1 +1 @@
-
+"""Column expressions: q-grams, hashes, bit words."""

@@ -1 +1 @@
-
+"""Methods as DataFrame operators."""

@@ -1 +1 @@
-
+"""Protocols, baselines, measures and privacy analysis."""

@@ -1 +1 @@
-
+"""Tables, the derived register, and the workload mixes."""

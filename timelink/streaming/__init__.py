@@ -1 +1 @@
-
+"""Incremental change counts and linkage."""
