@@ -3,7 +3,8 @@
 A document's set holds its distinct shingles of five words. One hash per shingle picks a bucket; each bucket keeps its
 smallest value as a register of a leading-zero count and mantissa bits. Bands of registers give candidate groups; the share
 of equal registers, corrected for accidental equality, estimates the Jaccard similarity; survivors are confirmed on the full
-sets. Copies (equal sets) are collapsed before banding. Groups are not expanded into pairs: a first round compares each
+sets. Sketches are made for octaves of set size, and small sets give several values for each shingle, so bands of short texts
+are as telling as those of long ones. Copies (equal sets) are collapsed before banding. Groups are not expanded into pairs: a first round compares each
 member with its group's smallest id; a second round compares only members that still lie in different components, in
 blocks of bounded size, so no link that banding can find between two components is left out.
 
@@ -31,9 +32,10 @@ from .textbytes import U, binary_column, lower_ascii, mix, split_words, text_blo
 class SketchSpec:
     words: int = 5
     percent: int = 75
-    bands: int = 48
+    bands: int = 40  # a pair at the threshold meets in none of them once in four million
     rows: int = 4  # registers in a band
     mantissa: int = 10
+    fill: int = 4  # values a bucket
     slack: float = 5.0  # standard deviations below the threshold at which an estimate still goes to verification
     block: int = 1500  # members of a candidate group that one task compares with as many others
 
@@ -56,47 +58,56 @@ def shingle_sets(data: np.ndarray, offsets: np.ndarray, words: int) -> Iterator[
         if b - a >= words:
             yield np.unique(s[a : b - words + 1])
         elif b > a:
-            x = U(b - a)
-            for v in h[a:b]:
-                x = (x + v) * U(0xA0761D6478BD642F)
-            yield mix(np.array([x], dtype=np.uint64))
+            x = np.array([b - a], dtype=np.uint64)
+            for k in range(a, b):
+                x = (x + h[k : k + 1]) * U(0xA0761D6478BD642F)
+            yield mix(x)
         else:
             yield np.zeros(0, dtype=np.uint64)
 
 
-def registers(values: np.ndarray, spec: SketchSpec) -> np.ndarray:
-    """One 16-bit register a bucket: (leading zeros + 1) above the mantissa bits of the bucket's smallest value; 0 is empty."""
+def levels_of(n: int, spec: SketchSpec) -> list[int]:
+    """Octave of a set's size, and the next one if a set that reaches the threshold with it can lie there: two sets that may
+    link always share the octave of the larger one."""
+    own = n.bit_length() - 1
+    return [own] if (n * 100 // spec.percent).bit_length() - 1 == own else [own, own + 1]
+
+
+def registers(values: np.ndarray, level: int, spec: SketchSpec) -> np.ndarray:
+    """One 16-bit register a bucket: (leading zeros + 1) above the mantissa bits of the bucket's smallest value; 0 is empty.
+    Sets of small octaves give several values for each shingle, so that few buckets stay empty."""
+    times = max(1, -(-spec.fill * spec.buckets >> level))
+    v = mix((values[:, None] + np.arange(times, dtype=np.uint64)[None, :] * U(0x9E3779B97F4A7C15)).reshape(-1) ^ U(level))
+    low = np.full(spec.buckets, -1.0)
+    order = np.argsort(v)[::-1]  # falling: the last write to a bucket is its smallest
+    v = v[order]
+    low[((v & U(0xFFFFF)) % U(spec.buckets)).astype(np.int64)] = (v >> U(20)).astype(np.float64)
     out = np.zeros(spec.buckets, dtype=np.uint16)
-    if len(values):
-        bucket = ((values & U(0xFFFFF)) % U(spec.buckets)).astype(np.int64)[::-1]
-        rest = (values >> U(20))[::-1]  # 44 bits, in falling order: the last write is the smallest
-        low = np.full(spec.buckets, -1.0)
-        low[bucket] = rest.astype(np.float64)
-        has = low >= 0
-        v = np.maximum(low[has], 1.0)
-        top = np.floor(np.log2(v))
-        bits = np.floor((v / np.exp2(top) - 1) * (1 << spec.mantissa)).astype(np.int64)
-        out[has] = ((44 - top).astype(np.int64) << spec.mantissa | bits).astype(np.uint16)
+    has = low >= 0
+    x = np.maximum(low[has], 1.0)
+    top = np.floor(np.log2(x))
+    bits = np.floor((x / np.exp2(top) - 1) * (1 << spec.mantissa)).astype(np.int64)
+    out[has] = ((44 - top).astype(np.int64) << spec.mantissa | bits).astype(np.uint16)
     return out
 
 
 def sketches(docs: DataFrame, spec: SketchSpec, text: str = "text", key: str = "doc_id") -> DataFrame:
-    """key, n_shingles, f1 and f2 (sum and xor of the set's hashes), regs (registers as binary)."""
+    """key, n_shingles, f1 and f2 (sum and xor of the set's hashes), and an array of (level, regs), registers as binary."""
+    kind = pa.list_(pa.struct([("level", pa.int32()), ("regs", pa.binary())]))
 
     def run(batches):
         for batch in batches:
             for lo, hi, data, offsets in text_blocks(batch, "_text"):
                 n = hi - lo
                 size, f1, f2 = np.zeros(n, np.int64), np.zeros(n, np.uint64), np.zeros(n, np.uint64)
-                regs = np.zeros((n, spec.buckets), dtype=np.uint16)
+                regs: list = []
                 for i, s in enumerate(shingle_sets(data, offsets, spec.words)):
                     if len(s):
                         size[i], f1[i], f2[i] = len(s), np.add.reduce(s), np.bitwise_xor.reduce(s)
-                        regs[i] = registers(s, spec)
-                width = spec.buckets * 2
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, n), pa.array(size), pa.array(f1.view(np.int64)), pa.array(f2.view(np.int64)), binary_column(regs.view(np.uint8).reshape(-1), np.arange(n + 1) * width)], names=["id", "n_shingles", "f1", "f2", "regs"])
+                    regs.append([{"level": k, "regs": registers(s, k, spec).tobytes()} for k in levels_of(len(s), spec)] if len(s) else [])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, n), pa.array(size), pa.array(f1.view(np.int64)), pa.array(f2.view(np.int64)), pa.array(regs, kind)], names=["id", "n_shingles", "f1", "f2", "regs"])
 
-    return docs.select(F.col(key).cast("long").alias("_id"), F.col(text).cast("string").alias("_text")).mapInArrow(run, "id long, n_shingles long, f1 long, f2 long, regs binary")
+    return docs.select(F.col(key).cast("long").alias("_id"), F.col(text).cast("string").alias("_text")).mapInArrow(run, "id long, n_shingles long, f1 long, f2 long, regs array<struct<level:int,regs:binary>>")
 
 
 def full_sets(docs: DataFrame, spec: SketchSpec, text: str = "text", key: str = "doc_id") -> DataFrame:
@@ -165,17 +176,17 @@ def near_copies(docs: DataFrame, spec: SketchSpec = SketchSpec(), work: Workspac
     print_of = ["n_shingles", "f1", "f2"]
     classes = sk.where("n_shingles > 0").groupBy(*print_of).agg(F.min("id").alias("class_id"), F.count("*").alias("n_copies"))
     classes = work.write(classes, "classes")
-    reps = sk.join(classes.select(F.col("class_id").alias("id"), F.col("n_shingles").alias("_n")), "id").where("n_shingles = _n").dropDuplicates(["id"]).select("id", "n_shingles", "regs")
-    reps = work.write(reps, "reps")
+    reps = sk.join(classes.select(F.col("class_id").alias("id"), F.col("n_shingles").alias("_n")), "id").where("n_shingles = _n").dropDuplicates(["id"])
+    reps = work.write(reps.select("id", "n_shingles", F.explode("regs").alias("e")).select("id", "n_shingles", "e.level", "e.regs"), "reps")
 
     width = spec.rows * 2
     band = F.transform(F.sequence(F.lit(0), F.lit(spec.bands - 1)), lambda k: F.struct(k.alias("k"), F.substring("regs", k * width + 1, F.lit(width)).alias("r")))
-    keys = reps.select("id", F.explode(band).alias("e")).where(F.col("e.r") != F.lit(bytes(width))).select("id", F.xxhash64("e.k", "e.r").alias("key"))
+    keys = reps.select("id", "level", F.explode(band).alias("e")).where(F.col("e.r") != F.lit(bytes(width))).select("id", "level", F.xxhash64("level", "e.k", "e.r").alias("key"))
     shared = work.write(keys.groupBy("key").agg(F.min("id").alias("head"), F.count("*").alias("n")).where("n > 1"), "groups")
     members = work.write(keys.join(shared, "key"), "members")
 
-    regs = reps.select("id", "n_shingles", "regs")
-    side = lambda name: regs.select(F.col("id").alias(name), F.col("n_shingles").alias(f"n{name}"), F.col("regs").alias(f"r{name}"))
+    def side(name):
+        return reps.select(F.col("id").alias(name), "level", F.col("n_shingles").alias(f"n{name}"), F.col("regs").alias(f"r{name}"))
 
     def compare(frames):
         for f in frames:
@@ -183,15 +194,19 @@ def near_copies(docs: DataFrame, spec: SketchSpec = SketchSpec(), work: Workspac
                 f = f[plausible(_rows(f.ra), _rows(f.rb), f.na.to_numpy(), f.nb.to_numpy(), spec)]
             yield f[["a", "b"]]
 
-    star = members.where("id <> head").select(F.col("head").alias("a"), F.col("id").alias("b")).distinct()
-    star = star.join(side("b"), "b").join(side("a"), "a").select("a", "b", "na", "nb", "ra", "rb").mapInPandas(compare, "a long, b long")
+    def likely(pairs):
+        """Distinct pairs (a, b, level) that the registers of their level let pass."""
+        both = pairs.distinct().join(side("b"), ["b", "level"]).join(side("a"), ["a", "level"])
+        return both.select("a", "b", "na", "nb", "ra", "rb").mapInPandas(compare, "a long, b long").distinct()
+
+    star = likely(members.where("id <> head").select(F.col("head").alias("a"), F.col("id").alias("b"), "level"))
     links = verified(work.write(star, "star"), docs, spec, work, "star")
     comp = work.write(connected_components(links, work, "cc1"), "comp1")
 
     # members of a group outside its head's component, against the whole group in blocks
     own = members.join(comp.withColumnRenamed("component", "c"), "id", "left").withColumn("c", F.coalesce("c", "id"))
     own = own.join(comp.select(F.col("id").alias("head"), F.col("component").alias("hc")), "head", "left").withColumn("hc", F.coalesce("hc", "head"))
-    own = own.select("key", "id", "c", (F.col("c") != F.col("hc")).alias("minor"))
+    own = own.select("key", "level", "id", "c", (F.col("c") != F.col("hc")).alias("minor"))
     mixed = own.groupBy("key").agg(F.sum(F.col("minor").cast("long")).alias("m"), F.count("*").alias("n")).where("m > 0")
     own = work.write(own.join(mixed, "key"), "mixed")
     parts = F.ceil(F.col("n") / spec.block).cast("int")
@@ -200,11 +215,11 @@ def near_copies(docs: DataFrame, spec: SketchSpec = SketchSpec(), work: Workspac
     # a minor member goes to its own row and column of cells, any other member only where minor members come to it
     cells = F.when(F.col("minor"), F.array_distinct(F.concat(F.transform(F.sequence(F.lit(0), F.col("s") - 1), lambda j: cell(F.col("t"), j)), F.array(cell(F.lit(-1), F.col("t")))))).otherwise(F.array(cell(F.lit(-1), F.col("t"))))
     # cell (-1, t): members of block t as targets, which cells (0..s-1, t) join below
-    placed = own.select("key", "id", "c", "s", F.explode(cells).alias("e")).select("key", "id", "c", "s", "e.p", "e.q")
-    asks = placed.where("p >= 0").select("key", F.col("q").alias("t"), F.col("p").alias("from"), F.col("id").alias("x"), F.col("c").alias("cx"))
+    placed = own.select("key", "level", "id", "c", F.explode(cells).alias("e")).select("key", "level", "id", "c", "e.p", "e.q")
+    asks = placed.where("p >= 0").select("key", "level", F.col("q").alias("t"), F.col("id").alias("x"), F.col("c").alias("cx"))
     targets = placed.where("p < 0").select("key", F.col("q").alias("t"), F.col("id").alias("y"), F.col("c").alias("cy"))
-    pairs = asks.join(targets, ["key", "t"]).where("cx <> cy").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
-    pairs = pairs.join(side("b"), "b").join(side("a"), "a").select("a", "b", "na", "nb", "ra", "rb").mapInPandas(compare, "a long, b long")
+    pairs = asks.join(targets, ["key", "t"]).where("cx <> cy").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"), "level")
+    pairs = likely(pairs)
     more = verified(work.write(pairs, "cross"), docs, spec, work, "cross")
     comp = work.write(connected_components(links.union(more), work, "cc2"), "comp2")
 
