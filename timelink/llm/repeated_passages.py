@@ -75,7 +75,7 @@ def spans_of(data: np.ndarray, offsets: np.ndarray, spec: PassageSpec) -> tuple[
 def spans(docs: DataFrame, spec: PassageSpec) -> DataFrame:
     def run(batches):
         for batch in batches:
-            for lo, _, data, offsets in text_blocks(batch, "text"):
+            for lo, _, data, offsets in text_blocks(batch, "text", 1 << 20):
                 r, at, n, g, w = spans_of(data, offsets, spec)
                 ids = batch.column(0).take(pa.array(r + lo))
                 yield pa.RecordBatch.from_arrays([ids, pa.array(at.astype(np.int32)), pa.array(n.astype(np.int16)), pa.array(g.view(np.int64)), pa.array(w.view(np.int64))], names=["row", "lo", "n", "g", "w"])
@@ -206,11 +206,13 @@ def remove_passages(docs: DataFrame, spec: PassageSpec = PassageSpec(), work: Wo
     all_spans = work.write(spans(docs, spec), "spans")
     # a gram with one occurrence holds no repeat: the smallest and largest span hash also tell whether all spans are equal
     grams = all_spans.groupBy("g").agg(F.count("*").alias("c"), F.min("w").alias("w0"), F.max("w").alias("w1")).where("c > 1").select("g", (F.col("w0") == F.col("w1")).alias("same"))
+    grams = work.write(grams, "grams")  # as a table, so that the join below can split a gram with very many spans
     alive = work.write(all_spans.join(grams, "g"), "alive")
-    work.drop("spans")
+    work.drop("spans", "grams")
     mixed = alive.where("not same").groupBy("g", "w").agg(F.count("*").alias("c"), F.min(F.struct("row", "lo")).alias("rep"))
     mixed = work.write(mixed, "mixed")
     open_grams = mixed.groupBy("g").agg(F.min("c").alias("least"), F.count("*").alias("kinds")).where("least = 1").select("g", "kinds")
+    open_grams = work.write(open_grams, "open")
     tagged = alive.where("not same").join(mixed, ["g", "w"]).join(open_grams, "g", "left")
     tagged = tagged.select("row", "lo", "n", "g", F.col("c") > 1, F.col("kinds").isNotNull() & ((F.col("c") == 1) | (F.struct("row", "lo") == F.col("rep"))), F.coalesce("kinds", F.lit(0)))
     settled = alive.where("same").select("row", "lo", "n", "g", F.lit(True), F.lit(False), F.lit(0))
@@ -237,7 +239,7 @@ def remove_passages(docs: DataFrame, spec: PassageSpec = PassageSpec(), work: Wo
             yield pd.DataFrame(out, columns=["row", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept", "text", "good", "asks"])
 
     state = work.write(joined.select("row", "text", "marks").mapInPandas(finish, schema), "state")
-    work.drop("mixed")
+    work.drop("mixed", "open", "alive")
     pending = state.where("asks is not null")
     ask = pending.select("row", "text", F.explode("asks").alias("a")).select("row", "a.lo", "a.n", "a.g", "a.kinds", F.expr(f"substring(text, a.lo + 1, a.n - 1 + {spec.length})").alias("text"))
     found = suffix_sorted(ask.where(F.col("kinds") <= spec.sort_rows), spec).union(by_window_hash(ask.where(F.col("kinds") > spec.sort_rows), spec))
