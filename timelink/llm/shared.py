@@ -3,8 +3,10 @@
 from __future__ import annotations
 
 import contextlib
+import os
 import tempfile
 import uuid
+import zipfile
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -26,18 +28,44 @@ def shared_root(spark: SparkSession) -> str:
     return root.rstrip("/")
 
 
+def bounded_batches(spark: SparkSession, most: int = 4 << 20) -> None:
+    """Arrow batches of at most so many bytes between Spark and Python, whatever the length of texts: a runtime setting."""
+    name = "spark.sql.execution.arrow.maxBytesPerBatch"
+    now = spark.conf.get(name, None)
+    if now is None or not now.isdigit() or int(now) > most:
+        spark.conf.set(name, str(most))
+
+
 def _drop(spark: SparkSession, path: str) -> None:
     jvm = spark.sparkContext._jvm
     p = jvm.org.apache.hadoop.fs.Path(path)
     p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
 
 
+def ship_package(spark: SparkSession) -> None:
+    """Send this package to the executors once a session, so that their Python workers can import it wherever they start."""
+    sc = spark.sparkContext
+    if getattr(sc, "_timelink_shipped", False):
+        return
+    root = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
+    path = os.path.join(tempfile.mkdtemp(), "timelink_package.zip")
+    with zipfile.ZipFile(path, "w", zipfile.ZIP_DEFLATED) as z:
+        for folder, _, names in os.walk(os.path.join(root, "timelink")):
+            for n in names:
+                if n.endswith(".py"):
+                    full = os.path.join(folder, n)
+                    z.write(full, os.path.relpath(full, root))
+    sc.addPyFile(path)
+    sc._timelink_shipped = True
+
+
 class Workspace:
     """Tables that one run of an operator writes. Written tables cut the lineage, survive lost executors, and unlike a
     cache need no memory. A table goes as soon as ``drop`` says so; those that the lazy result still reads stay."""
 
     def __init__(self, spark: SparkSession, tag: str):
         self.spark, self.root = spark, f"{shared_root(spark)}/{tag}-{uuid.uuid4().hex}"
+        bounded_batches(spark)
 
     def path(self, name: str) -> str:
         return f"{self.root}/{name}"

@@ -100,8 +100,17 @@ def lower_ascii(data: np.ndarray) -> np.ndarray:
     return _LOWER[data]
 
 
-def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    return mix(PrefixHash(data)(starts, ends) + (ends - starts).astype(np.uint64))
+def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, piece: int = 1 << 20) -> np.ndarray:
+    """Hash of each word; hashed in pieces of whole words, so that prefix sums take little memory."""
+    out = np.empty(len(starts), dtype=np.uint64)
+    k = 0
+    while k < len(starts):
+        j = max(k + 1, int(np.searchsorted(ends, starts[k] + piece, side="right")))
+        low = starts[k]
+        s, e = starts[k:j] - low, ends[k:j] - low
+        out[k:j] = mix(PrefixHash(data[low : ends[j - 1]])(s, e) + (e - s).astype(np.uint64))
+        k = j
+    return out
 
 
 def ragged(starts: np.ndarray, counts: np.ndarray) -> np.ndarray:
