@@ -7,7 +7,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from timelink.llm import byte_pairs, near_copies, quality_rules, repeated_passages, source_mixture
-from timelink.llm.shared import Workspace, read_table
+from timelink.llm.shared import Workspace, read_table, ship_package
 
 STAGES = [
     ("line quality rules", quality_rules.stage),
@@ -22,6 +22,7 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    ship_package(spark)
     work = Workspace(spark, "pipeline")
     docs = read_table(spark, sf_dir, "documents")
     for k, (_, stage) in enumerate(STAGES):

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import read_table
+from .shared import bounded_batches, read_table
 from .textbytes import PrefixHash, binary_column, mix, ragged, text_blocks
 
 VOCABULARY = "byte_bpe_50k.json"
@@ -139,6 +139,7 @@ def _text_column(data: np.ndarray, ends: np.ndarray) -> pa.Array:
 
 def encode(docs: DataFrame, text: str = "text", key: str = "doc_id", path: str | None = None, decode: bool = True) -> DataFrame:
     """key, n_tokens, ids (little-endian unsigned 32-bit integers, as binary) and, with decode, decoded. No shuffle."""
+    bounded_batches(docs.sparkSession)
     path = path or vocabulary_path()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

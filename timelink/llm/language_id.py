@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import read_table
+from .shared import bounded_batches, read_table
 
 
 @dataclass(frozen=True)
@@ -233,6 +233,7 @@ def _by_hash():
 def identify(docs: DataFrame, train: DataFrame, spec: ParseSpec = ParseSpec(), keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """keep columns, lang_pred, score, bits_per_char. No shuffle of texts: the automata go to the tasks."""
     spark = docs.sparkSession
+    bounded_batches(spark)
     found = references(train, spec)
     held = spark.sparkContext.broadcast(Parser.build(found, spec) if found else None)
 

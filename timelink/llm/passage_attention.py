@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import read_table
+from .shared import bounded_batches, read_table
 from .textbytes import U, lower_ascii, mix, split_words, text_blocks, word_hashes
 
 #: Bytes of each kind that a passage is described by.
@@ -174,6 +174,7 @@ def fit_sample(docs: DataFrame, labels: DataFrame, spec: BagSpec) -> AttentionSc
 
 def scored(docs: DataFrame, scorer: AttentionScorer, keep: tuple[str, ...] = ("doc_id",), text: str = "text") -> DataFrame:
     """keep columns, score, predicted, n_passages. No shuffle."""
+    bounded_batches(docs.sparkSession)
     held = docs.sparkSession.sparkContext.broadcast(scorer)
 
     def run(batches):

@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from importlib import import_module
 
+from .shared import ship_package
+
 #: query name -> module; a module has query(spark, sf_dir) and, where SQL can express it, sql().
 MODULES = {
     "op1_cross_parsing_language": "language_id",
@@ -19,8 +21,16 @@ MODULES = {
 }
 
 
+def _shipped(query):
+    def run(spark, sf_dir):
+        ship_package(spark)
+        return query(spark, sf_dir)
+
+    return run
+
+
 def queries() -> dict:
-    return {name: import_module(f"{__package__}.{module}").query for name, module in MODULES.items()}
+    return {name: _shipped(import_module(f"{__package__}.{module}").query) for name, module in MODULES.items()}
 
 
 def oracle_sql() -> dict:
