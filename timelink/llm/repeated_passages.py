@@ -31,7 +31,8 @@ from .textbytes import U, PrefixHash, mix, ragged, text_blocks
 class PassageSpec:
     length: int = 400
     gram: int = 192
-    sort_rows: int = 4000  # spans that one suffix sort takes at a time; a gram with more is cut by window hash first
+    sort_rows: int = 4000  # spans that one suffix sort takes at a time
+    most_kinds: int = 500  # a gram with more different spans is dealt by window hash instead, which spreads it over tasks
 
 
 def window_minimizers(data: np.ndarray, spec: PassageSpec) -> tuple[np.ndarray, np.ndarray, PrefixHash]:
@@ -242,7 +243,7 @@ def remove_passages(docs: DataFrame, spec: PassageSpec = PassageSpec(), work: Wo
     work.drop("mixed", "open", "alive")
     pending = state.where("asks is not null")
     ask = pending.select("row", "text", F.explode("asks").alias("a")).select("row", "a.lo", "a.n", "a.g", "a.kinds", F.expr(f"substring(text, a.lo + 1, a.n - 1 + {spec.length})").alias("text"))
-    found = suffix_sorted(ask.where(F.col("kinds") <= spec.sort_rows), spec).union(by_window_hash(ask.where(F.col("kinds") > spec.sort_rows), spec))
+    found = suffix_sorted(ask.where(F.col("kinds") <= spec.most_kinds), spec).union(by_window_hash(ask.where(F.col("kinds") > spec.most_kinds), spec))
     extra = found.groupBy("row").agg(F.collect_list(F.struct(F.col("lo").cast("int").alias("lo"), F.col("n").cast("int").alias("n"))).alias("more"))
 
     def last(frames):
