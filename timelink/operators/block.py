@@ -23,12 +23,11 @@ def round_masks(spec: LinkSpec, mode: str = "sampled") -> list[list[int]]:
 
 
 def key_array(f: Column, spec: LinkSpec, mode: str = "sampled") -> Column:
-    """The record's key in every round: a hash of its bits at the round's positions."""
-    keys = []
-    for m in round_masks(spec, mode):
-        words = [f[w].bitwiseAND(F.lit(x)) for w, x in zip(bits.names(spec.bits), m, strict=True) if x]
-        keys.append(F.xxhash64(*words))
-    return F.array(*keys)
+    """The record's key in every round: a hash of its bits at the round's positions. The masks are one literal array, so the
+    expression stays small however many rounds there are."""
+    words = bits.names(spec.bits)
+    masks = F.array(*(F.struct(*(F.lit(x).cast("long").alias(w) for w, x in zip(words, m, strict=True))) for m in round_masks(spec, mode)))
+    return F.transform(masks, lambda m: F.xxhash64(*(f[w].bitwiseAND(m[w]) for w in words)))
 
 
 def hamming(enc: DataFrame, spec: LinkSpec, mode: str = "sampled") -> DataFrame:

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import tempfile
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -41,6 +44,18 @@ def write(df: DataFrame, path: str, fmt: str = "parquet", mode: str = "overwrite
     (w.partitionBy(*by) if by else w).format(fmt).save(path)
 
 
+def handed_over(df: DataFrame, name: str) -> DataFrame:
+    """The frame as a Parquet table in the shared folder: what one party sends to another, computed once."""
+    spark = df.sparkSession
+    root = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("timelink.handover.dir", None)
+    if not root:  # a session without a shared folder is a local one
+        root = "file://" + tempfile.mkdtemp(prefix="timelink-")
+        spark.conf.set("timelink.handover.dir", root)
+    path = f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
+
+
 def write_bucketed(df: DataFrame, name: str, buckets: int, by: list[str], mode: str = "overwrite") -> None:
     """A table of encodings in buckets of their block key: later joins on the key move nothing."""
     df.write.mode(mode).bucketBy(buckets, *by).sortBy(*by).saveAsTable(name)

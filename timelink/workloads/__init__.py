@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-PARTS = ("registers", "drift")
+PARTS = ("registers", "drift", "encodings", "linkage")
 
 
 def queries() -> dict:
