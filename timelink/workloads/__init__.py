@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-PARTS = ("registers", "drift", "encodings", "linkage")
+PARTS = ("registers", "drift", "encodings", "linkage", "analysis", "relational", "streams")
 
 
 def queries() -> dict:
