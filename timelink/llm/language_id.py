@@ -104,7 +104,7 @@ def suffix_automaton(symbols: np.ndarray, size: int) -> np.ndarray:
 @dataclass
 class Parser:
     """All automata in one table: next state after the symbol, whether inside the phrase or as the start of the next one;
-    a phrase that ends is marked by the lowest bit."""
+    the two lowest bits count the phrases that end."""
 
     languages: list[str]
     alphabet: Alphabet
@@ -122,8 +122,9 @@ class Parser:
             s = lookup[points(references[n].lower())]
             s = s[Alphabet.squeeze(s)]
             m = suffix_automaton(s, alphabet.size).astype(np.int64)
-            restart = np.where(m[0] >= 0, m[0], 0)  # a symbol that the reference lacks is a phrase of its own
-            step = np.where(m >= 0, (m + base) * 2, (restart + base)[None, :] * 2 + 1)
+            restart = np.where(m[0] >= 0, m[0], 0)
+            ended = np.where(m[0] >= 0, 1, 2)[None, :] - (np.arange(len(m)) == 0)[:, None] * (m[0] < 0)  # a symbol that the reference lacks is a phrase of its own
+            step = np.where(m >= 0, (m + base) * 4, (restart + base)[None, :] * 4 + ended)
             tables.append(step.astype(np.int32)), roots.append(base), logs.append(np.log2(max(2, len(s))))
             base += len(m)
         return Parser(names, alphabet, np.concatenate(tables), np.array(roots), np.array(logs))
@@ -143,9 +144,9 @@ class Parser:
         for t in range(len(live)):
             k = live[t]
             nxt = flat[state[:k] + symbols[first[:k] + t].astype(np.int64)[:, None]]
-            count[:k] += nxt & 1
-            np.multiply(nxt >> 1, size, out=state[:k], casting="unsafe")
-        count += (n[order] > 0)[:, None]  # the phrase that the end cuts
+            count[:k] += nxt & 3
+            np.multiply(nxt >> 2, size, out=state[:k], casting="unsafe")
+        count += state != self.roots[None, :] * size  # the phrase that the end cuts
         out = np.empty_like(count)
         out[order] = count
         return out

@@ -7,7 +7,8 @@ spans meet by gram, and there the starts of their windows are sorted as suffixes
 binary search on prefix polynomial hashes, so it costs a logarithm of the length; neighbours in the order with an extension
 of a whole window are compared byte by byte before they count.
 
-Defined results: null is the empty text; texts shorter than a window keep all bytes; equal rows are separate occurrences, so
+Defined results: a doc_id names one text, so rows that repeat it repeat the text; rows with a null id are occurrences, but
+keep their text; null is the empty text; texts shorter than a window keep all bytes; equal rows are separate occurrences, so
 two equal texts of a window or more lose everything; no rows give no rows.
 """
 
@@ -328,6 +329,10 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """docs without repeated passages; texts of which nothing stays go. Bytes of a character that a cut splits become the replacement character."""
-    out = remove_passages(docs.select("doc_id", "text")).select("doc_id", F.col("kept").alias("_kept"), "n_removed")
-    joined = docs.drop("text").join(out, "doc_id").where((F.length("_kept") > 0) | (F.col("n_removed") == 0))
-    return joined.withColumn("text", F.make_valid_utf8(F.col("_kept").cast("string"))).withColumn("n_chars", F.length("text").cast("long")).select(*docs.columns)
+    out = remove_passages(docs.select("doc_id", "text")).dropDuplicates(["doc_id"])
+    out = out.select("doc_id", F.col("kept").alias("__kept"), F.col("n_removed").alias("__removed"))
+    joined = docs.drop("text").join(out, "doc_id").where((F.length("__kept") > 0) | (F.col("__removed") == 0))
+    joined = joined.withColumn("text", F.make_valid_utf8(F.col("__kept").cast("string")))
+    if "n_chars" in docs.columns:
+        joined = joined.withColumn("n_chars", F.length("text").cast("long"))
+    return joined.select(*docs.columns)

@@ -148,8 +148,8 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """docs as often as the mix takes them: none, once, or repeated."""
-    take = mixed(docs.select("doc_id", "source", "text")).where("copies > 0").select("doc_id", "copies").dropDuplicates(["doc_id"])
-    out = docs.join(take, "doc_id").withColumn("_k", F.explode(F.sequence(F.lit(1), F.col("copies"))))
+    take = mixed(docs.select("doc_id", "source", "text")).where("copies > 0").select("doc_id", F.col("copies").alias("__copies")).dropDuplicates(["doc_id"])
+    out = docs.join(take, "doc_id").withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__copies"))))
     return out.select(*docs.columns)
 
 
