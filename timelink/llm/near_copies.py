@@ -5,11 +5,11 @@ smallest value as a register of a leading-zero count and mantissa bits. Bands of
 of equal registers, corrected for accidental equality, estimates the Jaccard similarity; survivors are confirmed on the full
 sets. Sketches are made for octaves of set size, and small sets give several values for each shingle, so bands of short texts
 are as telling as those of long ones. Copies (equal sets) are collapsed before banding. Groups are not expanded into pairs: a first round compares each
-member with its group's smallest id; a second round compares only members that still lie in different components, in
+member with the smallest ids of its groups; a second round compares only members that still lie in different components, in
 blocks of bounded size, so no link that banding can find between two components is left out.
 
 Defined results: null, empty and white-space texts have an empty set, link with nothing, and are kept; fewer words than
-five are one shingle; equal texts link; repeated rows of one doc_id count as one document.
+five are one shingle; equal texts link; a row with a null id links with nothing that has an id and is kept; repeated rows of one doc_id count as one document.
 """
 
 from __future__ import annotations
@@ -24,8 +24,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .components import connected_components
-from .shared import Workspace, read_table
-from .textbytes import U, binary_column, lower_ascii, mix, split_words, text_blocks, word_hashes
+from .shared import Workspace, read_table, release_shuffles
+from .textbytes import U, binary_column, lower_ascii, mix, ragged, split_words, text_blocks, word_hashes
 
 
 @dataclass(frozen=True)
@@ -35,8 +35,10 @@ class SketchSpec:
     bands: int = 40  # a pair at the threshold meets in none of them once in four million
     rows: int = 4  # registers in a band
     mantissa: int = 10
+    fine: int = 480  # more registers of 8 bits for the estimate
     fill: int = 4  # values a bucket
-    slack: float = 5.0  # standard deviations below the threshold at which an estimate still goes to verification
+    slack: float = 4.5  # standard deviations below the threshold at which an estimate still goes to verification
+    heads: int = 3  # smallest heads that a member meets first; the second round covers all that this leaves
     block: int = 1500  # members of a candidate group that one task compares with as many others
 
     @property
@@ -73,27 +75,32 @@ def levels_of(n: int, spec: SketchSpec) -> list[int]:
     return [own] if (n * 100 // spec.percent).bit_length() - 1 == own else [own, own + 1]
 
 
-def registers(values: np.ndarray, level: int, spec: SketchSpec) -> np.ndarray:
-    """One 16-bit register a bucket: (leading zeros + 1) above the mantissa bits of the bucket's smallest value; 0 is empty.
-    Sets of small octaves give several values for each shingle, so that few buckets stay empty."""
-    times = max(1, -(-spec.fill * spec.buckets >> level))
+def registers(values: np.ndarray, level: int, spec: SketchSpec) -> tuple[np.ndarray, np.ndarray]:
+    """Coarse and fine registers: of each bucket's smallest value the number of leading zeros and, below it, mantissa bits; 0 is
+    empty. Coarse ones (16 bits) make the bands; fine ones (8 bits, the zeros modulo 8) only sharpen the estimate. Sets of small
+    octaves give several values for each shingle, so that few buckets stay empty."""
+    buckets = spec.buckets + spec.fine
+    times = max(1, -(-spec.fill * buckets >> level))
     v = mix((values[:, None] + np.arange(times, dtype=np.uint64)[None, :] * U(0x9E3779B97F4A7C15)).reshape(-1) ^ U(level))
-    low = np.full(spec.buckets, -1.0)
-    order = np.argsort(v)[::-1]  # falling: the last write to a bucket is its smallest
-    v = v[order]
-    low[((v & U(0xFFFFF)) % U(spec.buckets)).astype(np.int64)] = (v >> U(20)).astype(np.float64)
-    out = np.zeros(spec.buckets, dtype=np.uint16)
-    has = low >= 0
-    x = np.maximum(low[has], 1.0)
+    low = np.full(buckets, -1.0)
+    v = np.sort(v)[::-1]  # falling: the last write to a bucket is its smallest
+    low[((v & U(0xFFFFF)) % U(buckets)).astype(np.int64)] = (v >> U(20)).astype(np.float64)
+    x = np.maximum(low, 1.0)
     top = np.floor(np.log2(x))
-    bits = np.floor((x / np.exp2(top) - 1) * (1 << spec.mantissa)).astype(np.int64)
-    out[has] = ((44 - top).astype(np.int64) << spec.mantissa | bits).astype(np.uint16)
-    return out
+    part, zeros, has = x / np.exp2(top) - 1, (44 - top).astype(np.int64), low >= 0
+    k = spec.buckets
+    coarse = np.where(has[:k], zeros[:k] << spec.mantissa | np.floor(part[:k] * (1 << spec.mantissa)).astype(np.int64), 0)
+    fine = np.where(has[k:], np.maximum(1, (zeros[k:] & 7) << 5 | np.floor(part[k:] * 32).astype(np.int64)), 0)
+    return coarse.astype(np.uint16), fine.astype(np.uint8)
 
 
 def sketches(docs: DataFrame, spec: SketchSpec, text: str = "text", key: str = "doc_id") -> DataFrame:
-    """key, n_shingles, f1 and f2 (sum and xor of the set's hashes), and an array of (level, regs), registers as binary."""
-    kind = pa.list_(pa.struct([("level", pa.int32()), ("regs", pa.binary())]))
+    """key, n_shingles, f1 and f2 (sum and xor of the set's hashes), and an array of (level, regs, fine), registers as binary."""
+    kind = pa.list_(pa.struct([("level", pa.int32()), ("regs", pa.binary()), ("fine", pa.binary())]))
+
+    def row(s, level):
+        coarse, fine = registers(s, level, spec)
+        return {"level": level, "regs": coarse.tobytes(), "fine": fine.tobytes()}
 
     def run(batches):
         for batch in batches:
@@ -104,10 +111,10 @@ def sketches(docs: DataFrame, spec: SketchSpec, text: str = "text", key: str = "
                 for i, s in enumerate(shingle_sets(data, offsets, spec.words)):
                     if len(s):
                         size[i], f1[i], f2[i] = len(s), np.add.reduce(s), np.bitwise_xor.reduce(s)
-                    regs.append([{"level": k, "regs": registers(s, k, spec).tobytes()} for k in levels_of(len(s), spec)] if len(s) else [])
+                    regs.append([row(s, k) for k in levels_of(len(s), spec)] if len(s) else [])
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, n), pa.array(size), pa.array(f1.view(np.int64)), pa.array(f2.view(np.int64)), pa.array(regs, kind)], names=["id", "n_shingles", "f1", "f2", "regs"])
 
-    return docs.select(F.col(key).cast("long").alias("_id"), F.col(text).cast("string").alias("_text")).mapInArrow(run, "id long, n_shingles long, f1 long, f2 long, regs array<struct<level:int,regs:binary>>")
+    return docs.select(F.col(key).cast("long").alias("_id"), F.col(text).cast("string").alias("_text")).mapInArrow(run, "id long, n_shingles long, f1 long, f2 long, regs array<struct<level:int,regs:binary,fine:binary>>")
 
 
 def full_sets(docs: DataFrame, spec: SketchSpec, text: str = "text", key: str = "doc_id") -> DataFrame:
@@ -122,48 +129,94 @@ def full_sets(docs: DataFrame, spec: SketchSpec, text: str = "text", key: str =
     return docs.select(F.col(key).cast("long").alias("_id"), F.col(text).cast("string").alias("_text")).mapInArrow(run, "id long, s array<long>")
 
 
-def accidental(na: np.ndarray, nb: np.ndarray, spec: SketchSpec) -> np.ndarray:
+def accidental(na: np.ndarray, nb: np.ndarray, mantissa: int, spec: SketchSpec) -> np.ndarray:
     """Chance that the registers of two unrelated sets of these sizes are equal in a bucket that both fill."""
     octave = np.exp2(-np.arange(0, 40, dtype=np.float64))
 
     def share(n):
-        none = np.exp(-np.outer(n / spec.buckets, octave))  # no value below 2**-k
-        p = np.diff(none, axis=1)
+        per = np.maximum(n / (spec.buckets + spec.fine), spec.fill)
+        p = np.diff(np.exp(-np.outer(per, octave)), axis=1)  # smallest value between 2**-k-1 and 2**-k
         return p / np.maximum(p.sum(axis=1, keepdims=True), 1e-12)
 
-    return (share(na) * share(nb)).sum(axis=1) / (1 << spec.mantissa)
-
-
-def estimate(a: np.ndarray, b: np.ndarray, na: np.ndarray, nb: np.ndarray, spec: SketchSpec) -> tuple[np.ndarray, np.ndarray]:
-    """Collision-corrected Jaccard estimates of register rows, and the number of buckets that either side fills."""
-    filled = ((a | b) > 0).sum(axis=1)
-    equal = ((a == b) & (a > 0)).sum(axis=1)
-    g = accidental(na, nb, spec)
-    return np.clip((equal / np.maximum(filled, 1) - g) / (1 - g), 0, 1), filled
+    return (share(na) * share(nb)).sum(axis=1) / (1 << mantissa)
 
 
-def plausible(a, b, na, nb, spec: SketchSpec) -> np.ndarray:
-    """Pairs that may reach the threshold: by set sizes exactly, by the estimate with `slack` deviations."""
-    j, filled = estimate(a, b, na, nb, spec)
+def plausible(parts: list[tuple[np.ndarray, np.ndarray, int]], na: np.ndarray, nb: np.ndarray, spec: SketchSpec) -> np.ndarray:
+    """Pairs that may reach the threshold: by set sizes exactly, and by the collision-corrected estimate with `slack` standard
+    deviations. parts: register rows of both sides and their mantissa bits."""
+    num, den, filled = 0.0, 0.0, 0
+    for a, b, mantissa in parts:
+        g = accidental(na, nb, mantissa, spec)
+        f = ((a | b) > 0).sum(axis=1)
+        num = num + ((a == b) & (a > 0)).sum(axis=1) - g * f
+        den, filled = den + (1 - g) * f, filled + f
     t = spec.percent / 100
+    j = num / np.maximum(den, 1e-9)
     sizes = 100 * np.minimum(na, nb) >= spec.percent * np.maximum(na, nb)
     return sizes & (j >= t - spec.slack * np.sqrt(t * (1 - t) / np.maximum(filled, 1)))
 
 
-def _rows(regs: pd.Series) -> np.ndarray:
-    return np.frombuffer(b"".join(regs), dtype=np.uint16).reshape(len(regs), -1)
+def _rows(regs: pd.Series, kind=np.uint16) -> np.ndarray:
+    return np.frombuffer(b"".join(regs), dtype=kind).reshape(len(regs), -1)
+
+
+def cross_pairs(frames: Iterator[pd.DataFrame], spec: SketchSpec, most: int = 40_000) -> Iterator[pd.DataFrame]:
+    """Plausible pairs of different components inside each cell, from rows sorted by (key, p, q, ask): asking rows against the
+    cell's other rows. Pairs are index pairs of a few thousand rows at a time, never rows of a table."""
+
+    def solve(f: pd.DataFrame) -> pd.DataFrame:
+        group = f[["key", "p", "q"]].to_numpy()
+        head = np.flatnonzero(np.append(True, (group[1:] != group[:-1]).any(axis=1)))
+        which = np.repeat(np.arange(len(head)), np.diff(np.append(head, len(f))))
+        ask = f.ask.to_numpy()
+        targets = np.bincount(which, weights=~ask, minlength=len(head)).astype(np.int64)
+        rows = np.flatnonzero(ask)
+        band, regs, fine, n, c, ids = f.band.to_numpy(), _rows(f.regs), _rows(f.fine, np.uint8), f.n_shingles.to_numpy(), f.c.to_numpy(), f.id.to_numpy()
+        count = targets[which[rows]]
+        edge = np.concatenate([[0], np.cumsum(count)])
+        found, k = [], 0
+        while k < len(rows):
+            j = max(k + 1, int(np.searchsorted(edge, edge[k] + most, side="right")) - 1)
+            x = np.repeat(rows[k:j], count[k:j])
+            y = ragged(head[which[rows[k:j]]], count[k:j])
+            ok = c[x] != c[y]
+            x, y = x[ok], y[ok]
+            if len(x):  # a pair counts in the first band in which it agrees: at least one of the two asks there, too
+                same = ((regs[x] == regs[y]) & (regs[x] > 0)).reshape(len(x), spec.bands, spec.rows)
+                ok = same.all(axis=2).argmax(axis=1) == band[x]
+                x, y = x[ok], y[ok]
+            if len(x):
+                ok = plausible([(regs[x], regs[y], spec.mantissa), (fine[x], fine[y], 5)], n[x], n[y], spec)
+                found.append(np.stack([np.minimum(ids[x[ok]], ids[y[ok]]), np.maximum(ids[x[ok]], ids[y[ok]])], axis=1))
+            k = j
+        out = np.unique(np.concatenate(found), axis=0) if found else np.zeros((0, 2), np.int64)
+        return pd.DataFrame({"a": out[:, 0], "b": out[:, 1]})
+
+    held = None
+    for f in frames:
+        f = f if held is None else pd.concat([held, f], ignore_index=True)
+        if not len(f):
+            continue
+        last = (f.key == f.key.iloc[-1]) & (f.p == f.p.iloc[-1]) & (f.q == f.q.iloc[-1])
+        cut = int(np.argmax(last.to_numpy()))  # the last cell may go on in the next frame
+        held = f.iloc[cut:].reset_index(drop=True)
+        if cut:
+            yield solve(f.iloc[:cut].reset_index(drop=True))
+    if held is not None and len(held):
+        yield solve(held)
 
 
 def verified(pairs: DataFrame, docs: DataFrame, spec: SketchSpec, work: Workspace, tag: str) -> DataFrame:
     """The pairs (a, b) whose full sets reach the threshold. Only texts of ids in pairs are read again; hot ids are left to
     the adaptive split of skewed joins."""
-    ids = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-    sets = work.write(full_sets(docs.join(ids, "doc_id", "left_semi").dropDuplicates(["doc_id"]), spec), f"{tag}-sets")
+    ids = pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct()
+    sets = work.write(full_sets(docs.join(ids.hint("merge"), "doc_id", "left_semi").dropDuplicates(["doc_id"]), spec), f"{tag}-sets")
     sa, sb = sets.select(F.col("id").alias("a"), F.col("s").alias("x")), sets.select(F.col("id").alias("b"), F.col("s").alias("y"))
-    both = pairs.join(sa, "a").join(sb, "b").withColumn("i", F.size(F.array_intersect("x", "y")))
+    both = pairs.join(sa.hint("merge"), "a").join(sb.hint("merge"), "b").withColumn("i", F.size(F.array_intersect("x", "y")))
     hit = both.where(F.col("i") * 100 >= spec.percent * (F.size("x") + F.size("y") - F.col("i")))
     out = work.write(hit.select("a", "b"), f"{tag}-links")
     work.drop(f"{tag}-sets")
+    release_shuffles(pairs.sparkSession)
     return out
 
 
@@ -177,56 +230,56 @@ def near_copies(docs: DataFrame, spec: SketchSpec = SketchSpec(), work: Workspac
     classes = sk.where("n_shingles > 0").groupBy(*print_of).agg(F.min("id").alias("class_id"), F.count("*").alias("n_copies"))
     classes = work.write(classes, "classes")
     reps = sk.join(classes.select(F.col("class_id").alias("id"), F.col("n_shingles").alias("_n")), "id").where("n_shingles = _n").dropDuplicates(["id"])
-    reps = work.write(reps.select("id", "n_shingles", F.explode("regs").alias("e")).select("id", "n_shingles", "e.level", "e.regs"), "reps")
+    reps = work.write(reps.select("id", "n_shingles", F.explode("regs").alias("e")).select("id", "n_shingles", "e.level", "e.regs", "e.fine"), "reps")
 
     width = spec.rows * 2
     band = F.transform(F.sequence(F.lit(0), F.lit(spec.bands - 1)), lambda k: F.struct(k.alias("k"), F.substring("regs", k * width + 1, F.lit(width)).alias("r")))
-    keys = reps.select("id", "level", F.explode(band).alias("e")).where(F.col("e.r") != F.lit(bytes(width))).select("id", "level", F.xxhash64("level", "e.k", "e.r").alias("key"))
+    keys = reps.select("id", "level", F.explode(band).alias("e")).where(F.col("e.r") != F.lit(bytes(width))).select("id", "level", F.col("e.k").alias("band"), F.xxhash64("level", "e.k", "e.r").alias("key"))
     shared = work.write(keys.groupBy("key").agg(F.min("id").alias("head"), F.count("*").alias("n")).where("n > 1"), "groups")
     members = work.write(keys.join(shared, "key"), "members")
 
     def side(name):
-        return reps.select(F.col("id").alias(name), "level", F.col("n_shingles").alias(f"n{name}"), F.col("regs").alias(f"r{name}"))
+        return reps.select(F.col("id").alias(name), "level", F.col("n_shingles").alias(f"n{name}"), F.col("regs").alias(f"r{name}"), F.col("fine").alias(f"f{name}"))
 
     def compare(frames):
         for f in frames:
             if len(f):
-                f = f[plausible(_rows(f.ra), _rows(f.rb), f.na.to_numpy(), f.nb.to_numpy(), spec)]
+                f = f[plausible([(_rows(f.ra), _rows(f.rb), spec.mantissa), (_rows(f.fa, np.uint8), _rows(f.fb, np.uint8), 5)], f.na.to_numpy(), f.nb.to_numpy(), spec)]
             yield f[["a", "b"]]
 
     def likely(pairs):
         """Distinct pairs (a, b, level) that the registers of their level let pass."""
-        both = pairs.distinct().join(side("b"), ["b", "level"]).join(side("a"), ["a", "level"])
-        return both.select("a", "b", "na", "nb", "ra", "rb").mapInPandas(compare, "a long, b long").distinct()
+        both = pairs.distinct().join(side("b").hint("merge"), ["b", "level"]).join(side("a").hint("merge"), ["a", "level"])
+        return both.select("a", "b", "na", "nb", "ra", "rb", "fa", "fb").mapInPandas(compare, "a long, b long").distinct()
 
-    star = likely(members.where("id <> head").select(F.col("head").alias("a"), F.col("id").alias("b"), "level"))
+    # first round: each member with the few smallest heads of its groups
+    heads = members.where("id <> head").groupBy("id", "level").agg(F.slice(F.sort_array(F.collect_set("head")), 1, spec.heads).alias("heads"))
+    star = likely(heads.select(F.explode("heads").alias("a"), F.col("id").alias("b"), "level"))
     links = verified(work.write(star, "star"), docs, spec, work, "star")
     comp = work.write(connected_components(links, work, "cc1"), "comp1")
 
-    # members of a group outside its head's component, against the whole group in blocks
+    # second round: members of a group outside its head's component, against the whole group in cells of bounded size
     own = members.join(comp.withColumnRenamed("component", "c"), "id", "left").withColumn("c", F.coalesce("c", "id"))
     own = own.join(comp.select(F.col("id").alias("head"), F.col("component").alias("hc")), "head", "left").withColumn("hc", F.coalesce("hc", "head"))
-    own = own.select("key", "level", "id", "c", (F.col("c") != F.col("hc")).alias("minor"))
+    own = work.write(own.select("key", "band", "level", "id", "c", (F.col("c") != F.col("hc")).alias("minor")), "own")
     mixed = own.groupBy("key").agg(F.sum(F.col("minor").cast("long")).alias("m"), F.count("*").alias("n")).where("m > 0")
-    own = work.write(own.join(mixed, "key"), "mixed")
-    parts = F.ceil(F.col("n") / spec.block).cast("int")
-    cell = lambda p, q: F.struct(p.cast("int").alias("p"), q.cast("int").alias("q"))
-    own = own.withColumn("s", parts).withColumn("t", F.pmod(F.xxhash64("id"), F.col("s")).cast("int"))
-    # a minor member goes to its own row and column of cells, any other member only where minor members come to it
-    cells = F.when(F.col("minor"), F.array_distinct(F.concat(F.transform(F.sequence(F.lit(0), F.col("s") - 1), lambda j: cell(F.col("t"), j)), F.array(cell(F.lit(-1), F.col("t")))))).otherwise(F.array(cell(F.lit(-1), F.col("t"))))
-    # cell (-1, t): members of block t as targets, which cells (0..s-1, t) join below
-    placed = own.select("key", "level", "id", "c", F.explode(cells).alias("e")).select("key", "level", "id", "c", "e.p", "e.q")
-    asks = placed.where("p >= 0").select("key", "level", F.col("q").alias("t"), F.col("id").alias("x"), F.col("c").alias("cx"))
-    targets = placed.where("p < 0").select("key", F.col("q").alias("t"), F.col("id").alias("y"), F.col("c").alias("cy"))
-    pairs = asks.join(targets, ["key", "t"]).where("cx <> cy").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"), "level")
-    pairs = likely(pairs)
+    own = work.write(own.join(mixed.hint("merge"), "key"), "mixed")
+    asks, parts = F.ceil(F.col("m") / spec.block).cast("int"), F.ceil(F.col("n") / spec.block).cast("int")
+    at = lambda n: F.pmod(F.xxhash64("id"), n).cast("int")
+    cell = lambda p, q, ask: F.struct(p.cast("int").alias("p"), q.cast("int").alias("q"), F.lit(ask).alias("ask"))
+    every = lambda n: F.sequence(F.lit(0), n - 1)
+    target = F.transform(every(asks), lambda p: cell(p, at(parts), False))
+    cells = F.when(F.col("minor"), F.concat(target, F.transform(every(parts), lambda q: cell(at(asks), q, True)))).otherwise(target)
+    placed = own.join(reps.hint("merge"), ["id", "level"]).select("key", "band", "id", "c", "n_shingles", "regs", "fine", F.explode(cells).alias("e")).select("key", "e.p", "e.q", "e.ask", "band", "id", "c", "n_shingles", "regs", "fine")
+    placed = placed.repartition("key", "p", "q").sortWithinPartitions("key", "p", "q", "ask")
+    pairs = placed.mapInPandas(lambda frames: cross_pairs(frames, spec), "a long, b long").distinct()
     more = verified(work.write(pairs, "cross"), docs, spec, work, "cross")
     comp = work.write(connected_components(links.union(more), work, "cc2"), "comp2")
 
     classes = classes.join(comp.select(F.col("id").alias("class_id"), "component"), "class_id", "left").withColumn("component", F.coalesce("component", "class_id"))
     out = sk.select("id", *print_of).join(classes, print_of, "left")
     out = out.select(F.col("id").alias("doc_id"), "n_shingles", F.coalesce("class_id", "id").alias("class_id"), F.coalesce("n_copies", F.lit(1)).alias("n_copies"), F.coalesce("component", "id").alias("component_id"))
-    return out.withColumn("kept", F.col("doc_id") == F.col("component_id"))
+    return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
