@@ -12,6 +12,7 @@ goes to the tokenizer whole (no cuts); repeated rows are encoded alike; no rows
 
 from __future__ import annotations
 
+import os
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -48,6 +49,7 @@ def coder(path: str) -> "Coder":
 
 class Coder:
     def __init__(self, path: str):
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has one core
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
@@ -73,7 +75,24 @@ class Coder:
         lengths = np.array([len(t) for t in self.token], dtype=np.int64)
         self.token_at = np.concatenate([[0], np.cumsum(lengths)])
         self.token_bytes = np.frombuffer(b"".join(self.token), dtype=np.uint8)
-        self.known: dict[int, np.ndarray] = {}
+        self.forget()
+
+    def forget(self) -> None:
+        """Known fragments: hashes in order, and the place of their ids in `flat`."""
+        self.keys, self.at, self.count = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.flat = np.zeros(0, np.uint32)
+
+    def learn(self, keys: np.ndarray, pieces: list[str]) -> None:
+        """Ids of new fragments from the tokenizer; keys are in order."""
+        lists = []
+        for k in range(0, len(pieces), 20_000):
+            lists += [e.ids for e in self.tokenizer.encode_batch_fast(pieces[k : k + 20_000], add_special_tokens=False)]
+        count = np.array([len(x) for x in lists], dtype=np.int64)
+        where = np.searchsorted(self.keys, keys)
+        self.keys = np.insert(self.keys, where, keys)
+        self.at = np.insert(self.at, where, len(self.flat) + np.cumsum(count) - count)
+        self.count = np.insert(self.count, where, count)
+        self.flat = np.concatenate([self.flat, np.array([i for x in lists for i in x], dtype=np.uint32)])
 
     def fragments(self, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
         """Starts of the fragments of all texts."""
@@ -103,20 +122,15 @@ class Coder:
         ends = np.append(starts[1:], len(data)) if len(starts) else starts
         key = mix(PrefixHash(data, 0)(starts, ends) ^ mix(PrefixHash(data, 1)(starts, ends) + (ends - starts).astype(np.uint64)))
         distinct, first, which = np.unique(key, return_index=True, return_inverse=True)
-        if len(self.known) + len(distinct) > CACHE_FRAGMENTS:
-            self.known.clear()
-        names = distinct.tolist()
-        new = [i for i, k in enumerate(names) if k not in self.known]
-        if new:
-            pieces = [raw[starts[first[i]] : ends[first[i]]].decode() for i in new]
-            for k in range(0, len(pieces), 20_000):
-                for i, e in zip(new[k : k + 20_000], self.tokenizer.encode_batch_fast(pieces[k : k + 20_000], add_special_tokens=False), strict=True):
-                    self.known[names[i]] = np.array(e.ids, dtype=np.uint32)
-        lists = [self.known[k] for k in names]
-        count = np.array([len(x) for x in lists], dtype=np.int64)
-        flat = np.concatenate(lists) if lists else np.zeros(0, dtype=np.uint32)
-        at = np.cumsum(count) - count
-        ids = flat[ragged(at[which], count[which])]
+        if len(self.keys) + len(distinct) > CACHE_FRAGMENTS:
+            self.forget()
+        pos = np.searchsorted(self.keys, distinct)
+        new = np.flatnonzero(self.keys[np.minimum(pos, len(self.keys) - 1)] != distinct) if len(self.keys) else np.arange(len(distinct))
+        if len(new):
+            self.learn(distinct[new], [raw[starts[i] : ends[i]].decode() for i in first[new]])
+            pos = np.searchsorted(self.keys, distinct)
+        at, count = self.at[pos], self.count[pos]
+        ids = self.flat[ragged(at[which], count[which])]
         total = np.concatenate([[0], np.cumsum(count[which])])
         return ids, total[np.searchsorted(starts, offsets)]
 
