@@ -127,7 +127,8 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The documents that the rules keep, texts unchanged."""
-    return judge(docs).where("kept").select(*docs.columns)
+    held = docs.select(F.struct(*docs.columns).alias("__row"), "text")  # names of columns can't clash with outputs
+    return judge(held).where("kept").select("__row.*")
 
 
 def sql(source: str = "documents", rules: LineRules = LineRules()) -> str:
