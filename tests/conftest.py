@@ -5,7 +5,7 @@ from pathlib import Path
 import pytest
 
 ROOT = str(Path(__file__).resolve().parent.parent)
-sys.path[:0] = [ROOT, f"{ROOT}/tests"]
+sys.path[:0] = [ROOT, f"{ROOT}/tests", f"{ROOT}/tests/llm"]
 os.environ["PYTHONPATH"] = f"{ROOT}:{os.environ.get('PYTHONPATH', '')}"
 
 TINY = "/root/testdata/sf0.001"
