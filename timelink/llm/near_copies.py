@@ -275,6 +275,7 @@ def near_copies(docs: DataFrame, spec: SketchSpec = SketchSpec(), work: Workspac
     pairs = placed.mapInPandas(lambda frames: cross_pairs(frames, spec), "a long, b long").distinct()
     more = verified(work.write(pairs, "cross"), docs, spec, work, "cross")
     comp = work.write(connected_components(links.union(more), work, "cc2"), "comp2")
+    work.drop("reps", "groups", "members", "star", "star-links", "comp1", "own", "mixed", "cross", "cross-links")
 
     classes = classes.join(comp.select(F.col("id").alias("class_id"), "component"), "class_id", "left").withColumn("component", F.coalesce("component", "class_id"))
     out = sk.select("id", *print_of).join(classes, print_of, "left")
