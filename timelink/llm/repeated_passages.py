@@ -25,15 +25,15 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .shared import Workspace, read_table
-from .textbytes import U, PrefixHash, mix, ragged, text_blocks
+from .textbytes import U, PrefixHash, give_back, mix, ragged, text_blocks
 
 
 @dataclass(frozen=True)
 class PassageSpec:
     length: int = 400
     gram: int = 192
-    sort_rows: int = 4000  # spans that one suffix sort takes at a time
-    most_kinds: int = 500  # a gram with more different spans is dealt by window hash instead, which spreads it over tasks
+    sort_rows: int = 1000  # spans that one suffix sort takes at a time
+    most_kinds: int = 20_000  # a gram with more different spans is dealt by window hash instead, which spreads it over tasks
 
 
 def window_minimizers(data: np.ndarray, spec: PassageSpec) -> tuple[np.ndarray, np.ndarray, PrefixHash]:
@@ -77,6 +77,7 @@ def spans_of(data: np.ndarray, offsets: np.ndarray, spec: PassageSpec) -> tuple[
 def spans(docs: DataFrame, spec: PassageSpec) -> DataFrame:
     def run(batches):
         for batch in batches:
+            give_back()
             for lo, _, data, offsets in text_blocks(batch, "text", 1 << 20):
                 r, at, n, g, w = spans_of(data, offsets, spec)
                 ids = batch.column(0).take(pa.array(r + lo))
@@ -227,6 +228,7 @@ def remove_passages(docs: DataFrame, spec: PassageSpec = PassageSpec(), work: Wo
     schema = f"row long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary, text binary, good {PART}, asks array<struct<lo:int,n:int,g:long,kinds:int>>"
 
     def finish(frames):
+        give_back()
         for f in frames:
             out = []
             for row, raw, marks in zip(f.row, f.text, f.marks, strict=True):
@@ -248,6 +250,7 @@ def remove_passages(docs: DataFrame, spec: PassageSpec = PassageSpec(), work: Wo
     extra = found.groupBy("row").agg(F.collect_list(F.struct(F.col("lo").cast("int").alias("lo"), F.col("n").cast("int").alias("n"))).alias("more"))
 
     def last(frames):
+        give_back()
         for f in frames:
             out = []
             for row, raw, good, more in zip(f.row, f.text, f.good, f.more, strict=True):
@@ -271,6 +274,7 @@ def suffix_sorted(ask: DataFrame, spec: PassageSpec) -> DataFrame:
     gram = spec.gram
 
     def run(frames):
+        give_back()
         held: list[pd.DataFrame] = []
         size = 0
         for f in frames:
@@ -286,6 +290,7 @@ def suffix_sorted(ask: DataFrame, spec: PassageSpec) -> DataFrame:
             size += len(f) - cut
         if held:
             yield solve(pd.concat(held, ignore_index=True))
+        give_back()
 
     def solve(f):
         parts = []

@@ -2,12 +2,33 @@
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
 
 BLOCK_BYTES = 1 << 20
+
+
+@lru_cache(maxsize=1)
+def _trim():
+    """glibc keeps freed arrays for reuse, which adds up over a worker's tasks; with a fixed limit large ones go straight back. It
+    costs time, so only operators with large arrays ask for it. Other C libraries are left alone."""
+    try:
+        libc = ctypes.CDLL("libc.so.6")
+        libc.mallopt(-3, 2 << 20)  # M_MMAP_THRESHOLD
+        return libc.malloc_trim
+    except (OSError, AttributeError):
+        return lambda _: None
+
+
+def give_back() -> None:
+    """Return freed memory to the system, now and from now on."""
+    _trim()(0)
+
+
 U = np.uint64
 
 _SPACE = np.zeros(256, dtype=bool)
