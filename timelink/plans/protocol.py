@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 
-import pandas as pd
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -109,36 +109,43 @@ def peer(reg: DataFrame, spec: LinkSpec, mode: str = "entity", secure: bool = Fa
 
 
 def private_dice(pairs: DataFrame, enc: DataFrame, veils: DataFrame, spec: LinkSpec, scheme: RingScheme | None = None) -> DataFrame:
-    """Dice of filters under their owners' veils, with the common bits from one encrypted product a pair. Equals
-    compare.independent_dice; costs a ring product in place of a bit count, so use it on pairs that blocking has thinned."""
+    """Dice of filters under their owners' veils, with the common bits from one encrypted product for each two veiled filters that
+    some pair brings together: pairs of equal filters share it. Equals compare.independent_dice; costs a ring product in place of a
+    bit count, so use it on pairs that blocking has thinned."""
     scheme = scheme or RingScheme()
     joined = compare.with_horizon(compare.attach(pairs, enc), spec)
     for s in ("a", "b"):
         side = veils.select(F.col("owner").alias(f"owner_{s}"), "h_id", F.col("m").alias(f"m{s}"))
         joined = joined.join(F.broadcast(side), [f"owner_{s}", "h_id"])  # a row an owner and horizon
-    ones = lambda s: bits.set_positions(F.struct(*bits.both([F.col(f"f{s}"), F.col(f"m{s}")], spec.bits)), spec.bits)
-    rows = joined.select(*compare.PAIR, "h_id", ones("a").alias("ones_a"), ones("b").alias("ones_b"))
+    veiled = lambda s: bits.to_binary(F.struct(*bits.both([F.col(f"f{s}"), F.col(f"m{s}")], spec.bits)), spec.bits).alias(f"v{s}")
+    rows = joined.select(*compare.PAIR, "h_id", veiled("a"), veiled("b"))
+    key = ["owner_a", "owner_b", "va", "vb"]
+    parts = int(pairs.sparkSession.conf.get("spark.sql.shuffle.partitions"))  # a fixed number: rows are few bytes and much work
+    apart = rows.select(*key).distinct().repartition(parts, "owner_a", "va")
+
+    def ones(v):  # a word is 8 bytes, its highest bit unused
+        words = np.unpackbits(np.frombuffer(v, dtype=np.uint8)).reshape(-1, 64)
+        return np.flatnonzero(words[:, ::-1][:, : bits.WIDTH])
 
     def run(frames):
         packed: dict = {}
 
-        def sealed(owner, rid, h, ones, forward):
-            key = (owner, rid, h, forward)
-            if key not in packed:
+        def sealed(owner, v, forward):
+            k = (owner, v, forward)
+            if k not in packed:
                 if len(packed) > 2000:
                     packed.clear()
-                packed[key] = scheme.encrypt(scheme.pack_forward(ones) if forward else scheme.pack_backward(ones))
-            return packed[key]
+                packed[k] = scheme.encrypt(scheme.pack_forward(ones(v)) if forward else scheme.pack_backward(ones(v)))
+            return packed[k]
 
         for f in frames:
-            out = []
-            for r in f.itertuples(index=False):
-                a, b = sealed(r.owner_a, r.rid_a, r.h_id, r.ones_a, True), sealed(r.owner_b, r.rid_b, r.h_id, r.ones_b, False)
-                common, wa, wb = scheme.dot(a, b), len(r.ones_a), len(r.ones_b)
-                out.append((r.owner_a, r.rid_a, r.owner_b, r.rid_b, r.h_id, common, wa, wb, round(2 * common / (wa + wb), 6) if wa + wb else 0.0))
-            yield pd.DataFrame(out, columns=[*compare.PAIR, "h_id", "common", "weight_a", "weight_b", "sim"])
-
-    return rows.mapInPandas(run, "owner_a int, rid_a long, owner_b int, rid_b long, h_id int, common int, weight_a int, weight_b int, sim double")
+            common = [scheme.dot(sealed(r.owner_a, r.va, True), sealed(r.owner_b, r.vb, False)) for r in f.itertuples(index=False)]
+            yield f[key].assign(common=common, weight_a=[len(ones(v)) for v in f.va], weight_b=[len(ones(v)) for v in f.vb])
+
+    kinds = ", ".join(f"{c} {apart.schema[c].dataType.simpleString()}" for c in key)
+    products = apart.mapInPandas(run, f"{kinds}, common int, weight_a int, weight_b int")
+    out = rows.join(products.hint("merge"), key)
+    return out.select(*compare.PAIR, "h_id", "common", "weight_a", "weight_b", compare.ratio(F.col("common"), F.col("weight_a"), F.col("weight_b")).alias("sim"))
 
 
 def release(matches: DataFrame, reg: DataFrame, cols: tuple[str, ...]) -> DataFrame:

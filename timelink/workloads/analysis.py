@@ -109,12 +109,12 @@ def _private_horizons(s, d):
 
 
 def _ring(s, d):
-    """Encrypted inner products of the worked register's exact name blocks at one city: the ring path on pairs that blocking left."""
+    """Encrypted inner products of all pairs of the register's exact blocks (all attributes equal): the ring path on what blocking left."""
     r, plan, enc = encoded(s, d)
     from ..operators import mask
 
     local = _rates(r, ("owner", "attr"))
-    pairs = block.pairs(block.common(block.exact(r, "first_name", "last_name", "street", "city", "zipcode"))).where("(rid_a + rid_b) % 199 = 0")
+    pairs = block.pairs(block.common(block.exact(r, "first_name", "last_name", "street", "city", "zipcode")))
     return protocol.private_dice(pairs, enc, mask.independent(local, plan, SPEC), SPEC, RingScheme())
 
 
