@@ -11,8 +11,24 @@ from dataclasses import dataclass
 import numpy as np
 
 
+LIMB = 15  # bits: sums of products of limbs stay far below the 53 bits of a double
+
+
 def _times(a: np.ndarray, b: np.ndarray, q: int) -> np.ndarray:
-    """Product modulo x**n + 1 and q: one big-integer product of the packed coefficients."""
+    """Product modulo x**n + 1 and q: exact transforms of 15-bit limbs, or integers where coefficients don't fit a word."""
+    if q.bit_length() > 4 * LIMB:
+        return _times_integers(a, b, q)
+    n = len(a)
+    limbs = lambda v: np.fft.rfft([(v.astype(np.int64) >> LIMB * i) & ((1 << LIMB) - 1) for i in range(4)], 2 * n)
+    x, y = limbs(a), limbs(b)
+    raw = np.rint(np.fft.irfft([sum(x[i] * y[k - i] for i in range(max(0, k - 3), min(k, 3) + 1)) for k in range(7)], 2 * n)).astype(np.int64)
+    c = raw[:, :n] - raw[:, n:]
+    twos = [c[k] + (c[k + 1] << LIMB) for k in (0, 2, 4)] + [c[6]]
+    return sum(w.astype(object) << 2 * LIMB * k for k, w in enumerate(twos)) % q
+
+
+def _times_integers(a: np.ndarray, b: np.ndarray, q: int) -> np.ndarray:
+    """The same as one big-integer product of the packed coefficients."""
     n = len(a)
     width = 2 * q.bit_length() + n.bit_length() + 1
     size = -(-width // 8)
