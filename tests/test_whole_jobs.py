@@ -2,11 +2,13 @@
 
 import shutil
 
+import numpy as np
 import pytest
 
 from timelink import workloads
 from timelink.operators import block, compare, decay, encode, mask
 from timelink.plans import protocol
+from timelink.secure import ring
 from timelink.sources.register import register
 from timelink.spec import ATTRIBUTES, LinkSpec
 
@@ -34,3 +36,53 @@ def test_ring_query_scores_every_pair_of_the_blocks(spark, few):
     got = workloads.queries()["ring_dot_sample"](spark, few).select(*plain.columns).collect()
     assert {tuple(x)[:4] for x in got} == want and len(got) == len(want) > 10
     assert sorted(map(tuple, got)) == sorted(map(tuple, plain.collect()))
+
+
+def test_ring_products_of_limbs_are_exact():
+    rng, q = np.random.default_rng(3), (1 << 60) - 93
+    for v in ([q - 1] * 1024, [q - 1, 0, 1, 1 << 59] * 256, [int(x) % q for x in rng.integers(0, 1 << 60, 1024)]):
+        a, b = np.array(v, dtype=object), np.array(v[::-1], dtype=object)
+        assert (ring._times(a, b, q) == ring._times_integers(a, b, q)).all()
+
+
+def brute_entity_pairs(rows, attrs, horizons):
+    out = {}
+    for owner in {r["owner"] for r in rows}:
+        own = {}
+        for r in rows:
+            if r["owner"] == owner:
+                own.setdefault(r["entity"], []).append(r)
+        for k, h in enumerate(horizons):
+            for a in attrs:
+                agree = pair = 0
+                for x in own:
+                    for y in own:
+                        near = [(i[a], j[a]) for i in own[x] for j in own[y] if abs(i["day"] - j["day"]) <= h and i[a] is not None and j[a] is not None] if x < y else []
+                        agree, pair = agree + any(i == j for i, j in near), pair + bool(near)
+                out[owner, a, k, h] = (agree, pair)
+    return out
+
+
+def test_entity_pairs_of_blocks_match_brute_force(spark):
+    rng = np.random.default_rng(5)
+    rows = [{"owner": int(rng.integers(2)), "rid": i, "entity": int(rng.integers(25)), "day": int(rng.integers(-50, 900)), "a": None if i % 7 == 0 else f"v{rng.integers(4)}", "b": f"w{rng.integers(30)}"} for i in range(120)]
+    reg = spark.createDataFrame(rows, "owner int, rid long, entity long, day int, a string, b string")
+    h = (0, 5, 30, 91, 400, 1825)
+    want = brute_entity_pairs(rows, ("a", "b"), h)
+    for size in (4, 500):
+        got = {(r.owner, r.attr, r.h_id, r.days): (r.n_agree, r.n_pair) for r in decay.entity_pair_counts(reg, ("a", "b"), h, size).collect()}
+        assert got == want
+
+
+def test_collision_queries_take_the_register_and_all_horizons(spark, few):
+    rows = [r.asDict() for r in register(spark, few, 2).collect()]
+    horizons = LinkSpec().horizons
+    q = workloads.queries()
+    got = {(r.owner, r.attr, r.h_id, r.days): (r.n_agree, r.n_pair) for r in q["collision_entity_pairs"](spark, few).collect()}
+    assert got == brute_entity_pairs(rows, ATTRIBUTES, horizons) and len(got) == 2 * 5 * 6
+    got = {(r.owner, r.attr, r.h_id): (r.n_agree, r.n_pair) for r in q["collision_record_pairs_all_horizons"](spark, few).collect()}
+    for k, h in enumerate(horizons):
+        for o in (0, 1):
+            near = [(x, y) for x in rows for y in rows if x["owner"] == y["owner"] == o and x["entity"] < y["entity"] and abs(x["day"] - y["day"]) <= h]
+            for a in ATTRIBUTES:
+                assert got[o, a, k] == (sum(x[a] == y[a] for x, y in near), len(near))

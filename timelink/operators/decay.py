@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from functools import reduce
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -86,18 +88,86 @@ def near_days(reg: DataFrame, other: DataFrame, most: int, cond) -> DataFrame:
 
 def pair_counts(reg: DataFrame, attrs: tuple[str, ...], horizons: tuple[int, ...], mode: str = "entity") -> DataFrame:
     """owner, attr, h_id, days, n_agree, n_pair: distinct entity pairs (or record pairs) within the horizon that share a value, and
-    all of them. Entity pairs need the pairs, so give a sample; record pairs come from histograms and take any size."""
-    if mode == "record":
-        return record_pair_counts(reg, attrs, horizons)
-    cond = (F.col("a.owner") == F.col("b.owner")) & (F.col("a.entity") < F.col("b.entity"))
-    pairs = near_days(reg, reg, max(horizons), cond)
-    gap = F.abs(F.col("a.day") - F.col("b.day"))
-    both = lambda a: F.col(f"a.{a}").isNotNull() & F.col(f"b.{a}").isNotNull()
-    own = pairs.groupBy(F.col("a.owner").alias("owner"), F.col("a.entity").alias("x"), F.col("b.entity").alias("y")).agg(
-        *(F.min(F.when(both(a), gap)).alias(f"g_{a}") for a in attrs), *(F.min(F.when(F.col(f"a.{a}") == F.col(f"b.{a}"), gap)).alias(f"s_{a}") for a in attrs)
-    )
-    long = own.selectExpr("owner", f"stack({len(attrs)}, {', '.join(f'{a!r}, g_{a}, s_{a}' for a in attrs)}) as (attr, gap, same)")
-    return _per_horizon(long, ["owner", "attr"], horizons, {"n_agree": lambda h: F.col("same") <= h, "n_pair": lambda h: F.col("gap") <= h})
+    all of them. Entity pairs are counted in cells of two blocks of entities, record pairs come from histograms."""
+    return record_pair_counts(reg, attrs, horizons) if mode == "record" else entity_pair_counts(reg, attrs, horizons)
+
+
+def entity_pair_counts(reg: DataFrame, attrs: tuple[str, ...], horizons: tuple[int, ...], block: int = 500) -> DataFrame:
+    """Entity pairs by the smallest gap of two of their records, and of two with one value. An owner's entities are dealt into blocks,
+    and a cell holds the records of two blocks, so a task's memory is bounded and only counts leave it."""
+    rows = reg.select("owner", "entity", F.col("day").cast("long").alias("day"), *attrs).where("entity is not null and day is not null")
+    n = rows.groupBy("owner").agg(F.ceil(F.approx_count_distinct("entity") / block).cast("int").alias("_n"))
+    rows = rows.join(F.broadcast(n), "owner").withColumn("_b", F.pmod(F.xxhash64("entity"), F.col("_n")).cast("int"))  # a row an owner
+    cell = F.explode(F.transform(F.sequence(F.lit(0), F.col("_n") - 1), lambda q: F.struct(F.least("_b", q).alias("_p"), F.greatest("_b", q).alias("_q"))))
+    placed = rows.withColumn("_c", cell).select("owner", "_c._p", "_c._q", "_b", "entity", "day", *attrs)
+
+    def count(f):
+        p, q = f["_p"].iloc[0], f["_q"].iloc[0]
+        codes = {a: pd.factorize(f[a])[0] for a in attrs}  # -1 is null
+        sides = []
+        for b in (p, q):
+            at = np.flatnonzero(f["_b"].to_numpy() == b)
+            who, names = pd.factorize(f["entity"].to_numpy()[at])
+            sides.append((who, f["day"].to_numpy()[at], len(names), {a: c[at] for a, c in codes.items()}))
+        (xe, xd, nx, xv), (ye, yd, ny, yv) = sides
+        once = np.triu(np.ones((nx, ny), dtype=bool), 1) if p == q else np.ones((nx, ny), dtype=bool)
+        tally = lambda m: [int(np.count_nonzero(m[once] <= h)) for h in horizons]
+        every = tally(_nearest(xe, xd, nx, ye, yd, ny))
+        out = []
+        for a in attrs:
+            i, j = xv[a] >= 0, yv[a] >= 0
+            near = every if i.all() and j.all() else tally(_nearest(xe[i], xd[i], nx, ye[j], yd[j], ny))
+            same = tally(_nearest_equal(xe[i], xd[i], xv[a][i], nx, ye[j], yd[j], yv[a][j], ny))
+            out += [(f["owner"].iloc[0], a, k, h, same[k], near[k], every[-1]) for k, h in enumerate(horizons)]
+        return pd.DataFrame(out, columns=["owner", "attr", "h_id", "days", "n_agree", "n_pair", "n"])
+
+    kind = reg.schema["owner"].dataType.simpleString()
+    cells = placed.groupBy("owner", "_p", "_q").applyInPandas(count, f"owner {kind}, attr string, h_id int, days int, n_agree long, n_pair long, n long")
+    sums = cells.groupBy("owner", "attr", "h_id", "days").agg(*(F.sum(c).alias(c) for c in ("n_agree", "n_pair", "n")))
+    return sums.where("n > 0").drop("n")
+
+
+_FAR = 1 << 40
+
+
+def _nearest(xe, xd, nx, ye, yd, ny, most: int = 2000) -> np.ndarray:
+    """Smallest gap in days of each entity of x (coded from 0) and each of y: of every day, the last and the next record of y."""
+    out = np.full((nx, ny), _FAR)
+    if not len(xe) or not len(ye):
+        return out
+    days = np.unique(np.concatenate([xd, yd]))
+    at = np.full((len(days), ny), -_FAR)
+    at[np.searchsorted(days, yd), ye] = yd
+    near = days[:, None] - np.maximum.accumulate(at, axis=0)
+    at[at == -_FAR] = _FAR
+    np.minimum(near, np.minimum.accumulate(at[::-1], axis=0)[::-1] - days[:, None], out=near)
+    x = np.unique(np.stack([xe, np.searchsorted(days, xd)], axis=1), axis=0)
+    edges = np.append(np.flatnonzero(np.diff(x[:, 0], prepend=-1)), len(x))
+    k = 0
+    while k < len(edges) - 1:  # whole entities, about `most` records at a time
+        j = max(k + 1, int(np.searchsorted(edges, edges[k] + most, side="right")) - 1)
+        part = x[edges[k] : edges[j]]
+        out[part[edges[k:j] - edges[k], 0]] = np.minimum.reduceat(near[part[:, 1]], edges[k:j] - edges[k], axis=0)
+        k = j
+    return out
+
+
+def _nearest_equal(xe, xd, xv, nx, ye, yd, yv, ny, most: int = 1 << 20) -> np.ndarray:
+    """The same among records of one value: record pairs of equal values, a bounded number at a time."""
+    out = np.full(nx * ny, _FAR)
+    order = np.argsort(yv, kind="stable")
+    ye, yd, yv = ye[order], yd[order], yv[order]
+    first = np.searchsorted(yv, xv, side="left")
+    n = np.searchsorted(yv, xv, side="right") - first
+    before = np.concatenate([[0], np.cumsum(n)])
+    k = 0
+    while k < len(xe):
+        j = max(k + 1, int(np.searchsorted(before, before[k] + most, side="right")) - 1)
+        i = np.repeat(np.arange(k, j), n[k:j])
+        o = first[i] + np.arange(len(i)) - (before[i] - before[k])
+        np.minimum.at(out, xe[i] * ny + ye[o], np.abs(xd[i] - yd[o]))
+        k = j
+    return out.reshape(nx, ny)
 
 
 def record_pair_counts(reg: DataFrame, attrs: tuple[str, ...], horizons: tuple[int, ...]) -> DataFrame:

@@ -67,8 +67,9 @@ QUERIES = {
     "drift_decays_guarded": lambda s, d: decay.decays(decay.change_counts(reg(s, d), ATTRIBUTES, HORIZONS)),
     "drift_decays_owner_local": lambda s, d: decay.decays(decay.change_counts(reg(s, d, 3), ATTRIBUTES, HORIZONS), keys=("owner", "attr")),
     "drift_decays_global_sum": lambda s, d: decay.decays(decay.change_counts(reg(s, d, 3), ATTRIBUTES, HORIZONS, "transition")),
-    "collision_entity_pairs": lambda s, d: decay.pair_counts(decay.sample(reg(s, d), PAIR_SAMPLE, PAIR_SEED), ATTRIBUTES, HORIZONS[:3]),
-    "collision_record_pairs_histogram": lambda s, d: decay.pair_counts(reg(s, d), ATTRIBUTES, HORIZONS[:3], "record"),
+    "collision_entity_pairs": lambda s, d: decay.pair_counts(reg(s, d), ATTRIBUTES, HORIZONS),
+    "collision_record_pairs_histogram": lambda s, d: decay.pair_counts(reg(s, d), ATTRIBUTES, HORIZONS[:3], "record"),  # as far as its SQL, which joins records, goes
+    "collision_record_pairs_all_horizons": lambda s, d: decay.pair_counts(reg(s, d), ATTRIBUTES, HORIZONS, "record"),
     "collision_by_value": lambda s, d: decay.value_collision(reg(s, d), "last_name"),
     "horizon_tight_rounds": _tight,
     "horizon_quantile_rounds": _quantile,
