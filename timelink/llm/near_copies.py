@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .components import connected_components
-from .shared import Workspace, read_table, release_shuffles
+from .shared import Workspace, read_table, release_shuffles, with_row_keys
 from .textbytes import U, binary_column, lower_ascii, mix, ragged, split_words, text_blocks, word_hashes
 
 
@@ -288,9 +288,10 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies."""
-    keep = near_copies(docs).where("kept").select("doc_id")
-    return docs.join(keep, "doc_id", "left_semi").select(*docs.columns)
+    """One row of each group of near copies, whether its doc_id repeats or is null."""
+    rows = with_row_keys(docs, "nearcopies-rows")
+    keep = near_copies(rows.select(F.col("__row").alias("doc_id"), "text")).where("kept").select(F.col("doc_id").alias("__row"))
+    return rows.join(keep, "__row", "left_semi").select(*docs.columns)
 
 
 def sql(source: str = "documents", spec: SketchSpec = SketchSpec()) -> str:

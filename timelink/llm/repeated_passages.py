@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import Workspace, read_table
+from .shared import Workspace, read_table, with_row_keys
 from .textbytes import U, PrefixHash, give_back, mix, ragged, text_blocks
 
 
@@ -334,9 +334,10 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """docs without repeated passages; texts of which nothing stays go. Bytes of a character that a cut splits become the replacement character."""
-    out = remove_passages(docs.select("doc_id", "text")).dropDuplicates(["doc_id"])
-    out = out.select("doc_id", F.col("kept").alias("__kept"), F.col("n_removed").alias("__removed"))
-    joined = docs.drop("text").join(out, "doc_id").where((F.length("__kept") > 0) | (F.col("__removed") == 0))
+    rows = with_row_keys(docs, "passages-rows")
+    out = remove_passages(rows.select(F.col("__row").alias("doc_id"), "text"))
+    out = out.select(F.col("doc_id").alias("__row"), F.col("kept").alias("__kept"), F.col("n_removed").alias("__removed"))
+    joined = rows.drop("text").join(out, "__row").where((F.length("__kept") > 0) | (F.col("__removed") == 0))
     joined = joined.withColumn("text", F.make_valid_utf8(F.col("__kept").cast("string")))
     if "n_chars" in docs.columns:
         joined = joined.withColumn("n_chars", F.length("text").cast("long"))

@@ -88,6 +88,26 @@ class Workspace:
                 _drop(self.spark, self.path(name))
 
 
+def with_row_keys(docs: DataFrame, tag: str) -> DataFrame:
+    """docs with __row, a long of each row's own that grows with doc_id: doc_id itself, or, where one repeats or is null, the row's
+    number in the order of doc_id and text. Only then rows are written once more."""
+    ids = docs.select(F.col("doc_id").cast("long").alias("i"))
+    if ids.groupBy("i").count().where("i is null or count > 1").isEmpty():
+        return docs.withColumn("__row", F.col("doc_id").cast("long"))
+    work = Workspace(docs.sparkSession, tag)
+    order = [F.col("doc_id").asc_nulls_last(), F.xxhash64("text").asc()]
+    rows = docs.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("__n", F.monotonically_increasing_id())
+    rows = work.write(rows, "rows")
+    part, at = F.shiftright("__n", 33), F.col("__n").bitwiseAND(F.lit((1 << 33) - 1))  # partition and place in it
+    before, total = [], 0
+    for r in rows.groupBy(part.alias("p")).count().orderBy("p").collect():  # a row a partition
+        before.append((r.p, total))
+        total += r["count"]
+    before = docs.sparkSession.createDataFrame(before, "__p long, __before long")
+    rows = rows.withColumn("__p", part.cast("long")).join(F.broadcast(before), "__p").withColumn("__row", F.col("__before") + at)
+    return rows.select(*docs.columns, "__row")
+
+
 def words(col):
     """Array of the words of a text; empty for null."""
     return F.array_remove(F.split(F.coalesce(col, F.lit("")), WORD_SPLIT), "")

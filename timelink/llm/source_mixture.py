@@ -22,7 +22,7 @@ from fractions import Fraction
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .shared import Workspace, read_table, words
+from .shared import Workspace, read_table, with_row_keys, words
 
 
 @dataclass(frozen=True)
@@ -101,11 +101,11 @@ def plan_flow(patterns: list[tuple[tuple[int, ...], int]], quotas: list[int], re
 
 
 def mixture(docs: DataFrame, spec: MixSpec = MixSpec(), work: Workspace | None = None) -> DataFrame:
-    """docs(doc_id, sources, size), sources an array -> doc_id, sources, size, source_size and target (arrays in the order of
+    """docs(doc_id, sources, size), sources an array, and name, if doc_id isn't what the order is drawn from -> doc_id, sources, size, source_size and target (arrays in the order of
     sources), copies, taken. The patterns and sources, not the documents, go through the driver."""
     spark = docs.sparkSession
     work = work or Workspace(spark, "mixture")
-    key = F.md5(F.concat_ws(":", F.lit(spec.seed), F.col("doc_id").cast("string")))
+    key = F.md5(F.concat_ws(":", F.lit(spec.seed), F.col("name" if "name" in docs.columns else "doc_id").cast("string")))
     rows = docs.select("doc_id", F.array_sort(F.array_distinct("sources")).alias("sources"), "size", key.alias("key")).withColumn("bin", F.substring("key", 1, spec.digits))
     rows = work.write(rows, "rows")
     sums = work.write(rows.groupBy("sources", "bin").agg(F.sum("size").alias("s")), "sums")
@@ -136,8 +136,8 @@ def mixture(docs: DataFrame, spec: MixSpec = MixSpec(), work: Workspace | None =
 
 
 def mixed(docs: DataFrame, spec: MixSpec = MixSpec()) -> DataFrame:
-    """docs(doc_id, source, text): each document is in one source."""
-    rows = docs.select("doc_id", F.array(F.col("source").cast("string")).alias("sources"), F.size(words(F.col("text"))).cast("long").alias("size"))
+    """docs(doc_id, source, text), and name as in mixture: each document is in one source."""
+    rows = docs.select("doc_id", *(c for c in ("name",) if c in docs.columns), F.array(F.col("source").cast("string")).alias("sources"), F.size(words(F.col("text"))).cast("long").alias("size"))
     out = mixture(rows, spec)
     return out.select("doc_id", F.col("sources")[0].alias("source"), "size", F.col("source_size")[0].alias("source_size"), F.col("target")[0].alias("target"), "taken", "copies")
 
@@ -148,8 +148,10 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """docs as often as the mix takes them: none, once, or repeated."""
-    take = mixed(docs.select("doc_id", "source", "text")).where("copies > 0").select("doc_id", F.col("copies").alias("__copies")).dropDuplicates(["doc_id"])
-    out = docs.join(take, "doc_id").withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__copies"))))
+    rows = with_row_keys(docs, "mixture-rows")
+    name = F.coalesce(F.col("doc_id").cast("string"), F.concat(F.lit("row "), "__row")).alias("name")
+    take = mixed(rows.select(F.col("__row").alias("doc_id"), name, "source", "text")).where("copies > 0").select(F.col("doc_id").alias("__row"), F.col("copies").alias("__copies"))
+    out = rows.join(take, "__row").withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__copies"))))
     return out.select(*docs.columns)
 
 
