@@ -7,7 +7,7 @@ import pytest
 
 from timelink import workloads
 from timelink.operators import block, compare, decay, encode, mask
-from timelink.plans import protocol
+from timelink.plans import baseline, protocol
 from timelink.secure import ring
 from timelink.sources.register import register
 from timelink.spec import ATTRIBUTES, LinkSpec
@@ -86,3 +86,18 @@ def test_collision_queries_take_the_register_and_all_horizons(spark, few):
             near = [(x, y) for x in rows for y in rows if x["owner"] == y["owner"] == o and x["entity"] < y["entity"] and abs(x["day"] - y["day"]) <= h]
             for a in ATTRIBUTES:
                 assert got[o, a, k] == (sum(x[a] == y[a] for x, y in near), len(near))
+
+
+def test_exhaustive_histogram_holds_every_pair(spark, few):
+    r = register(spark, few, 3)
+    spec = LinkSpec()
+    want = {}
+    for x in baseline.exhaustive(r, spec).collect():
+        key = (x.weight_a + x.weight_b, x.common)
+        want[key] = want.get(key, 0) + 1
+    for size in (7, 2000):
+        assert {(x.weight, x.common): x.n for x in baseline.exhaustive_counts(r, spec, size).collect()} == want
+    with_two = baseline.exhaustive(register(spark, few, 2), spec).collect()
+    got = workloads.queries()["baseline_exhaustive"](spark, few).collect()
+    assert sum(x.n for x in got) == len(with_two) and sum(x.common for x in got) == sum(x.common for x in with_two)
+    assert {x.bin for x in got} == {int(x.sim * 20) for x in with_two}

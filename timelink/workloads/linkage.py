@@ -135,10 +135,10 @@ def _blocking(s, d):
 
 
 def _exhaustive(s, d):
-    """All pairs of the entities that one vocabulary word names: the guard refuses the whole register."""
-    r = register(s, d, 2)
-    n = baseline.exhaustive(r, SPEC, most=60_000_000)
-    return n.groupBy(F.floor(F.col("sim") * 20).cast("int").alias("bin")).agg(F.count("*").alias("n"), F.sum("common").alias("common"))
+    """Histogram of the similarity of all cross-owner pairs by pooled filters."""
+    n = baseline.exhaustive_counts(reg(s, d), SPEC)
+    sim = compare.ratio(F.col("common"), F.col("weight"), F.lit(0))
+    return n.groupBy(F.floor(sim * 20).cast("int").alias("bin")).agg(F.sum("n").alias("n"), F.sum(F.col("n") * F.col("common")).alias("common"))
 
 
 QUERIES = {
