@@ -205,7 +205,7 @@ def _lookup(parser: Parser) -> np.ndarray:
 
 
 def references(train: DataFrame, spec: ParseSpec, text: str = "text", lang: str = "lang") -> dict[str, str]:
-    """Reference text of each language: whole texts in the order of a hash until the bound is met."""
+    """Reference text of each language: texts in the order of a hash until the bound is met."""
     rows = train.where(F.col(lang).isNotNull() & F.col(text).rlike(r"\p{L}")).select(F.col(lang).alias("l"), F.col(text).alias("t"))
     sizes = {r.l: (r.n, r.chars) for r in rows.groupBy("l").agg(F.approx_count_distinct(F.xxhash64("t")).alias("n"), F.avg(F.length("t")).alias("chars")).collect()}
     if not sizes:
@@ -215,8 +215,9 @@ def references(train: DataFrame, spec: ParseSpec, text: str = "text", lang: str
     share = F.lit(scale)
     for name, (n, _) in sizes.items():
         share = F.when(F.col("l") == name, F.lit(min(scale, int(2.5 * spec.reference_texts / max(1, n) * scale) + 1))).otherwise(share)
-    some = rows.where(F.pmod(F.xxhash64(F.lit(5), "t"), F.lit(scale)) < share).distinct().where(F.length("t") <= 4 * most)
-    picked = some.withColumn("r", F.row_number().over(_by_hash())).where(F.col("r") <= 3 * spec.reference_texts).orderBy("l", "r").collect()
+    some = rows.where(F.pmod(F.xxhash64(F.lit(5), "t"), F.lit(scale)) < share).distinct()
+    picked = some.withColumn("r", F.row_number().over(_by_hash())).where(F.col("r") <= 3 * spec.reference_texts)
+    picked = picked.select("l", "r", F.substring("t", 1, most).alias("t")).orderBy("l", "r").collect()  # of a long text, what the bound lets in
     out: dict[str, str] = {}
     for r in picked:
         have = out.get(r.l, "")
