@@ -31,4 +31,6 @@ def connected_components(links: DataFrame, work: Workspace, tag: str = "cc", mos
         if now == last:
             break
         last = now
+    else:
+        raise RuntimeError(f"components aren't settled after {most_rounds} rounds")
     return edges.select(F.col("u").alias("id"), F.col("v").alias("component")).union(edges.select(F.col("v").alias("id"), F.col("v").alias("component")).distinct())

@@ -1,15 +1,20 @@
-"""Removal of byte passages that occur more than once, by a hash-compared suffix sort.
-
-Every window of `length` bytes is filed under its minimizer, the `gram`-byte string in it with the smallest hash (the first
-one on ties): equal windows have equal minimizers at equal offsets, wherever they stand. Windows that share one minimizer
-occurrence form a span. Spans with a gram of their own hold no repeat; spans equal as a whole repeat as a whole; all other
-spans meet by gram, and there the starts of their windows are sorted as suffixes. A comparison finds the common extension by
-binary search on prefix polynomial hashes, so it costs a logarithm of the length; neighbours in the order with an extension
-of a whole window are compared byte by byte before they count.
-
-Defined results: a doc_id names one text, so rows that repeat it repeat the text; rows with a null id are occurrences, but
-keep their text; null is the empty text; texts shorter than a window keep all bytes; equal rows are separate occurrences, so
-two equal texts of a window or more lose everything; no rows give no rows.
+"""Removal of passages that occur more than once, by a hash-compared suffix sort.
+
+A law says what repeats: every window of `length` symbols (bytes, or words) that also starts elsewhere. Windows are filed under
+their minimizer, the `gram` symbols in them with the smallest hash (the first on ties): equal windows have equal minimizers at
+equal offsets, wherever they stand. Neighbouring windows that share one minimizer occurrence form a span. Spans with a gram of
+their own hold no repeat. Spans of the same bytes (by a 128-bit cryptographic digest) are one kind with a number of copies; the
+kinds of a gram meet, and there the starts of their windows are sorted as suffixes. A comparison finds the common extension by
+binary search on prefix polynomial hashes, so it costs a logarithm of the length; neighbours in the order with an extension of a
+whole window are compared symbol by symbol before they count. The windows of a gram of very many kinds are dealt over several
+sorts by their own hash, which equal windows share, so no task gathers an unbounded group.
+
+Words are compared as words, whatever white space stands between them. With `across`, a window repeats only if it also starts in
+another row.
+
+Defined results: null is the empty text; texts shorter than a window keep all; equal rows and rows with one doc_id, or none, are
+occurrences each for itself, so two equal texts of a window or more lose everything; extra columns are left out; no rows give no
+rows.
 """
 
 from __future__ import annotations
@@ -24,25 +29,40 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import Workspace, read_table, with_row_keys
-from .textbytes import U, PrefixHash, give_back, mix, ragged, text_blocks
+from .shared import Workspace, keyed_rows, read_table, with_row_keys
+from .textbytes import PRIME, U, FilingHash, PrefixHash, Words, binary_column, give_back, mix, ragged, split_words, text_blocks, word_hashes
+
+
+@dataclass(frozen=True)
+class Law:
+    unit: str  # "byte" or "word"
+    length: int  # symbols of a window
+    gram: int
+    across: bool = False  # repeats inside one text don't count
+
+    @property
+    def code(self) -> int:
+        return self.length << 1 | (self.unit == "word")
+
+
+BYTES = Law("byte", 400, 192)
+WORDS = Law("word", 50, 24, across=True)  # passages of over 50 words hold such a window
 
 
 @dataclass(frozen=True)
 class PassageSpec:
-    length: int = 400
-    gram: int = 192
-    sort_rows: int = 1000  # spans that one suffix sort takes at a time
-    most_kinds: int = 20_000  # a gram with more different spans is dealt by window hash instead, which spreads it over tasks
+    laws: tuple[Law, ...] = (BYTES,)
+    sort_rows: int = 4000  # spans that one suffix sort takes at a time
+    part_kinds: int = 1000  # kinds of a gram for each of the sorts that its windows are dealt over
+    piece: int = 1 << 17  # bytes of texts, or symbols of a long one, that are filed at a time: arrays that the allocator keeps for reuse
 
 
-def window_minimizers(data: np.ndarray, spec: PassageSpec) -> tuple[np.ndarray, np.ndarray, PrefixHash]:
-    """For each window start of the block: position of its minimizer. Also the gram hashes and the prefix hash."""
-    h = PrefixHash(data)
-    n = len(data) - spec.gram + 1
-    w = spec.length - spec.gram + 1
+def window_minimizers(symbols: np.ndarray, law: Law) -> tuple[np.ndarray, np.ndarray]:
+    """For each window start: position of its minimizer; and the hashes of all grams."""
+    n = len(symbols) - law.gram + 1
+    w = law.length - law.gram + 1
     at = np.arange(n)
-    grams = mix(h(at, at + spec.gram))
+    grams = mix(FilingHash(symbols).grams(law.gram) ^ U(law.code << 48))
     bits = max(1, int(n).bit_length())
     key = (grams >> U(bits) << U(bits)) | at.astype(np.uint64)  # position below the hash: the first of equals wins
     pad = -n % w
@@ -50,65 +70,109 @@ def window_minimizers(data: np.ndarray, spec: PassageSpec) -> tuple[np.ndarray,
     left = np.minimum.accumulate(rows, axis=1).reshape(-1)
     right = np.minimum.accumulate(rows[:, ::-1], axis=1)[:, ::-1].reshape(-1)
     low = np.minimum(right[: n - w + 1], left[w - 1 : n])
-    return (low & U((1 << bits) - 1)).astype(np.int64), grams, h
+    return (low & U((1 << bits) - 1)).astype(np.int64), grams
 
 
-def spans_of(data: np.ndarray, offsets: np.ndarray, spec: PassageSpec) -> tuple[np.ndarray, ...]:
-    """row, first start and number of windows (in the row's text), gram hash and whole-span hash of each span."""
-    if len(data) < spec.length:
-        return (np.zeros(0, np.int64),) * 3 + (np.zeros(0, np.uint64),) * 2
-    where, grams, h = window_minimizers(data, spec)
+def spans_of(symbols: np.ndarray, offsets: np.ndarray, law: Law) -> tuple[np.ndarray, ...]:
+    """text, first start and number of windows (in the text), minimizer's offset from the start, and gram hash of each span."""
+    none = (np.zeros(0, np.int64),) * 4 + (np.zeros(0, np.uint64),)
     lens = np.diff(offsets)
-    count = np.maximum(lens - spec.length + 1, 0)
+    count = np.maximum(lens - law.length + 1, 0)
+    if not count.any():
+        return none
+    where, grams = window_minimizers(symbols, law)
     starts = ragged(offsets[:-1], count)  # windows inside one text
     row = np.repeat(np.arange(len(lens)), count)
-    if not len(starts):
-        return (np.zeros(0, np.int64),) * 3 + (np.zeros(0, np.uint64),) * 2
     m = where[starts]
     new = np.ones(len(starts), dtype=bool)
     new[1:] = (m[1:] != m[:-1]) | (row[1:] != row[:-1])
     first = np.flatnonzero(new)
     n = np.diff(np.append(first, len(starts)))
     lo, r = starts[first], row[first]
-    whole = PrefixHash(data, 1)(lo, lo + n - 1 + spec.length)
-    return r, lo - offsets[r], n, grams[m[first]], mix(whole + mix((n * 1024 + m[first] - lo).astype(np.uint64)))
+    return r, lo - offsets[r], n, m[first] - lo, grams[m[first]]
+
+
+def pieces(symbols: np.ndarray, offsets: np.ndarray, law: Law, most: int) -> Iterator[tuple[np.ndarray, ...]]:
+    """spans_of, for a long text by pieces that overlap by a window; a span may be cut in two, which changes no result."""
+    if len(offsets) > 2 or len(symbols) <= 2 * most:
+        yield spans_of(symbols, offsets, law)
+        return
+    for k in range(0, len(symbols) - law.length + 1, most):
+        part = symbols[k : k + most + law.length - 1]
+        r, lo, n, o, g = spans_of(part, np.array([0, len(part)]), law)
+        yield r, lo + k, n, o, g
+
+
+def word_symbols(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, ...]:
+    """Hash of each word below PRIME, starts and ends of words, and each text's first word."""
+    w = Words(data, offsets)
+    return (w.hashes() % PRIME)[w.code], w.starts, w.ends, w.first
+
+
+SPAN = "row long, lo int, n short, o short, law int, g long, w binary"
 
 
 def spans(docs: DataFrame, spec: PassageSpec) -> DataFrame:
+    """docs(row, text) -> all spans; w is a digest of a span's bytes."""
+
     def run(batches):
         for batch in batches:
             give_back()
-            for lo, _, data, offsets in text_blocks(batch, "text", 1 << 20):
-                r, at, n, g, w = spans_of(data, offsets, spec)
-                ids = batch.column(0).take(pa.array(r + lo))
-                yield pa.RecordBatch.from_arrays([ids, pa.array(at.astype(np.int32)), pa.array(n.astype(np.int16)), pa.array(g.view(np.int64)), pa.array(w.view(np.int64))], names=["row", "lo", "n", "g", "w"])
-
-    return docs.select("row", "text").mapInArrow(run, "row long, lo int, n short, g long, w long")
+            for first, _, data, offsets in text_blocks(batch, "text", spec.piece):
+                raw = memoryview(np.ascontiguousarray(data))
+                for k, law in enumerate(spec.laws):
+                    if law.unit == "byte":
+                        symbols, at, begin, end = data, offsets, None, None
+                    else:
+                        symbols, begin, end, at = word_symbols(data, offsets)
+                    for r, lo, n, o, g in pieces(symbols, at, law, spec.piece):
+                        a, z = at[r] + lo, at[r] + lo + n - 1 + law.length
+                        if begin is not None:
+                            a, z = begin[a], end[z - 1]
+                        w = b"".join(hashlib.blake2b(raw[i:j], digest_size=16).digest() for i, j in zip(a.tolist(), z.tolist(), strict=True))
+                        w = binary_column(np.frombuffer(w, dtype=np.uint8), np.arange(len(r) + 1) * 16)
+                        ids = batch.column(0).take(pa.array(r + first))
+                        yield pa.RecordBatch.from_arrays(
+                            [ids, pa.array(lo.astype(np.int32)), pa.array(n.astype(np.int16)), pa.array(o.astype(np.int16)), pa.array(np.full(len(r), k, np.int32)), pa.array(g.view(np.int64)), w],
+                            names=["row", "lo", "n", "o", "law", "g", "w"],
+                        )
+
+    return docs.select("row", "text").mapInArrow(run, SPAN)
 
 
 class SuffixBlock:
-    """Windows of several spans, ordered by (group, next `length` bytes)."""
+    """Windows of several texts of symbols, ordered by (group, next `length` symbols)."""
 
-    def __init__(self, texts: list[bytes], length: int):
-        self.data = np.frombuffer(b"".join(texts), dtype=np.uint8)
+    def __init__(self, texts: list[np.ndarray], length: int):
+        self.data = np.concatenate(texts) if texts else np.zeros(0, np.uint8)
         self.at = np.concatenate([[0], np.cumsum([len(t) for t in texts])]).astype(np.int64)
-        self.length, self.h = length, PrefixHash(self.data)
+        values = self.data if self.data.dtype == np.uint8 else mix(self.data.astype(np.uint64) + U(1)) % PRIME
+        self.length, self.h = length, PrefixHash(values)
+        self.first = self.data  # what tells most windows apart at once: a word, or eight bytes as one number
+        if self.data.dtype == np.uint8:
+            padded = np.concatenate([self.data, np.zeros(8, np.uint8)])
+            self.first = np.lib.stride_tricks.sliding_window_view(padded, 8)[: len(self.data)].copy().view(">u8")[:, 0].astype(np.uint64)
 
     def extension(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
-        """Common bytes of the windows at a and b, up to the window's length, by binary search on prefix hashes."""
+        """Common symbols of the windows at a and b, up to the window's length, by binary search on prefix hashes."""
         low, high = np.zeros(len(a), np.int64), np.full(len(a), self.length, dtype=np.int64)
         for _ in range(int(self.length).bit_length()):
             mid = (low + high + 1) // 2
-            same = self.h(a, a + mid) == self.h(b, b + mid)
+            same = self.h.same(a, b, mid)
             low, high = np.where(same, mid, low), np.where(same, high, mid - 1)
         return low
 
     def before(self, a: np.ndarray, b: np.ndarray, ties: bool) -> np.ndarray:
         """Window a stands before window b; equal windows do as `ties` says."""
+        x, y = self.first[a], self.first[b]
+        out = x < y
+        close = np.flatnonzero(x == y)
+        a, b = a[close], b[close]
         e = self.extension(a, b)
         full = e >= self.length
         step = np.where(full, 0, e)
-        return np.where(full, ties, self.data[a + step] < self.data[b + step])
+        out[close] = np.where(full, ties, self.data[a + step] < self.data[b + step])
+        return out
 
     def sort(self, starts: np.ndarray, group: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Mergesort within each group: runs of doubling length, each element ranked in the sibling run by binary search."""
@@ -137,7 +201,9 @@ class SuffixBlock:
                 mine = me[todo]
                 o = odd[todo]
                 # a left element passes the smaller ones of the right run, a right element also the equal ones of the left run
-                passes = np.where(o, ~self.before(mine, other, False), self.before(other, mine, False))
+                passes = np.empty(len(todo), dtype=bool)
+                passes[o] = ~self.before(mine[o], other[o], False)
+                passes[~o] = self.before(other[~o], mine[~o], False)
                 lo[todo] = np.where(passes, mid + 1, lo[todo])
                 hi[todo] = np.where(passes, hi[todo], mid)
             place = np.where(odd, start - run, start) + (i - start) + (lo - origin)
@@ -145,32 +211,50 @@ class SuffixBlock:
             run *= 2
         return s, g
 
-    def repeated(self, starts: np.ndarray, group: np.ndarray) -> np.ndarray:
-        """Of the windows, those whose bytes occur at another start of the group; bytes are compared, not only hashes."""
+    def repeated(self, starts: np.ndarray, group: np.ndarray, owner: np.ndarray | None = None) -> np.ndarray:
+        """Of the windows, those whose symbols occur at another start of the group, or, with owner (a number for each text), in a
+        text of another owner; symbols are compared, not only hashes."""
         if len(starts) < 2:
             return np.zeros(0, np.int64)
         s, g = self.sort(starts, group)
         near = np.flatnonzero(g[1:] == g[:-1])
-        near = near[self.extension(s[near], s[near + 1]) >= self.length]
+        near = near[self.h.same(s[near], s[near + 1], np.full(len(near), self.length))]
         view = np.lib.stride_tricks.sliding_window_view(self.data, self.length)
-        hit = np.zeros(len(s), dtype=bool)
+        same = np.zeros(len(s), dtype=bool)  # as the one before
         for k in range(0, len(near), 8192):
             x = near[k : k + 8192]
-            x = x[(view[s[x]] == view[s[x + 1]]).all(axis=1)]
-            hit[x] = hit[x + 1] = True
-        return s[hit]
-
-
-def sort_spans(f: pd.DataFrame, spec: PassageSpec) -> pd.DataFrame:
-    """Runs of repeated window starts in spans (row, lo, n, g, o, text), which hold all spans of their groups; o is the
-    offset of the minimizer in the first window."""
-    block = SuffixBlock(list(f.text), spec.length)
-    n, o = f.n.to_numpy().astype(np.int64), f.o.to_numpy().astype(np.int64)
-    starts = ragged(block.at[:-1], n)
-    which = np.repeat(np.arange(len(f)), n)
+            same[x[(view[s[x]] == view[s[x + 1]]).all(axis=1)] + 1] = True
+        head = np.flatnonzero(~same)
+        size = np.diff(np.append(head, len(s)))
+        if owner is None:
+            good = size > 1
+        else:
+            own = owner[np.searchsorted(self.at, s, side="right") - 1]
+            good = np.minimum.reduceat(own, head) < np.maximum.reduceat(own, head)
+        return s[np.repeat(good, size)]
+
+
+def symbols_of(texts: list[bytes], law: Law) -> list[np.ndarray]:
+    """Bytes of each text, or numbers of its words: equal ones for equal words, whatever their hash."""
+    if law.unit == "byte":
+        return [np.frombuffer(t, dtype=np.uint8) for t in texts]
+    data = np.frombuffer(b"".join(texts), dtype=np.uint8)
+    offsets = np.concatenate([[0], np.cumsum([len(t) for t in texts])]).astype(np.int64)
+    words = Words(data, offsets)
+    return [words.code[a:b] for a, b in zip(words.first[:-1], words.first[1:], strict=True)]
+
+
+def sort_spans(f: pd.DataFrame, law: Law) -> pd.DataFrame:
+    """Runs of repeated window starts in rows (row, lo, k, o, g, text): k has the windows' starts in the text as 16-bit numbers, o
+    the minimizer's place in it; lo is the text's first symbol in its row. All windows that may equal each other are there."""
+    block = SuffixBlock(symbols_of(list(f.text), law), law.length)
+    k = [np.frombuffer(x, dtype=np.int16) for x in f.k]
+    which = np.repeat(np.arange(len(f)), [len(x) for x in k])
+    within = np.concatenate(k).astype(np.int64)
     _, gid = np.unique(f.g.to_numpy(), return_inverse=True)
-    offset = o[which] - (starts - block.at[which])  # windows with the minimizer at one offset only can be equal
-    found = np.sort(block.repeated(starts, gid[which] * 1024 + offset))
+    _, owner = np.unique(f.row.to_numpy(), return_inverse=True)
+    offset = f.o.to_numpy().astype(np.int64)[which] - within  # windows with the minimizer at one offset only can be equal
+    found = np.sort(block.repeated(block.at[which] + within, gid[which] * 65536 + offset, owner if law.across else None))
     which = np.searchsorted(block.at, found, side="right") - 1
     pos = f.lo.to_numpy().astype(np.int64)[which] + found - block.at[which]
     return runs(f.row.to_numpy()[which], pos)
@@ -186,159 +270,215 @@ def runs(row: np.ndarray, pos: np.ndarray) -> pd.DataFrame:
     return pd.DataFrame({"row": row[first].astype(np.int64), "lo": pos[first].astype(np.int64), "n": (pos[last] - pos[first] + 1).astype(np.int64)})
 
 
-def cut_passages(text: bytes, lo: np.ndarray, n: np.ndarray, length: int) -> tuple[bytes, int, int]:
-    """Text without the bytes of windows lo .. lo + n - 1 of each run; bytes and maximal runs removed."""
+def covered(lo: np.ndarray, n: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
+    """Starts and ends of the maximal stretches that windows lo .. lo + n - 1 of each run cover."""
     if not len(lo):
-        return text, 0, 0
-    edge = np.zeros(len(text) + 1, dtype=np.int64)
-    np.add.at(edge, lo, 1)
-    np.add.at(edge, lo + n - 1 + length, -1)
-    gone = np.cumsum(edge[:-1]) > 0
-    spans_ = int(gone[0]) + int((gone[1:] & ~gone[:-1]).sum())
-    return np.frombuffer(text, dtype=np.uint8)[~gone].tobytes(), int(gone.sum()), spans_
-
-
-PART = "array<struct<lo:int,n:int>>"
-
-
-def remove_passages(docs: DataFrame, spec: PassageSpec = PassageSpec(), work: Workspace | None = None, text: str = "text", keep: bool = True) -> DataFrame:
-    """docs(doc_id, text) -> doc_id, n_bytes, n_removed, n_spans, kept_sha256 and, with keep, kept (bytes that remain)."""
-    spark = docs.sparkSession
-    work = work or Workspace(spark, "passages")
-    docs = docs.select("doc_id", F.col("doc_id").cast("long").alias("row"), F.coalesce(F.col(text), F.lit("")).alias("text"))
+        return lo, lo
+    order = np.argsort(lo, kind="stable")
+    a, z = lo[order], (lo + n - 1 + length)[order]
+    far = np.maximum.accumulate(z)
+    head = np.flatnonzero(np.append(True, a[1:] > far[:-1]))
+    return a[head], far[np.append(head[1:], len(a)) - 1]
+
+
+def without(text: bytes, a: np.ndarray, z: np.ndarray) -> bytes:
+    """text without the stretches a .. z."""
+    edges = [0, *np.stack([a, z], axis=1).ravel().tolist(), len(text)]
+    return b"".join(text[i:j] for i, j in zip(edges[::2], edges[1::2], strict=True))
+
+
+def outcome(raw: bytes, marks: dict[int, tuple[np.ndarray, np.ndarray]], spec: PassageSpec, keep: bool) -> tuple:
+    """n_bytes; bytes and stretches removed by the first law; words that repeat by the law of words, if there is one; digest of what
+    stays, and with keep what stays."""
+    a, z = covered(*marks[0], spec.laws[0].length)
+    words = None
+    for k, law in enumerate(spec.laws):
+        if law.unit == "word":
+            lo, hi = covered(*marks[k], law.length)
+            words = int((hi - lo).sum())
+            if k == 0 and len(lo):
+                data = np.frombuffer(raw, dtype=np.uint8)
+                starts, _, _ = split_words(data, np.array([0, len(data)]))
+                a, z = starts[lo], np.append(starts, len(data))[hi]  # with the white space behind
+    kept = without(raw, a, z) if len(a) else raw
+    return len(raw), int((z - a).sum()), len(a), words, hashlib.sha256(kept).hexdigest(), kept if keep else None
+
+
+MARK = "struct<law:int,lo:int,n:int,o:int,g:long,good:boolean,asks:boolean,kinds:int>"
+RESULT = "row long, n_bytes long, n_removed long, n_spans long, n_words_repeated long, kept_sha256 string, kept binary"
+NAMES = ["row", "n_bytes", "n_removed", "n_spans", "n_words_repeated", "kept_sha256", "kept"]
+ASK = "row long, law int, g long, part int, lo long, o int, k binary, text binary"
+
+
+def _marks(rows, spec: PassageSpec) -> dict[int, tuple[np.ndarray, np.ndarray]]:
+    """law -> (lo, n) of marked runs of windows."""
+    out = {}
+    for k in range(len(spec.laws)):
+        some = [m for m in rows if m["law"] == k]
+        out[k] = np.array([m["lo"] for m in some], dtype=np.int64), np.array([m["n"] for m in some], dtype=np.int64)
+    return out
+
+
+def asked(row: int, raw: bytes, marks: list, spec: PassageSpec) -> list[tuple]:
+    """Rows of ASK of one text: what each sort of each asking span gets."""
+    out = []
+    data = np.frombuffer(raw, dtype=np.uint8)
+    split = split_words(data, np.array([0, len(data)])) if any(spec.laws[m["law"]].unit == "word" for m in marks) else None
+    for m in marks:
+        law = spec.laws[m["law"]]
+        size = m["n"] - 1 + law.length
+        if law.unit == "byte":
+            begin = end = None
+        else:
+            begin, end = split[0][m["lo"] : m["lo"] + size], split[1][m["lo"] : m["lo"] + size]
+        cut = lambda i, j, m=m, begin=begin, end=end: raw[m["lo"] + i : m["lo"] + j] if begin is None else raw[begin[i] : end[j - 1]]
+        at = np.arange(m["n"], dtype=np.int16)
+        parts = -(-m["kinds"] // spec.part_kinds)
+        if parts < 2:
+            out.append((row, m["law"], m["g"], 0, m["lo"], m["o"], at.tobytes(), cut(0, size)))
+            continue
+        if begin is None:
+            h = FilingHash(data[m["lo"] : m["lo"] + size])
+        else:
+            a = int(begin[0])
+            h = FilingHash(word_hashes(data[a : end[-1]], begin - a, end - a))
+        part = (mix(h(at.astype(np.int64), at + np.int64(law.length))) % U(parts)).astype(np.int64)
+        for p in np.unique(part).tolist():
+            k = at[part == p]
+            i, j = int(k[0]), int(k[-1]) + law.length
+            out.append((row, m["law"], m["g"], p, m["lo"] + i, m["o"] - i, (k - k[0]).astype(np.int16).tobytes(), cut(i, j)))
+    return out
+
+
+def repeated_passages(docs: DataFrame, spec: PassageSpec, work: Workspace, keep: bool) -> DataFrame:
+    """docs(row, text), each row with a number of its own -> RESULT."""
+    docs = docs.select("row", F.coalesce("text", F.lit("")).alias("text"))
     all_spans = work.write(spans(docs, spec), "spans")
-    # a gram with one occurrence holds no repeat: the smallest and largest span hash also tell whether all spans are equal
-    grams = all_spans.groupBy("g").agg(F.count("*").alias("c"), F.min("w").alias("w0"), F.max("w").alias("w1")).where("c > 1").select("g", (F.col("w0") == F.col("w1")).alias("same"))
+    # a gram with one occurrence holds no repeat: the smallest and largest digest also tell whether all spans are equal
+    grams = all_spans.groupBy("g").agg(F.count("*").alias("c"), F.min("w").alias("w0"), F.max("w").alias("w1")).where("c > 1").select("g", (F.col("w0") == F.col("w1")).alias("one"))
     grams = work.write(grams, "grams")  # as a table, so that the join below can split a gram with very many spans
     alive = work.write(all_spans.join(grams, "g"), "alive")
     work.drop("spans", "grams")
-    mixed = alive.where("not same").groupBy("g", "w").agg(F.count("*").alias("c"), F.min(F.struct("row", "lo")).alias("rep"))
-    mixed = work.write(mixed, "mixed")
-    open_grams = mixed.groupBy("g").agg(F.min("c").alias("least"), F.count("*").alias("kinds")).where("least = 1").select("g", "kinds")
+    across = F.lit(False)
+    for k, law in enumerate(spec.laws):
+        across = across | (F.lit(law.across) & (F.col("law") == k))
+    place = F.struct("row", "lo")
+    kinds = alive.groupBy("g", "w").agg(F.min("law").alias("law"), F.count("*").alias("c"), F.min(place).alias("low"), F.max(place).alias("high"), F.first("one").alias("one"))
+    good = F.when(across, F.col("low.row") < F.col("high.row")).otherwise(F.col("c") > 1)
+    kinds = work.write(kinds.select("g", "w", "one", good.alias("good"), "low", "high"), "kinds")
+    open_grams = kinds.where("not one").groupBy("g").agg(F.min("good").alias("settled"), F.count("*").alias("kinds")).where("not settled").select("g", "kinds")
     open_grams = work.write(open_grams, "open")
-    tagged = alive.where("not same").join(mixed, ["g", "w"]).join(open_grams, "g", "left")
-    tagged = tagged.select("row", "lo", "n", "g", F.col("c") > 1, F.col("kinds").isNotNull() & ((F.col("c") == 1) | (F.struct("row", "lo") == F.col("rep"))), F.coalesce("kinds", F.lit(0)))
-    settled = alive.where("same").select("row", "lo", "n", "g", F.lit(True), F.lit(False), F.lit(0))
-    marks = settled.union(tagged).toDF("row", "lo", "n", "g", "good", "asks", "kinds").where("good or asks")
-    item = F.struct("lo", F.col("n").cast("int").alias("n"), "g", "good", "asks", "kinds")
-    per_doc = marks.groupBy("row").agg(F.collect_list(item).alias("marks"))
+    tagged = alive.join(kinds.drop("one"), ["g", "w"]).join(open_grams, "g", "left").withColumn("here", place)
+    # one of equal spans stands for all of them; across rows two do, so that windows of either find another row
+    asks = F.col("kinds").isNotNull() & (~F.col("good") | (F.col("here") == F.col("low")) | (across & (F.col("here") == F.col("high"))))
+    marks = tagged.select("row", "law", "lo", F.col("n").cast("int").alias("n"), F.col("o").cast("int").alias("o"), "g", "good", asks.alias("asks"), F.coalesce("kinds", F.lit(0)).cast("int").alias("kinds")).where("good or asks")
+    per_doc = marks.groupBy("row").agg(F.collect_list(F.struct("law", "lo", "n", "o", "g", "good", "asks", "kinds")).alias("marks"))
 
     # one join of texts and marks: documents without open spans are finished, others keep text and marks for the next step
     joined = docs.join(per_doc, "row", "left")
-    schema = f"row long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary, text binary, good {PART}, asks array<struct<lo:int,n:int,g:long,kinds:int>>"
 
     def finish(frames):
         give_back()
         for f in frames:
             out = []
-            for row, raw, marks in zip(f.row, f.text, f.marks, strict=True):
+            for row, raw, found in zip(f.row, f.text, f.marks, strict=True):
                 raw = raw.encode() if isinstance(raw, str) else raw
-                marks = [] if marks is None else marks
-                good = [{"lo": m["lo"], "n": m["n"]} for m in marks if m["good"]]
-                asks = [{k: m[k] for k in ("lo", "n", "g", "kinds")} for m in marks if m["asks"]]
-                if asks:
-                    out.append((row, len(raw), None, None, None, None, raw, good, asks))
+                found = [] if found is None else list(found)
+                if any(m["asks"] for m in found):
+                    out.append((row, len(raw), None, None, None, None, None, raw, found))
                 else:
-                    out.append((row, *_digest(raw, good, spec, keep), None, None, None))
-            yield pd.DataFrame(out, columns=["row", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept", "text", "good", "asks"])
+                    out.append((row, *outcome(raw, _marks(found, spec), spec, keep), None, None))
+            yield pd.DataFrame(out, columns=[*NAMES, "text", "marks"])
 
-    state = work.write(joined.select("row", "text", "marks").mapInPandas(finish, schema), "state")
-    work.drop("mixed", "open", "alive")
-    pending = state.where("asks is not null")
-    ask = pending.select("row", "text", F.explode("asks").alias("a")).select("row", "a.lo", "a.n", "a.g", "a.kinds", F.expr(f"substring(text, a.lo + 1, a.n - 1 + {spec.length})").alias("text"))
-    found = suffix_sorted(ask.where(F.col("kinds") <= spec.most_kinds), spec).union(by_window_hash(ask.where(F.col("kinds") > spec.most_kinds), spec))
-    extra = found.groupBy("row").agg(F.collect_list(F.struct(F.col("lo").cast("int").alias("lo"), F.col("n").cast("int").alias("n"))).alias("more"))
+    state = work.write(joined.select("row", "text", "marks").mapInPandas(finish, f"{RESULT}, text binary, marks array<{MARK}>"), "state")
+    work.drop("kinds", "open", "alive")
+    pending = state.where("marks is not null").select("row", "text", "marks")
+
+    def ask(frames):
+        for f in frames:
+            out, held = [], 0
+            for row, raw, found in zip(f.row, f.text, f.marks, strict=True):
+                out += asked(row, raw, [m for m in found if m["asks"]], spec)
+                held += len(raw)
+                if held > 1 << 22:
+                    yield pd.DataFrame(out, columns=["row", "law", "g", "part", "lo", "o", "k", "text"])
+                    out, held = [], 0
+            yield pd.DataFrame(out, columns=["row", "law", "g", "part", "lo", "o", "k", "text"])
+
+    found = suffix_sorted(pending.mapInPandas(ask, ASK), spec)
+    extra = found.groupBy("row").agg(F.collect_list(F.struct("law", F.col("lo").cast("int").alias("lo"), F.col("n").cast("int").alias("n"))).alias("more"))
 
     def last(frames):
         give_back()
         for f in frames:
             out = []
-            for row, raw, good, more in zip(f.row, f.text, f.good, f.more, strict=True):
-                out.append((row, *_digest(raw, list(good) + ([] if more is None else list(more)), spec, keep)))
-            yield pd.DataFrame(out, columns=["row", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"])
-
-    cols = "row long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary"
-    late = pending.select("row", "text", "good").join(extra, "row", "left").mapInPandas(last, cols)
-    done = state.where("asks is null").select("row", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept")
-    return done.union(late).withColumnRenamed("row", "doc_id")
-
+            for row, raw, found, more in zip(f.row, f.text, f.marks, f.more, strict=True):
+                some = [m for m in found if m["good"]] + ([] if more is None else list(more))
+                out.append((row, *outcome(raw, _marks(some, spec), spec, keep)))
+            yield pd.DataFrame(out, columns=NAMES)
 
-def _digest(raw: bytes, marks: list, spec: PassageSpec, keep: bool) -> tuple:
-    lo, n = np.array([m["lo"] for m in marks], dtype=np.int64), np.array([m["n"] for m in marks], dtype=np.int64)
-    kept, removed, spans_ = cut_passages(raw, lo, n, spec.length)
-    return len(raw), removed, spans_, hashlib.sha256(kept).hexdigest(), kept if keep else None
+    late = pending.join(extra, "row", "left").mapInPandas(last, RESULT)
+    return state.where("marks is null").select(*NAMES).union(late)
 
 
 def suffix_sorted(ask: DataFrame, spec: PassageSpec) -> DataFrame:
-    """Repeated windows among asked spans (row, lo, n, g, text), grouped by gram."""
-    gram = spec.gram
+    """Repeated windows among rows of ASK, each gram's part in one sort: row, law, lo, n."""
 
     def run(frames):
         give_back()
         held: list[pd.DataFrame] = []
-        size = 0
         for f in frames:
             if not len(f):
                 continue
-            last = f.g.iloc[-1]
-            cut = int(np.searchsorted(f.g.to_numpy() == last, True))  # rows of the last gram may go on in the next frame
+            key = f.g.to_numpy() * 1_000_003 + f.part.to_numpy()
+            cut = int(np.argmax(key == key[-1]))  # rows of the last sort may go on in the next frame
             if cut:
                 held.append(f.iloc[:cut])
-                yield solve(pd.concat(held, ignore_index=True))
-                held, size = [], 0
+                yield from solve(pd.concat(held, ignore_index=True))
+                held = []
             held.append(f.iloc[cut:])
-            size += len(f) - cut
         if held:
-            yield solve(pd.concat(held, ignore_index=True))
+            yield from solve(pd.concat(held, ignore_index=True))
         give_back()
 
     def solve(f):
-        parts = []
-        edges = np.flatnonzero(np.append(True, f.g.to_numpy()[1:] != f.g.to_numpy()[:-1]))
-        edges = np.append(edges, len(f))
+        key = f.g.to_numpy() * 1_000_003 + f.part.to_numpy()
+        edges = np.append(np.flatnonzero(np.append(True, key[1:] != key[:-1])), len(f))
         k = 0
         while k < len(edges) - 1:  # whole groups, about sort_rows spans at a time
             j = max(k + 1, int(np.searchsorted(edges, edges[k] + spec.sort_rows, side="right")) - 1)
             j = min(j, len(edges) - 1)
-            part = f.iloc[edges[k] : edges[j]].reset_index(drop=True)
-            parts.append(sort_spans(part.assign(o=[_offset(t, n, gram, spec) for t, n in zip(part.text, part.n, strict=True)]), spec))
+            part = f.iloc[edges[k] : edges[j]]
+            for law in part.law.unique():
+                yield sort_spans(part[part.law == law].reset_index(drop=True), spec.laws[law]).assign(law=int(law))
             k = j
-        return pd.concat(parts, ignore_index=True)
 
-    rows = ask.select("row", "lo", "n", "g", "text").repartition("g").sortWithinPartitions("g")
-    return rows.mapInPandas(run, "row long, lo long, n long")
+    rows = ask.repartition("g", "part").sortWithinPartitions("g", "part")
+    return rows.mapInPandas(run, "row long, law int, lo long, n long")
 
 
-def _offset(text: bytes, n: int, gram: int, spec: PassageSpec) -> int:
-    """Minimizer's offset in the span's first window: the one gram that all n windows hold and that has the smallest hash."""
-    data = np.frombuffer(text, dtype=np.uint8)
-    first, last = int(n) - 1, spec.length - gram  # starts of grams that every window of the span holds
-    at = np.arange(first, last + 1)
-    g = mix(PrefixHash(data)(at, at + gram))
-    return int(at[np.argmin(g)])
-
-
-def by_window_hash(ask: DataFrame, spec: PassageSpec) -> DataFrame:
-    """The same for grams of very many different spans: windows are counted by two 64-bit hashes, which spreads them evenly."""
-    w = ask.select("row", "lo", "text", F.explode(F.sequence(F.lit(0), F.col("n") - 1)).alias("k"))
-    w = w.select("row", (F.col("lo") + F.col("k")).cast("long").alias("lo"), F.expr(f"substring(text, k + 1, {spec.length})").alias("x"))
-    w = w.select("row", "lo", F.xxhash64("x").alias("h1"), F.xxhash64(F.lit(1), "x").alias("h2"))
-    twice = w.groupBy("h1", "h2").agg(F.count("*").alias("c")).where("c > 1").select("h1", "h2")
-    return w.join(twice, ["h1", "h2"]).select("row", "lo", F.lit(1).cast("long").alias("n"))
+def remove_passages(docs: DataFrame, spec: PassageSpec = PassageSpec(), work: Workspace | None = None, text: str = "text", keep: bool = True) -> DataFrame:
+    """docs(doc_id, text) -> doc_id, n_bytes, n_removed, n_spans (by the first law), n_words_repeated (by the last law, null if no
+    law is one of words), kept_sha256 and, with keep, kept (bytes that remain); a row for each row."""
+    work = work or Workspace(docs.sparkSession, "passages")
+    rows, plain = keyed_rows(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(text).cast("string").alias("text")), "passages-rows")
+    out = repeated_passages(rows.select(F.col("__row").alias("row"), "text"), spec, work, keep)
+    out = out.withColumnRenamed("row", "doc_id") if plain else rows.select("doc_id", F.col("__row").alias("row")).join(out, "row")
+    return out.select("doc_id", *NAMES[1:])
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = remove_passages(read_table(spark, sf_dir, "documents").select("doc_id", "text"), keep=False)
-    return out.select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256")
+    out = remove_passages(read_table(spark, sf_dir, "documents").select("doc_id", "text"), PassageSpec((BYTES, WORDS)), keep=False)
+    return out.drop("kept")
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """docs without repeated passages; texts of which nothing stays go. Bytes of a character that a cut splits become the replacement character."""
+    """docs without passages of 50 words or more that other documents hold too; texts of which nothing stays go."""
     rows = with_row_keys(docs, "passages-rows")
-    out = remove_passages(rows.select(F.col("__row").alias("doc_id"), "text"))
-    out = out.select(F.col("doc_id").alias("__row"), F.col("kept").alias("__kept"), F.col("n_removed").alias("__removed"))
+    out = repeated_passages(rows.select(F.col("__row").alias("row"), "text"), PassageSpec((WORDS,)), Workspace(spark, "passages"), keep=True)
+    out = out.select(F.col("row").alias("__row"), F.col("kept").alias("__kept"), F.col("n_removed").alias("__removed"))
     joined = rows.drop("text").join(out, "__row").where((F.length("__kept") > 0) | (F.col("__removed") == 0))
-    joined = joined.withColumn("text", F.make_valid_utf8(F.col("__kept").cast("string")))
+    joined = joined.withColumn("text", F.col("__kept").cast("string"))
     if "n_chars" in docs.columns:
         joined = joined.withColumn("n_chars", F.length("text").cast("long"))
     return joined.select(*docs.columns)

@@ -5,6 +5,7 @@ from __future__ import annotations
 import contextlib
 import gc
 import os
+import re
 import tempfile
 import uuid
 import zipfile
@@ -21,9 +22,11 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The cluster's checkpoint folder; only a session without one (tests) gets a temporary folder."""
+    """The cluster's checkpoint folder; only a local session without one (tests) gets a temporary folder."""
     root = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("timelink.shared.dir", None)
     if not root:
+        if not re.match(r"local(\[|$)", spark.sparkContext.master):
+            raise ValueError("spark.checkpoint.dir has to name a folder that driver and executors share")
         root = "file://" + tempfile.mkdtemp(prefix="timelink-")
         spark.conf.set("timelink.shared.dir", root)
     return root.rstrip("/")
@@ -91,9 +94,14 @@ class Workspace:
 def with_row_keys(docs: DataFrame, tag: str) -> DataFrame:
     """docs with __row, a long of each row's own that grows with doc_id: doc_id itself, or, where one repeats or is null, the row's
     number in the order of doc_id and text. Only then rows are written once more."""
+    return keyed_rows(docs, tag)[0]
+
+
+def keyed_rows(docs: DataFrame, tag: str) -> tuple[DataFrame, bool]:
+    """with_row_keys, and whether doc_id itself is the key."""
     ids = docs.select(F.col("doc_id").cast("long").alias("i"))
     if ids.groupBy("i").count().where("i is null or count > 1").isEmpty():
-        return docs.withColumn("__row", F.col("doc_id").cast("long"))
+        return docs.withColumn("__row", F.col("doc_id").cast("long")), True
     work = Workspace(docs.sparkSession, tag)
     order = [F.col("doc_id").asc_nulls_last(), F.xxhash64("text").asc()]
     rows = docs.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("__n", F.monotonically_increasing_id())
@@ -105,7 +113,7 @@ def with_row_keys(docs: DataFrame, tag: str) -> DataFrame:
         total += r["count"]
     before = docs.sparkSession.createDataFrame(before, "__p long, __before long")
     rows = rows.withColumn("__p", part.cast("long")).join(F.broadcast(before), "__p").withColumn("__row", F.col("__before") + at)
-    return rows.select(*docs.columns, "__row")
+    return rows.select(*docs.columns, "__row"), False
 
 
 def words(col):
