@@ -3,8 +3,8 @@
 A pair of bytes that no vocabulary token holds side by side can never end up inside one token, so a text may be cut
 between them and its fragments encoded apart. Cuts are taken only where the pre-tokenizer, too, behaves the same on both
 sides of the cut: between a visible character and a following ASCII space or line feed, and between two ASCII letters.
-The same fragments come again and again, so each block of texts encodes its distinct fragments once and writes the id
-lists out per occurrence. Decoding concatenates the bytes of the tokens.
+The same fragments come again and again, so each block of texts encodes its distinct fragments (told apart by their bytes)
+once and writes the id lists out per occurrence. A long text is encoded in pieces that end at a cut. Decoding concatenates the bytes of the tokens.
 
 Defined results: null and empty texts have no ids and decode to the empty text; a text with the string of an added token
 goes to the tokenizer whole (no cuts); repeated rows are encoded alike; no rows give no rows.
@@ -22,10 +22,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .shared import bounded_batches, read_table
-from .textbytes import PrefixHash, binary_column, mix, ragged, text_blocks
+from .textbytes import binary_column, ragged, text_blocks
 
 VOCABULARY = "byte_bpe_50k.json"
 CACHE_FRAGMENTS = 400_000  # a worker forgets its fragments beyond this number
+PIECE = 1 << 20  # bytes of a long text that are encoded at a time
 
 
 def vocabulary_path(name: str = VOCABULARY) -> str:
@@ -78,20 +79,19 @@ class Coder:
         self.forget()
 
     def forget(self) -> None:
-        """Known fragments: hashes in order, and the place of their ids in `flat`."""
-        self.keys, self.at, self.count = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64)
-        self.flat = np.zeros(0, np.uint32)
+        """Known fragments by their bytes, and the place of their ids in `flat`."""
+        self.known: dict[bytes, int] = {}
+        self.at, self.count, self.flat = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint32)
 
-    def learn(self, keys: np.ndarray, pieces: list[str]) -> None:
-        """Ids of new fragments from the tokenizer; keys are in order."""
+    def learn(self, pieces: list[bytes]) -> None:
+        """Ids of new fragments from the tokenizer."""
         lists = []
         for k in range(0, len(pieces), 20_000):
-            lists += [e.ids for e in self.tokenizer.encode_batch_fast(pieces[k : k + 20_000], add_special_tokens=False)]
+            lists += [e.ids for e in self.tokenizer.encode_batch_fast([x.decode() for x in pieces[k : k + 20_000]], add_special_tokens=False)]
+        self.known.update(zip(pieces, range(len(self.at), len(self.at) + len(pieces)), strict=True))
         count = np.array([len(x) for x in lists], dtype=np.int64)
-        where = np.searchsorted(self.keys, keys)
-        self.keys = np.insert(self.keys, where, keys)
-        self.at = np.insert(self.at, where, len(self.flat) + np.cumsum(count) - count)
-        self.count = np.insert(self.count, where, count)
+        self.at = np.concatenate([self.at, len(self.flat) + np.cumsum(count) - count])
+        self.count = np.concatenate([self.count, count])
         self.flat = np.concatenate([self.flat, np.array([i for x in lists for i in x], dtype=np.uint32)])
 
     def fragments(self, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
@@ -105,41 +105,60 @@ class Coder:
             begin[1:-1] |= (kind == 1) | ((kind == 2) & after)
         return np.flatnonzero(begin[:-1])
 
-    def encode_block(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Ids of all texts one after another, and each text's first id (with the total at the end)."""
-        whole = np.zeros(len(offsets) - 1, dtype=bool)
+    def has_added(self, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
+        """Texts that hold the string of an added token."""
+        out = np.zeros(len(offsets) - 1, dtype=bool)
         raw = data.tobytes() if len(data) else b""
         for s in self.special:
             at = raw.find(s)
             while at >= 0:
                 row = int(np.searchsorted(offsets, at, side="right")) - 1
-                whole[row] |= at + len(s) <= offsets[row + 1]
+                out[row] |= at + len(s) <= offsets[row + 1]
                 at = raw.find(s, at + 1)
+        return out
+
+    def encode_block(self, data: np.ndarray, offsets: np.ndarray, piece: int = PIECE) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts one after another, and each text's first id (with the total at the end). A long text goes piece by piece,
+        each of which ends at a forced cut."""
+        whole = self.has_added(data, offsets)
+        if len(offsets) != 2 or len(data) <= 2 * piece or whole[0]:
+            return self._encode(data, offsets, whole)
+        out, a = [], 0
+        while a < len(data):
+            size = piece
+            while True:
+                starts = self.fragments(data[a : a + size], np.array([0, min(size, len(data) - a)]))
+                if a + size >= len(data) or len(starts) > 1:
+                    break
+                size *= 2
+            b = len(data) if a + size >= len(data) else a + int(starts[-1])
+            out.append(self._encode(data[a:b], np.array([0, b - a]), whole)[0])
+            a = b
+        ids = np.concatenate(out)
+        return ids, np.array([0, len(ids)])
+
+    def _encode(self, data: np.ndarray, offsets: np.ndarray, whole: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         starts = self.fragments(data, offsets)
         if whole.any():  # such texts stay in one piece
             row = np.searchsorted(offsets, starts, side="right") - 1
             starts = starts[~whole[row] | (offsets[row] == starts)]
-        ends = np.append(starts[1:], len(data)) if len(starts) else starts
-        key = mix(PrefixHash(data, 0)(starts, ends) ^ mix(PrefixHash(data, 1)(starts, ends) + (ends - starts).astype(np.uint64)))
-        distinct, first, which = np.unique(key, return_index=True, return_inverse=True)
-        if len(self.keys) + len(distinct) > CACHE_FRAGMENTS:
+        coded = binary_column(data, np.append(starts, len(data))).dictionary_encode()  # fragments are told apart by their bytes
+        which, pieces = coded.indices.to_numpy(zero_copy_only=False), coded.dictionary.to_pylist()
+        if len(self.known) + len(pieces) > CACHE_FRAGMENTS:
             self.forget()
-        pos = np.searchsorted(self.keys, distinct)
-        new = np.flatnonzero(self.keys[np.minimum(pos, len(self.keys) - 1)] != distinct) if len(self.keys) else np.arange(len(distinct))
-        if len(new):
-            self.learn(distinct[new], [raw[starts[i] : ends[i]].decode() for i in first[new]])
-            pos = np.searchsorted(self.keys, distinct)
-        at, count = self.at[pos], self.count[pos]
-        ids = self.flat[ragged(at[which], count[which])]
-        total = np.concatenate([[0], np.cumsum(count[which])])
-        return ids, total[np.searchsorted(starts, offsets)]
-
-    def decode_block(self, ids: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        if new := [x for x in pieces if x not in self.known]:
+            self.learn(new)
+        pos = np.array([self.known[x] for x in pieces], dtype=np.int64)
+        at, count = self.at[pos][which], self.count[pos][which]
+        total = np.concatenate([[0], np.cumsum(count)])
+        return self.flat[ragged(at, count)], total[np.searchsorted(starts, offsets)]
+
+    def decode_block(self, ids: np.ndarray, at: np.ndarray, piece: int = PIECE) -> tuple[np.ndarray, np.ndarray]:
         """Bytes of all texts, and each text's first byte (with the total at the end)."""
-        i = ids.astype(np.int64)
-        count = self.token_at[i + 1] - self.token_at[i]
-        data = self.token_bytes[ragged(self.token_at[i], count)]
-        return data, np.concatenate([[0], np.cumsum(count)])[at]
+        count = self.token_at[1:] - self.token_at[:-1]
+        parts = [self.token_bytes[ragged(self.token_at[i], count[i])] for i in (ids[k : k + piece].astype(np.int64) for k in range(0, len(ids), piece))]
+        ends = np.concatenate([[0], np.cumsum(count[ids])])
+        return np.concatenate(parts) if parts else np.zeros(0, np.uint8), ends[at]
 
 
 def _text_column(data: np.ndarray, ends: np.ndarray) -> pa.Array:
@@ -172,12 +191,19 @@ def encode(docs: DataFrame, text: str = "text", key: str = "doc_id", path: str |
     return out.withColumnRenamed("key", key)
 
 
+def digests() -> list:
+    return [F.sha2("ids", 256).alias("ids_sha256"), F.sha2(F.col("decoded").cast("binary"), 256).alias("decoded_sha256")]
+
+
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = encode(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
-    return out.select("doc_id", "n_tokens", F.sha2("ids", 256).alias("ids_sha256"), F.sha2(F.col("decoded").cast("binary"), 256).alias("decoded_sha256"))
+    return out.select("doc_id", "n_tokens", *digests())
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The encoded corpus: n_tokens and digests of ids and decoded text for each row of docs."""
-    out = encode(docs.select("doc_id", "text"))
-    return out.select("doc_id", "n_tokens", F.sha2("ids", 256).alias("ids_sha256"), F.sha2(F.col("decoded").cast("binary"), 256).alias("decoded_sha256"))
+    """The encoded corpus: docs without text, with n_tokens, ids and digests of ids and decoded text. Columns named like these are
+    replaced."""
+    made = ("n_tokens", "ids", "ids_sha256", "decoded_sha256")
+    rest = [c for c in docs.columns if c not in ("text", *made)]
+    out = encode(docs.select(F.struct(*rest).alias("__row"), "text"), key="__row")
+    return out.select("__row.*", "n_tokens", "ids", *digests())
