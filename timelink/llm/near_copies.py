@@ -6,7 +6,8 @@ of equal registers, corrected for accidental equality, estimates the Jaccard sim
 sets. Sketches are made for octaves of set size, and small sets give several values for each shingle, so bands of short texts
 are as telling as those of long ones. Copies (equal sets) are collapsed before banding. Groups are not expanded into pairs: a first round compares each
 member with the smallest ids of its groups; a second round compares only members that still lie in different components, in
-blocks of bounded size, so no link that banding can find between two components is left out.
+blocks of bounded size, so no link that banding can find between two components is left out. Links are confirmed on full sets by two
+independent hashes of 61 bits modulo a prime; words are told apart by their bytes before they are hashed.
 
 Defined results: null, empty and white-space texts have an empty set, link with nothing, and are kept; fewer words than
 five are one shingle; equal texts link; a row with a null id links with nothing that has an id and is kept; repeated rows of one doc_id count as one document.
@@ -25,7 +26,7 @@ from pyspark.sql import functions as F
 
 from .components import connected_components
 from .shared import Workspace, read_table, release_shuffles, with_row_keys
-from .textbytes import U, binary_column, lower_ascii, mix, ragged, split_words, text_blocks, word_hashes
+from .textbytes import U, Words, lower_ascii, mix, ragged, text_blocks
 
 
 @dataclass(frozen=True)
@@ -46,15 +47,13 @@ class SketchSpec:
         return self.bands * self.rows
 
 
-def shingle_sets(data: np.ndarray, offsets: np.ndarray, words: int) -> Iterator[np.ndarray]:
-    """Sorted distinct 64-bit shingle hashes of each text."""
-    low = lower_ascii(data)
-    starts, ends, first = split_words(low, offsets)
-    h = word_hashes(low, starts, ends)
+def shingle_sets(data: np.ndarray, offsets: np.ndarray, words: int, which: int = 0) -> Iterator[np.ndarray]:
+    """Sorted distinct 64-bit shingle hashes of each text; hashes of another `which` are independent of them."""
+    w = Words(lower_ascii(data), offsets)
+    first, h = w.first, mix(w.hashes(which))[w.code]
     s = np.zeros(max(0, len(h) - words + 1), dtype=np.uint64)
     for k in range(words):
-        s = (s + h[k : k + len(s)]) * U(0xD6E8FEB86659FD93)
-    s = mix(s)
+        s = mix(s * U(0xD6E8FEB86659FD93) + h[k : k + len(s)])
     for i in range(len(offsets) - 1):
         a, b = int(first[i]), int(first[i + 1])
         if b - a >= words:
@@ -62,8 +61,8 @@ def shingle_sets(data: np.ndarray, offsets: np.ndarray, words: int) -> Iterator[
         elif b > a:
             x = np.array([b - a], dtype=np.uint64)
             for k in range(a, b):
-                x = (x + h[k : k + 1]) * U(0xA0761D6478BD642F)
-            yield mix(x)
+                x = mix(x * U(0xA0761D6478BD642F) + h[k : k + 1])
+            yield x
         else:
             yield np.zeros(0, dtype=np.uint64)
 
@@ -95,7 +94,8 @@ def registers(values: np.ndarray, level: int, spec: SketchSpec) -> tuple[np.ndar
 
 
 def sketches(docs: DataFrame, spec: SketchSpec, text: str = "text", key: str = "doc_id") -> DataFrame:
-    """key, n_shingles, f1 and f2 (sum and xor of the set's hashes), and an array of (level, regs, fine), registers as binary."""
+    """key, n_shingles, f1 and f2 (sum of the set's hashes and xor of its other hashes), and an array of (level, regs, fine), registers
+    as binary."""
     kind = pa.list_(pa.struct([("level", pa.int32()), ("regs", pa.binary()), ("fine", pa.binary())]))
 
     def row(s, level):
@@ -108,9 +108,9 @@ def sketches(docs: DataFrame, spec: SketchSpec, text: str = "text", key: str = "
                 n = hi - lo
                 size, f1, f2 = np.zeros(n, np.int64), np.zeros(n, np.uint64), np.zeros(n, np.uint64)
                 regs: list = []
-                for i, s in enumerate(shingle_sets(data, offsets, spec.words)):
+                for i, (s, t) in enumerate(zip(shingle_sets(data, offsets, spec.words), shingle_sets(data, offsets, spec.words, 1), strict=True)):
                     if len(s):
-                        size[i], f1[i], f2[i] = len(s), np.add.reduce(s), np.bitwise_xor.reduce(s)
+                        size[i], f1[i], f2[i] = len(s), np.add.reduce(s), np.bitwise_xor.reduce(t)
                     regs.append([row(s, k) for k in levels_of(len(s), spec)] if len(s) else [])
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, n), pa.array(size), pa.array(f1.view(np.int64)), pa.array(f2.view(np.int64)), pa.array(regs, kind)], names=["id", "n_shingles", "f1", "f2", "regs"])
 
@@ -118,15 +118,19 @@ def sketches(docs: DataFrame, spec: SketchSpec, text: str = "text", key: str = "
 
 
 def full_sets(docs: DataFrame, spec: SketchSpec, text: str = "text", key: str = "doc_id") -> DataFrame:
+    """id, s and t: the whole set by either of two independent hashes."""
+
+    def lists(sets):
+        at = np.concatenate([[0], np.cumsum([len(x) for x in sets])]).astype(np.int32)
+        return pa.ListArray.from_arrays(pa.array(at), pa.array(np.concatenate(sets).view(np.int64) if sets else np.zeros(0, np.int64)))
+
     def run(batches):
         for batch in batches:
             for lo, hi, data, offsets in text_blocks(batch, "_text"):
-                sets = [s.view(np.int64) for s in shingle_sets(data, offsets, spec.words)]
-                at = np.concatenate([[0], np.cumsum([len(s) for s in sets])]).astype(np.int32)
-                flat = np.concatenate(sets) if sets else np.zeros(0, np.int64)
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.ListArray.from_arrays(pa.array(at), pa.array(flat))], names=["id", "s"])
+                both = [lists(list(shingle_sets(data, offsets, spec.words, k))) for k in (0, 1)]
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), *both], names=["id", "s", "t"])
 
-    return docs.select(F.col(key).cast("long").alias("_id"), F.col(text).cast("string").alias("_text")).mapInArrow(run, "id long, s array<long>")
+    return docs.select(F.col(key).cast("long").alias("_id"), F.col(text).cast("string").alias("_text")).mapInArrow(run, "id long, s array<long>, t array<long>")
 
 
 def accidental(na: np.ndarray, nb: np.ndarray, mantissa: int, spec: SketchSpec) -> np.ndarray:
@@ -211,10 +215,13 @@ def verified(pairs: DataFrame, docs: DataFrame, spec: SketchSpec, work: Workspac
     the adaptive split of skewed joins."""
     ids = pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct()
     sets = work.write(full_sets(docs.join(ids.hint("merge"), "doc_id", "left_semi").dropDuplicates(["doc_id"]), spec), f"{tag}-sets")
-    sa, sb = sets.select(F.col("id").alias("a"), F.col("s").alias("x")), sets.select(F.col("id").alias("b"), F.col("s").alias("y"))
-    both = pairs.join(sa.hint("merge"), "a").join(sb.hint("merge"), "b").withColumn("i", F.size(F.array_intersect("x", "y")))
-    hit = both.where(F.col("i") * 100 >= spec.percent * (F.size("x") + F.size("y") - F.col("i")))
-    out = work.write(hit.select("a", "b"), f"{tag}-links")
+    sa = sets.select(F.col("id").alias("a"), F.col("s").alias("xs"), F.col("t").alias("xt"))
+    sb = sets.select(F.col("id").alias("b"), F.col("s").alias("ys"), F.col("t").alias("yt"))
+    both = pairs.join(sa.hint("merge"), "a").join(sb.hint("merge"), "b")
+    for k in ("s", "t"):  # the second hash only sees pairs that pass by the first
+        i = F.size(F.array_intersect(f"x{k}", f"y{k}"))
+        both = both.where(i * (100 + spec.percent) >= spec.percent * (F.size(f"x{k}") + F.size(f"y{k}")))  # of the union
+    out = work.write(both.select("a", "b"), f"{tag}-links")
     work.drop(f"{tag}-sets")
     release_shuffles(pairs.sparkSession)
     return out
