@@ -3,8 +3,9 @@
 For each language a suffix automaton of labelled reference text recognises every string that occurs in it. A text is parsed
 from left to right into phrases, each the longest match that the automaton allows; the entropy estimate is the number of
 phrases times the logarithm of the reference's size, divided by the text's length. The language with the smallest estimate
-wins. All languages and many texts are parsed side by side: one gather a character moves all of them. A text is parsed in
-blocks of `block` characters, each of which starts a phrase, so that a very long text doesn't hold up the others.
+wins. All languages and many texts are parsed side by side: one gather a character moves all of them. Blocks of `block` characters
+of a long text are walked side by side, too, and again from the state before them where that isn't the start of a phrase, so the
+phrases are those of one parse from left to right.
 
 Only text and language labels of the reference rows are used; the reference is a bounded sample (`reference_chars` a
 language), chosen by a hash of the text.
@@ -33,7 +34,7 @@ class ParseSpec:
     total_chars: int = 480_000
     reference_texts: int = 40
     symbols: int = 96  # classes of characters: the most frequent letters, other letters, and all else
-    block: int = 2048
+    block: int = 4096
     chunk: int = 1 << 21  # characters parsed at a time
 
 
@@ -111,11 +112,12 @@ class Parser:
     table: np.ndarray
     roots: np.ndarray
     logs: np.ndarray
+    _lookup: np.ndarray | None = None
 
     @staticmethod
     def build(references: dict[str, str], spec: ParseSpec) -> "Parser":
         names = sorted(references)
-        alphabet = Alphabet("".join(references[n] for n in names), spec.symbols)
+        alphabet = Alphabet("".join(references[n].lower() for n in names), spec.symbols)
         lookup = alphabet.table()
         tables, roots, logs, base = [], [], [], 0
         for n in names:
@@ -129,16 +131,24 @@ class Parser:
             base += len(m)
         return Parser(names, alphabet, np.concatenate(tables), np.array(roots), np.array(logs))
 
-    def phrases(self, symbols: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-        """Phrases of each stretch (row) for each language (column)."""
+    def lookup(self) -> np.ndarray:
+        """Symbol of each code point, made once in each process."""
+        if self._lookup is None:
+            self._lookup = self.alphabet.table()
+        return self._lookup
+
+    def __getstate__(self) -> dict:
+        return self.__dict__ | {"_lookup": None}
+
+    def walk(self, symbols: np.ndarray, starts: np.ndarray, ends: np.ndarray, states: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Phrases that end in each stretch (row) for each language (column), from these states on, and the states after it."""
         size = self.table.shape[1]
         flat = self.table.reshape(-1)
         n = ends - starts
         order = np.argsort(-n, kind="stable")
         lens = n[order]
-        langs = len(self.roots)
-        state = np.repeat(self.roots[None, :], len(n), axis=0) * size
-        count = np.zeros((len(n), langs), dtype=np.int64)
+        state = states[order] * size
+        count = np.zeros(states.shape, dtype=np.int64)
         live = len(n) - np.searchsorted(lens[::-1], np.arange(lens[0] if len(lens) else 0), side="right")
         first = starts[order]
         for t in range(len(live)):
@@ -146,15 +156,31 @@ class Parser:
             nxt = flat[state[:k] + symbols[first[:k] + t].astype(np.int64)[:, None]]
             count[:k] += nxt & 3
             np.multiply(nxt >> 2, size, out=state[:k], casting="unsafe")
-        count += state != self.roots[None, :] * size  # the phrase that the end cuts
-        out = np.empty_like(count)
-        out[order] = count
-        return out
+        out, after = np.empty_like(count), np.empty_like(state)
+        out[order], after[order] = count, state // size
+        return out, after
+
+    def phrases(self, symbols: np.ndarray, starts: np.ndarray, ends: np.ndarray, row: np.ndarray) -> np.ndarray:
+        """Phrases of each stretch for each language; neighbouring stretches of one row follow each other. All are walked side by side
+        from the root; those that begin inside a phrase are walked again from the state before them, until no state changes."""
+        roots = np.repeat(self.roots[None, :], len(starts), axis=0)
+        inner = np.append(False, row[1:] == row[:-1]) if len(row) else np.zeros(0, bool)
+        entry = roots.copy()
+        count, after = self.walk(symbols, starts, ends, entry)
+        while True:
+            now = np.where(inner[:, None], np.roll(after, 1, axis=0), roots)
+            again = np.flatnonzero((now != entry).any(axis=1))
+            if not len(again):
+                break
+            entry[again] = now[again]
+            count[again], after[again] = self.walk(symbols, starts[again], ends[again], entry[again])
+        last = ~np.append(inner[1:], False) if len(row) else inner
+        return count + (last[:, None] & (after != roots))  # the phrase that the text's end cuts
 
     def judge(self, texts: list[str | None], spec: ParseSpec) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Index of the best language (-1: none), score and bits a character of it."""
-        lookup = _lookup(self)
-        rows, at, pieces, letters = [], [], [], np.zeros(len(texts), dtype=bool)
+        lookup = self.lookup()
+        at, pieces, letters = [], [], np.zeros(len(texts), dtype=bool)
         total = 0
         best, score, bits = np.full(len(texts), -1), np.zeros(len(texts)), np.zeros(len(texts))
         sums, chars = np.zeros((len(texts), len(self.roots))), np.zeros(len(texts))
@@ -163,7 +189,7 @@ class Parser:
             if pieces:
                 symbols = np.concatenate(pieces)
                 starts, ends, row = map(np.concatenate, zip(*at, strict=True))
-                np.add.at(sums, row, self.phrases(symbols, starts, ends))
+                np.add.at(sums, row, self.phrases(symbols, starts, ends, row))
                 pieces.clear(), at.clear()
 
         for i, text in enumerate(texts):
@@ -194,16 +220,6 @@ class Parser:
         return best, score, bits
 
 
-_TABLES: dict[int, np.ndarray] = {}
-
-
-def _lookup(parser: Parser) -> np.ndarray:
-    if id(parser) not in _TABLES:
-        _TABLES.clear()
-        _TABLES[id(parser)] = parser.alphabet.table()
-    return _TABLES[id(parser)]
-
-
 def references(train: DataFrame, spec: ParseSpec, text: str = "text", lang: str = "lang") -> dict[str, str]:
     """Reference text of each language: texts in the order of a hash until the bound is met."""
     rows = train.where(F.col(lang).isNotNull() & F.col(text).rlike(r"\p{L}")).select(F.col(lang).alias("l"), F.col(text).alias("t"))
