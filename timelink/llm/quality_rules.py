@@ -19,10 +19,13 @@ from .shared import WORD_SPLIT, let, read_table, words
 
 NOT_SPACE = r"[^\x20\x09-\x0D]"
 SYMBOLS = r"[#*$%&|<>]"
-#: Phrases of page furniture and notices, matched in lower-cased lines.
+#: Phrases of page furniture and notices in English, German, French and Spanish, matched in lower-cased lines.
 BOILERPLATE = (
     r"licensed under|all rights reserved|terms of (use|service)|privacy policy|cookie|javascript|lorem ipsum"
     r"|click here|sign up|subscribe|read more|copyright"
+    r"|alle rechte vorbehalten|nutzungsbedingungen|datenschutzerkl|impressum|weiterlesen|hier klicken"
+    r"|tous droits r|mentions l.gales|politique de confidentialit|conditions d.utilisation|cliquez ici|lire la suite"
+    r"|todos los derechos|aviso legal|pol.tica de privacidad|t.rminos de uso|haga clic|leer m.s"
 )
 
 
@@ -103,19 +106,20 @@ def judge(docs: DataFrame, text: str = "text", rules: LineRules = LineRules()) -
             "n_symbols": F.regexp_count(t, F.lit(SYMBOLS)).cast("long"),
             "n_dup_lines": (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("long"),
             "n_repeat_words": repeat_words(F.col("_w")),
-            "_fail": F.filter("_lines", lambda x: line_fails(x, rules)),
+            "_judged": F.transform("_lines", lambda x: F.struct(x.alias("line"), line_fails(x, rules).alias("fails"))),
         }
     )
+    failed = F.filter("_judged", lambda x: x["fails"])
     out = out.withColumns(
         {
             "base_failed": (F.col("n_words") < rules.min_words) | (100 * F.col("n_repeat_words") > rules.max_repeat_percent * F.col("n_words")),
-            "n_lines_removed": F.size("_fail").cast("long"),
-            "n_words_removed": F.aggregate(F.transform("_fail", line_words), F.lit(0), lambda a, x: a + x).cast("long"),
+            "n_lines_removed": F.size(failed).cast("long"),
+            "n_words_removed": F.aggregate(F.transform(failed, lambda x: line_words(x["line"])), F.lit(0), lambda a, x: a + x).cast("long"),
         }
     )
     kept = ~F.col("base_failed") & (100 * F.col("n_words_removed") <= rules.max_lost_percent * F.col("n_words"))
-    clean = F.array_join(F.filter("_lines", lambda x: ~line_fails(x, rules)), "\n")
-    return out.withColumns({"kept": kept, "clean_text": clean}).drop("_w", "_lines", "_fail")
+    clean = F.array_join(F.transform(F.filter("_judged", lambda x: ~x["fails"]), lambda x: x["line"]), "\n")
+    return out.withColumns({"kept": kept, "clean_text": clean}).drop("_w", "_lines", "_judged")
 
 
 COLUMNS = ["doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "n_lines_removed", "n_words_removed", "kept"]
@@ -126,9 +130,13 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The documents that the rules keep, texts unchanged."""
+    """The documents that the rules keep, without their failing lines; texts without such a line are unchanged to the byte."""
     held = docs.select(F.struct(*docs.columns).alias("__row"), "text")  # names of columns can't clash with outputs
-    return judge(held).where("kept").select("__row.*")
+    # generated, so that the filter below doesn't work out the rules a second time
+    found = judge(held).select("__row", F.explode(F.array(F.struct("kept", "n_lines_removed", "clean_text"))).alias("v")).where("v.kept")
+    text = F.when(F.col("v.n_lines_removed") > 0, F.col("v.clean_text")).otherwise(F.col("__row.text"))
+    made = {"text": text} | ({"n_chars": F.length(text).cast("long")} if "n_chars" in docs.columns else {})
+    return found.select(*(made.get(c, F.col(f"__row.`{c}`")).alias(c) for c in docs.columns))
 
 
 def sql(source: str = "documents", rules: LineRules = LineRules()) -> str:
