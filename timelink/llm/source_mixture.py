@@ -3,14 +3,15 @@
 Documents are summed by membership pattern (the set of sources that hold them). A flow carries words from patterns to source
 quotas: each pattern may be used up to `repeats` times, and every further use costs more, so the flow first spreads over what is
 unused and repeats only where a quota asks for it. Within a pattern, the flow is dealt to documents in a seeded order: all take
-the whole repetitions, and a prefix of the order takes one more. The order is summed by ranges of the seeded key, so a source with
-a third of all rows is no single task's work.
+the whole repetitions, and a prefix of the order takes one more. Where a document that is too large ends the prefix, the fill goes
+on: of the next `tail` documents in the order, each that still fits is taken, and one more if that comes nearer. The order is summed by ranges of the seeded key, so a
+source with a third of all rows is no single task's work.
 
 Targets: sources share the total by weight; a target above `repeats` times its source's size is cut to that, and the excess is
 shared again by weight among the others until none is above.
 
 Defined results: null and empty texts have size 0 and take 0; null is a source of its own, last in the order of code points;
-repeated rows take alike; no rows give no rows.
+repeated rows are documents of their own; no rows give no rows.
 """
 
 from __future__ import annotations
@@ -31,6 +32,7 @@ class MixSpec:
     repeats: int = 3
     seed: int = 20
     digits: int = 3  # hexadecimal digits of the seeded key by which sums are taken
+    tail: int = 64  # documents after the prefix that may fill what it leaves
 
 
 def shared_targets(sizes: list[int], weights: list[int], repeats: int) -> list[float]:
@@ -106,12 +108,13 @@ def mixture(docs: DataFrame, spec: MixSpec = MixSpec(), work: Workspace | None =
     spark = docs.sparkSession
     work = work or Workspace(spark, "mixture")
     key = F.md5(F.concat_ws(":", F.lit(spec.seed), F.col("name" if "name" in docs.columns else "doc_id").cast("string")))
-    rows = docs.select("doc_id", F.array_sort(F.array_distinct("sources")).alias("sources"), "size", key.alias("key")).withColumn("bin", F.substring("key", 1, spec.digits))
+    rows = docs.select("doc_id", F.array_sort(F.array_distinct("sources")).alias("sources"), "size", key.alias("key")).withColumn("bin", F.substring("key", 1, spec.digits)).withColumn("row", F.monotonically_increasing_id())
     rows = work.write(rows, "rows")
-    sums = work.write(rows.groupBy("sources", "bin").agg(F.sum("size").alias("s")), "sums")
+    sums = work.write(rows.groupBy("sources", "bin").agg(F.sum("size").alias("s"), F.count("*").alias("n")), "sums")
     found = [(tuple(r.sources), int(r.s)) for r in sums.groupBy("sources").agg(F.sum("s").alias("s")).collect()]
     names = sorted({x for members, _ in found for x in members}, key=lambda x: (x is None, x or ""))
     index = {x: i for i, x in enumerate(names)}
+    found.sort(key=lambda p: [index[x] for x in p[0]])  # of equally cheap flows, reruns take the same
     sizes = [0] * len(names)
     for members, s in found:
         for x in members:
@@ -126,12 +129,28 @@ def mixture(docs: DataFrame, spec: MixSpec = MixSpec(), work: Workspace | None =
         plan.append((list(members), [sizes[index[x]] for x in members], [targets[index[x]] for x in members], whole, words_ - whole * s))
     plan = spark.createDataFrame(plan, "sources array<string>, source_size array<long>, target array<double>, whole int, rest long")
     # by range of the key: what stands before it, and whether the one more use ends in it
-    before = Window.partitionBy("sources").orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)
-    bins = sums.withColumn("skip", F.coalesce(F.sum("s").over(before), F.lit(0))).join(F.broadcast(plan), "sources")
-    run = Window.partitionBy("sources", "bin").orderBy("key", "doc_id").rowsBetween(Window.unboundedPreceding, -1)
-    out = rows.withColumn("own", F.coalesce(F.sum("size").over(run), F.lit(0))).join(bins.drop("s"), ["sources", "bin"])
-    more = (2 * (F.col("skip") + F.col("own")) + F.col("size") <= 2 * F.col("rest")) & (F.col("rest") > 0) & (F.col("whole") < spec.repeats)
-    out = out.withColumn("copies", F.col("whole") + more.cast("int"))
+    order = Window.partitionBy("sources").orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)
+    bins = sums.withColumn("skip", F.coalesce(F.sum("s").over(order), F.lit(0))).join(F.broadcast(plan), "sources")
+    run = Window.partitionBy("sources", "bin").orderBy("key", "doc_id", "size", "row").rowsBetween(Window.unboundedPreceding, -1)
+    out = rows.join(bins.drop("s", "n"), ["sources", "bin"]).withColumn("start", F.col("skip") + F.coalesce(F.sum("size").over(run), F.lit(0)))
+    out = out.withColumn("open", (F.col("rest") > 0) & (F.col("whole") < spec.repeats)).withColumn("more", F.col("open") & (F.col("start") + F.col("size") <= F.col("rest")))
+    out = work.write(out, "dealt")
+    # what follows the prefix: the range in which it ends, and further ones until they hold enough documents
+    ends = bins.where(F.col("skip") + F.col("s") > F.col("rest")).withColumn("before", F.coalesce(F.sum("n").over(order), F.lit(0)))
+    first = Window.partitionBy("sources").orderBy("bin")
+    ends = ends.withColumn("own", F.first("n").over(first)).where((F.col("before") == 0) | (F.col("before") - F.col("own") < spec.tail))
+    rank = F.row_number().over(Window.partitionBy("sources").orderBy("key", "doc_id", "size", "row"))
+    near = out.where("open and not more").join(ends.select("sources", "bin"), ["sources", "bin"]).withColumn("k", rank).where(F.col("k") <= spec.tail)
+    lists = near.groupBy("sources").agg(F.sort_array(F.collect_list(F.struct("k", "size", "row"))).alias("docs"), F.min(F.struct("k", (F.col("rest") - F.col("start")).alias("gap"))).alias("at"))
+    fits = lambda acc, x: x["size"] <= acc["gap"]
+    step = lambda acc, x: F.when(fits(acc, x), F.struct((acc["gap"] - x["size"]).alias("gap"), F.concat(acc["rows"], F.array(x["row"])).alias("rows"))).otherwise(acc)
+    filled = lists.select("docs", F.aggregate("docs", F.struct(F.col("at.gap").alias("gap"), F.array().cast("array<long>").alias("rows")), step).alias("end"))
+    # of those that don't fit, the smallest one, if that comes nearer to the quota
+    over = F.array_min(F.transform(F.filter("docs", lambda x: ~F.array_contains("end.rows", x["row"])), lambda x: F.struct(x["size"].alias("size"), x["k"].alias("k"), x["row"].alias("row"))))
+    filled = filled.select("end", over.alias("over")).select(F.explode(F.when(F.col("over.size") < 2 * F.col("end.gap"), F.concat("end.rows", F.array("over.row"))).otherwise(F.col("end.rows"))).alias("row"))
+    filled = filled.withColumn("fills", F.lit(True))
+    out = out.join(filled, "row", "left")
+    out = out.withColumn("copies", F.col("whole") + (F.col("more") | F.coalesce("fills", F.lit(False))).cast("int"))
     return out.select("doc_id", "sources", "size", "source_size", "target", "copies", (F.col("copies") * F.col("size")).cast("long").alias("taken"))
 
 
@@ -158,7 +177,7 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def sql(source: str = "documents", spec: MixSpec = MixSpec()) -> str:
     ws = ", ".join(map(str, spec.weights))
     return rf"""
-WITH d AS (SELECT doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS BIGINT) AS size,
+WITH RECURSIVE d AS (SELECT doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS BIGINT) AS size,
     md5('{spec.seed}:' || CAST(doc_id AS VARCHAR)) AS key FROM {source}),
 s AS (SELECT source, CAST(sum(size) AS BIGINT) AS ss, row_number() OVER (ORDER BY source NULLS LAST) AS k FROM d GROUP BY source),
 w AS (SELECT *, [{ws}][(k - 1) % {len(spec.weights)} + 1] AS w FROM s),
@@ -170,8 +189,15 @@ t AS (SELECT source, ss, CASE WHEN cap <= w * lv THEN CAST(cap AS DOUBLE) ELSE w
     FROM l, (SELECT coalesce(arg_min(level, ord) FILTER (NOT full_), arg_max(level, ord)) AS lv FROM l)),
 p AS (SELECT *, CAST(round_even(target, 0) AS BIGINT) AS quota FROM t),
 q AS (SELECT *, CASE WHEN ss = 0 THEN 0 ELSE least({spec.repeats}, quota // ss) END AS whole, CASE WHEN ss = 0 THEN 0 ELSE quota - least({spec.repeats}, quota // ss) * ss END AS rest FROM p),
-c AS (SELECT d.doc_id, d.source, d.size, q.ss AS source_size, q.target, q.whole, q.rest,
-    coalesce(sum(d.size) OVER (PARTITION BY d.source ORDER BY d.key, d.doc_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS own
+c AS MATERIALIZED (SELECT d.doc_id, d.source, d.size, d.key, q.ss AS source_size, q.target, q.whole, q.rest, rest > 0 AND whole < {spec.repeats} AS open_,
+    coalesce(sum(d.size) OVER (PARTITION BY d.source ORDER BY d.key, d.doc_id, d.size ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS own
   FROM d JOIN q ON q.source IS NOT DISTINCT FROM d.source),
-n AS (SELECT *, CAST(whole + CASE WHEN 2 * own + size <= 2 * rest AND rest > 0 AND whole < {spec.repeats} THEN 1 ELSE 0 END AS INTEGER) AS copies FROM c)
+nx AS MATERIALIZED (SELECT *, row_number() OVER (PARTITION BY source ORDER BY key, doc_id, size) AS k FROM c WHERE open_ AND own + size > rest),
+f AS (SELECT source, 0 AS k, CAST(rest - own AS BIGINT) AS gap, FALSE AS got FROM nx WHERE k = 1
+  UNION ALL SELECT f.source, n.k, CAST(CASE WHEN n.size <= f.gap THEN f.gap - n.size ELSE f.gap END AS BIGINT), n.size <= f.gap FROM f JOIN nx n ON n.source IS NOT DISTINCT FROM f.source AND n.k = f.k + 1 AND n.k <= {spec.tail}),
+g0 AS MATERIALIZED (SELECT nx.doc_id FROM f JOIN nx ON nx.source IS NOT DISTINCT FROM f.source AND nx.k = f.k WHERE f.got),
+eg AS (SELECT source, arg_max(gap, k) AS gap FROM f GROUP BY source),
+ov AS (SELECT nx.doc_id, nx.size, eg.gap, row_number() OVER (PARTITION BY nx.source ORDER BY nx.size, nx.k) AS j FROM nx JOIN eg ON eg.source IS NOT DISTINCT FROM nx.source LEFT JOIN g0 ON g0.doc_id = nx.doc_id WHERE g0.doc_id IS NULL AND nx.k <= {spec.tail}),
+g AS (SELECT doc_id FROM g0 UNION ALL SELECT doc_id FROM ov WHERE j = 1 AND size < 2 * gap),
+n AS (SELECT c.*, CAST(whole + CASE WHEN open_ AND own + size <= rest OR g.doc_id IS NOT NULL THEN 1 ELSE 0 END AS INTEGER) AS copies FROM c LEFT JOIN g ON g.doc_id = c.doc_id)
 SELECT doc_id, source, size, source_size, target, CAST(copies * size AS BIGINT) AS taken, copies FROM n"""
