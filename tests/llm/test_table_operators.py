@@ -1,5 +1,5 @@
 import hashlib
-from itertools import accumulate
+from itertools import accumulate, product
 
 import numpy as np
 from hypothesis import given, settings
@@ -92,15 +92,63 @@ def test_mixture_meets_targets(spark):
     assert abs(sum({r.source: r.target for r in got}.values()) - sum(r.size for r in got)) < 1e-6
     for s in {r.source for r in got}:
         own = [r for r in got if r.source == s]
-        assert abs(sum(r.taken for r in own) - own[0].target) <= 31
+        assert abs(sum(r.taken for r in own) - own[0].target) <= 3
         assert own[0].source_size == sum(r.size for r in own)
     assert source_mixture.mixed(docs.limit(0)).count() == 0
 
 
+def test_flow_is_the_cheapest_of_the_largest():
+    """Against every integer flow of small networks: as many words as can go, and among those the fewest repetitions."""
+    rng = np.random.default_rng(6)
+    for _ in range(25):
+        n, k, repeats = int(rng.integers(1, 4)), 2, 2
+        patterns = [(tuple(sorted(rng.choice(k, int(rng.integers(1, k + 1)), replace=False).tolist())), int(rng.integers(0, 3))) for _ in range(n)]
+        quotas = [int(x) for x in rng.integers(0, 7, k)]
+        arcs = [(i, j, repeats * s) for i, (members, s) in enumerate(patterns) for j in members]
+        price = lambda used, s: max(0, used - s)  # noqa: E731  words beyond the first use
+        best = None
+        for flow in product(*(range(c + 1) for _, _, c in arcs)):
+            used = [sum(f for f, (i, _, _) in zip(flow, arcs, strict=True) if i == p) for p in range(n)]
+            sent = [sum(f for f, (_, j, _) in zip(flow, arcs, strict=True) if j == q) for q in range(k)]
+            if all(u <= repeats * s for u, (_, s) in zip(used, patterns, strict=True)) and all(x <= q for x, q in zip(sent, quotas, strict=True)):
+                score = (-sum(sent), sum(price(u, s) for u, (_, s) in zip(used, patterns, strict=True)))
+                best = score if best is None else min(best, score)
+        got = source_mixture.plan_flow(patterns, quotas, repeats)
+        assert all(sum(g.get(j, 0) for g in got) <= q for j, q in enumerate(quotas))
+        assert (-sum(sum(g.values()) for g in got), sum(price(sum(g.values()), s) for g, (_, s) in zip(got, patterns, strict=True))) == best
+
+
 def test_mixture_of_overlapping_sources(spark):
-    rows = [(i, ["a"] if i < 50 else ["a", "b"], 10) for i in range(100)]
+    rng = np.random.default_rng(8)
+    kinds = [["a"], ["a", "b"], ["b", "c"], ["c"], [None, "c"]]
+    rows = [(i, kinds[i % 5], int(rng.integers(1, 40))) for i in range(400)]
     got = source_mixture.mixture(spark.createDataFrame(rows, "doc_id long, sources array<string>, size long")).collect()
-    assert all(r.taken == r.copies * 10 for r in got) and {len(r.target) for r in got} == {1, 2}
+    assert len(got) == 400 and all(r.taken == r.copies * r.size and r.copies <= 3 for r in got)
+    names = ["a", "b", "c", None]
+    sizes = [sum(n for _, k, n in rows if x in k) for x in names]
+    targets = source_mixture.shared_targets(sizes, [1, 2, 3, 1], 3)
+    patterns = [(tuple(sorted(names.index(x) for x in k)), sum(n for _, own, n in rows if own == k)) for k in kinds]
+    order = sorted(range(len(kinds)), key=lambda i: patterns[i][0])
+    flow = dict(zip(order, source_mixture.plan_flow([patterns[i] for i in order], [round(t) for t in targets], 3), strict=True))
+    for i, (k, (members, _)) in enumerate(zip(kinds, patterns, strict=True)):
+        f = flow[i]
+        own = [r for r in got if set(r.sources) == set(k)]
+        assert len(own) == 80 and all(r.target == [targets[m] for m in members] and r.source_size == [sizes[m] for m in members] for r in own)
+        assert abs(sum(f.values()) - sum(r.taken for r in own)) <= 3
+
+
+def test_the_fill_goes_on_after_a_large_document(spark):
+    rows = [(i, "s", " ".join(["w"] * (1000 if i % 7 == 0 else 5))) for i in range(70)] + [(100 + i, "t", " ".join(["w"] * 9)) for i in range(300)]
+    got = source_mixture.mixed(spark.createDataFrame(rows, "doc_id long, source string, text string")).collect()
+    for s in "st":
+        own = [r for r in got if r.source == s]
+        assert abs(sum(r.taken for r in own) - own[0].target) <= (500 if s == "s" else 4)  # half a document of the large ones at most
+
+
+def test_repeated_and_null_ids_are_documents_of_their_own(spark):
+    rows = [(1, "s", "a b c"), (1, "s", "a b c"), (None, "s", "d e"), (None, None, "f g h"), (2, None, None)]
+    got = source_mixture.mixed(spark.createDataFrame(rows, "doc_id long, source string, text string")).collect()
+    assert sorted((r.doc_id or 0, r.size) for r in got) == [(0, 2), (0, 3), (1, 3), (1, 3), (2, 0)]
 
 
 def test_search_matches_brute_force(spark):
@@ -132,6 +180,22 @@ def test_bounds_hold():
 def test_huge_components_are_exact():
     q = np.array([[2.0**40, 3.0]])
     assert vector_search.exact_products(q, np.array([[2.0**20, 5.0]])).tolist() == [2**60 + 15]
+    q = np.array([[2.0**40, 3.0], [3.0, 4.0], [2.0**60, 1.0], [-(2.0**60), 1.0], [2.0**52, 1.0]])
+    x = np.array([[2.0**20, 5.0], [7.0, 2.0], [2.0**60, 5.0], [2.0**60, 5.0], [2.0**9, 1.0]])
+    assert vector_search.exact_products(q, x).tolist() == [2**60 + 15, 29, 2**63 - 1, -(2**63), 2**61 + 1]
+    best = vector_search.Best(1, 3)
+    best.add(np.zeros(5, np.int64), np.array([2**60 + 1, -(2**63), 2**63 - 1, 2**60, 2**60 + 1]), np.arange(5))
+    assert best.score[0].tolist() == [2**63 - 1, 2**60 + 1, 2**60 + 1] and best.id[0].tolist() == [2, 0, 4]
+
+
+def test_bounds_discard_pairs(spark):
+    rng = np.random.default_rng(5)
+    centres = rng.normal(size=(8, 16)) * 10
+    rows = [(i, [float(x) for x in centres[i % 8] + rng.normal(size=16) * 0.3]) for i in range(1600)]
+    grid = vector_search.grids(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), vector_search.SearchSpec(), "vec_id", "embedding")
+    _, tally = vector_search.search(grid, grid.where("id % 50 = 0"), vector_search.SearchSpec(rows=100), Workspace(spark, "search"))
+    n = {r.level: r.pairs for r in tally.collect()}
+    assert n[0] == 32 * 1600 and n[3] < 0.5 * n[0] and n[2] <= n[1] <= n[0]
 
 
 def test_components_of_a_chain(spark):

@@ -4,10 +4,9 @@ from collections import Counter
 
 import numpy as np
 import pyarrow as pa
-import pytest
 from pyspark.sql import functions as F
 
-from timelink.llm import byte_pairs, hidden_markov, language_id, near_copies, passage_attention, quality_rules, repeated_passages
+from timelink.llm import byte_pairs, hidden_markov, language_id, near_copies, passage_attention, quality_rules
 from timelink.llm.textbytes import text_blocks
 
 WORDS = re.compile("[^\x20\x09-\x0d]+")
@@ -23,6 +22,11 @@ def prose(n, seed=0, vocab=400):
     return " ".join(f"w{x}" for x in rng.integers(0, vocab, n)) + "."
 
 
+def parity(n, flip=False):
+    """A word over two letters by the parity of its index's bits: sums of powers modulo 2**64 don't tell it from its flipped twin."""
+    return "".join("ab"[bin(i).count("1") % 2 ^ flip] for i in range(n))
+
+
 ODD = [None, "", "   ", "\n\n", "one", "a b c", "é" * 50, "x" * 5000, " ".join(["same"] * 3000)]
 
 
@@ -73,10 +77,9 @@ def test_quality_plan_is_native(spark):
 
 
 def test_language_parse_counts_match_a_plain_parser():
-    spec = language_id.ParseSpec(block=10**9)
     refs = {"a": "abra cadabra abracadabra", "b": "hocus pocus fidibus"}
-    parser = language_id.Parser.build(refs, spec)
-    lookup = parser.alphabet.table()
+    parser = language_id.Parser.build(refs, language_id.ParseSpec())
+    lookup = parser.lookup()
 
     def symbols(t):
         s = lookup[language_id.points(t.lower())]
@@ -94,8 +97,20 @@ def test_language_parse_counts_match_a_plain_parser():
 
     for text in ("cadabra hocus", "fidibus abra zzz", "q", "abracadabra", "zabz cad"):
         s = np.array(symbols(text), dtype=np.uint8)
-        got = parser.phrases(s, np.array([0]), np.array([len(s)]))[0]
-        assert got.tolist() == [phrases(s.tolist(), symbols(refs[name])) for name in parser.languages], text
+        want = [phrases(s.tolist(), symbols(refs[name])) for name in parser.languages]
+        for block in (1, 2, 3, 5, 100):
+            edge = np.arange(0, len(s), block)
+            got = parser.phrases(s, edge, np.minimum(edge + block, len(s)), np.zeros(len(edge), np.int64))
+            assert got.sum(axis=0).tolist() == want, (text, block)
+
+
+def test_language_of_long_texts_does_not_depend_on_blocks(spark):
+    refs = {"a": "abra cadabra abracadabra " * 20, "b": "hocus pocus fidibus " * 20}
+    parser = language_id.Parser.build(refs, language_id.ParseSpec())
+    texts = ["cadabra hocus pocus " * 300, "fidibus", None, "ABRA zz " * 1000, "1 2 3"]
+    whole = parser.judge(texts, language_id.ParseSpec(block=10**9))
+    for spec in (language_id.ParseSpec(block=7), language_id.ParseSpec(block=64, chunk=100)):
+        assert all(np.array_equal(x, y) for x, y in zip(whole, parser.judge(texts, spec), strict=True))
 
 
 def test_language_predicts_and_handles_odd_texts(spark):
@@ -120,6 +135,61 @@ def test_language_held_out_accuracy(spark):
 # quality classifier
 
 
+def plain_passages(text, spec):
+    """The rows that describe a text's passages, word by word."""
+    import math
+
+    raw = text.encode()
+    found = [(m.start(), m.end()) for m in re.finditer(rb"[^\x20\x09-\x0d]+", raw)]
+    kinds = [set(v if not isinstance(v, bytes) else list(v)) for v in passage_attention.KINDS.values()]
+    if not found:
+        return [[0.0] * (len(kinds) + 9)]
+    low = [raw[a:b].lower() if raw[a:b].isascii() else bytes(x + 32 if 65 <= x <= 90 else x for x in raw[a:b]) for a, b in found]
+    out, pairs = [], set()
+    for k in range(0, len(found), spec.words):
+        part = range(k, min(k + spec.words, len(found)))
+        a, b = found[part[0]][0], found[part[-1]][1]
+        row = [sum(x in kind for x in raw[a:b]) / (b - a) for kind in kinds]
+        n, words = len(part), set()
+        same = fresh = new_pairs = shout = upper = all_caps = single = 0
+        for i in part:
+            w, s = raw[found[i][0] : found[i][1]], low[i]
+            same += i > 0 and low[i - 1] == s
+            fresh += s not in words
+            words.add(s)
+            pair = (low[i - 1] if i else None, s)
+            new_pairs += pair not in pairs
+            pairs.add(pair)
+            shout += w[-1] in b"!"
+            cap = 65 <= w[0] <= 90
+            upper += cap
+            all_caps += cap and len(w) > 1 and w[1] < 97
+            single += len(w) == 1
+        out.append([*row, *(x / n for x in (same, fresh, new_pairs, shout, upper, all_caps, single)), math.log1p((b - a) / n), n / spec.words])
+    return out
+
+
+def test_passage_rows_and_scores_match_a_plain_model(spark):
+    texts = ["", " \n ", "One two two THREE. five! | 6 <b> x", prose(90, 1), "LOUD!! " * 40 + prose(70, 2, 30), "é A b A b A b\n" * 20, prose(64, 3).title()]
+    spec = passage_attention.BagSpec(rounds=30)
+    data = np.frombuffer("".join(texts).encode(), dtype=np.uint8)
+    x, at = passage_attention.encode_passages(data, np.concatenate([[0], np.cumsum([len(t.encode()) for t in texts])]), spec)
+    for i, t in enumerate(texts):
+        assert np.allclose(x[at[i] : at[i + 1]], plain_passages(t, spec)), (i, t[:30])
+    m = passage_attention.AttentionScorer(x.shape[1], spec).fit(x, at, (np.arange(len(texts)) % 2).astype(float))
+    got = {r.doc_id: r for r in passage_attention.scored(frame(spark, texts), m).collect()}
+    for i, t in enumerate(texts):
+        p, hs, es = m.p, [], []
+        for row in plain_passages(t, spec):
+            h = np.tanh((np.array(row) - m.mean) / m.std @ p["w"] + p["b"])
+            hs.append(h)
+            es.append(float((np.tanh(h @ p["v"]) / (1 + np.exp(-(h @ p["u"])))) @ p["a"]))
+        weight = np.exp(np.array(es) - max(es))
+        z = (weight / weight.sum()) @ np.array(hs)
+        want = 1 / (1 + np.exp(-(z @ p["c"] + p["c0"][0])))
+        assert abs(got[i].score - want) < 1e-9 and got[i].n_passages == len(hs) and got[i].predicted == int(want >= 0.5)
+
+
 def test_attention_gradients_match_differences():
     spec = passage_attention.BagSpec(hidden=3, gate=2)
     m = passage_attention.AttentionScorer(4, spec)
@@ -203,6 +273,11 @@ def test_register_estimate_is_close():
         assert near_copies.plausible([(ca[None], cb[None], 10), (fa[None], fb[None], 5)], np.array([len(a)]), np.array([len(b)]), spec)[0]
 
 
+def test_like_words_link_nothing(spark):
+    got = {r.doc_id: r for r in near_copies.near_copies(frame(spark, [parity(1024), parity(1024, True), parity(1024)])).collect()}
+    assert [got[i].component_id for i in range(3)] == [0, 1, 0]
+
+
 def test_levels_meet():
     spec = near_copies.SketchSpec()
     for n in range(1, 400):
@@ -210,50 +285,44 @@ def test_levels_meet():
             assert set(near_copies.levels_of(n, spec)) & {near_copies.levels_of(m, spec)[0]}
 
 
-# repeated passages
-
-
-def brute_passages(texts, length=400):
-    raw = [(t or "").encode() for t in texts]
-    c = Counter(b[i : i + length] for b in raw for i in range(len(b) - length + 1))
-    out = []
-    for b in raw:
-        gone = bytearray(len(b))
-        for i in range(len(b) - length + 1):
-            if c[b[i : i + length]] > 1:
-                gone[i : i + length] = b"\1" * length
-        kept = bytes(x for x, g in zip(b, gone, strict=True) if not g)
-        out.append((len(b), sum(gone), sum(1 for i, g in enumerate(gone) if g and not (i and gone[i - 1])), hashlib.sha256(kept).hexdigest()))
-    return out
-
-
-@pytest.mark.parametrize("most", [500, 1])
-def test_passages_match_brute_force(spark, most):
-    shared, unit = prose(120, 7, 4000), "abc " * 300
-    texts = [*ODD, shared, prose(50, 1) + shared, shared[:450] + prose(60, 2), prose(60, 3) + shared[100:520], shared[5:403] + "Q", unit, unit + "tail", prose(200, 4) + "\n" + prose(200, 4), "é" * 450, shared]
-    texts += [prose(30, 100 + i) + shared[50 : 460 + i] + prose(20, 200 + i) for i in range(25)]
-    got = {r.doc_id: r for r in repeated_passages.remove_passages(frame(spark, texts), repeated_passages.PassageSpec(most_kinds=most)).collect()}
-    want = brute_passages(texts)
-    for i, w in enumerate(want):
-        r = got[i]
-        assert (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) == w, (i, texts[i] and texts[i][:40])
-        assert hashlib.sha256(bytes(r.kept)).hexdigest() == r.kept_sha256
+# language model
 
 
-def test_suffix_sort_orders_windows():
-    rng = np.random.default_rng(0)
-    texts = [bytes(rng.integers(97, 99, 60, dtype=np.uint8)) for _ in range(5)]
-    block = repeated_passages.SuffixBlock(texts, 12)
-    starts = np.concatenate([np.arange(block.at[i], block.at[i + 1] - 11) for i in range(5)])
-    s, _ = block.sort(starts, np.zeros(len(starts), dtype=np.int64))
-    raw = b"".join(texts)
-    windows = [raw[i : i + 12] for i in s]
-    assert windows == sorted(windows) and sorted(s) == sorted(starts)
-    c = Counter(raw[i : i + 12] for i in starts)
-    assert sorted(block.repeated(starts, np.zeros(len(starts), dtype=np.int64))) == sorted(i for i in starts if c[raw[i : i + 12]] > 1)
+def test_markov_scores_match_a_plain_model(spark):
+    texts = [*ODD, *(prose(60, s, 40) for s in range(25)), prose(20, 999, 10_000), parity(1024), parity(1024, True) + " " + parity(1024, True)]
+    docs = frame(spark, texts).withColumn("held_out", F.col("doc_id") % 7 == 2)
+    spec = hidden_markov.ModelSpec(listed=40, own_classes=20)
+    train = docs.where("not held_out").select("text")
+    counts = hidden_markov.word_counts(train.select(F.coalesce("text", F.lit("")).alias("text")), spec)
+    lex, model = hidden_markov.train(train.select(F.coalesce("text", F.lit("")).alias("text")), counts, spec)
+    words = {i: [re.sub("[A-Z]", lambda m: m[0].lower(), w) for w in WORDS.findall(t or "")] for i, t in enumerate(texts)}
+    c = Counter(w for i in words if i % 7 != 2 for w in words[i])
+    kinds = sorted({w for ws in words.values() for w in ws})
+    raw = np.frombuffer(" ".join(kinds).encode(), dtype=np.uint8)
+    seq, _, _ = lex.sequences(raw, np.array([0, len(raw)]))
+    kind = dict(zip(kinds, seq.tolist(), strict=False))
+    ends = sum(1 for i in words if i % 7 != 2)
+    mass = np.ones(spec.classes)
+    for w, n in c.items():
+        mass[kind[w]] += n + 1
+    mass[-1] += ends + 1
+    assert np.allclose(mass, lex.mass)
+    got = {r.doc_id: r for r in hidden_markov.scored(docs, spec).collect()}
+    for i, ws in words.items():
+        states, total = None, 0.0
+        for k, n in [*((kind[w], c[w]) for w in ws), (spec.classes - 1, ends)]:
+            a = (model.start if states is None else states @ model.move) * model.emit[:, k]
+            total += np.log10(a.sum()) + np.log10((n + 1) / mass[k])
+            states = a / a.sum()
+        assert abs(got[i].score - total) < 1e-6 * (len(ws) + 1), i
+    assert c[parity(1024)] == 1 and got[len(texts) - 1].n_known == 3  # words of which some hashes would be equal stay apart
 
 
-# language model
+def test_markov_rows_with_one_id_stay_apart(spark):
+    rows = [(1, False, "a b c rare"), (1, False, "a b c other"), (None, False, "x y"), (None, True, "rare other z"), (1, False, "a b c rare")]
+    docs = spark.createDataFrame(rows, "doc_id long, held_out boolean, text string")
+    got = Counter((r.doc_id, r.n_tokens, r.n_known) for r in hidden_markov.scored(docs, hidden_markov.ModelSpec(listed=0, own_classes=0)).collect())
+    assert got == Counter({(1, 5, 5): 3, (None, 3, 3): 1, (None, 4, 3): 1})
 
 
 def test_markov_base_scores_and_improvement(spark):
@@ -323,6 +392,21 @@ def test_bpe_matches_the_library(spark):
         assert got[i].n_tokens == len(want)
 
 
+def test_bpe_tells_like_fragments_apart_and_cuts_long_texts(spark):
+    texts = [parity(1024), parity(1024, True), parity(2048)]
+    c = byte_pairs.coder(byte_pairs.vocabulary_path())
+    c.forget()
+    got = {r.doc_id: r for r in byte_pairs.encode(frame(spark, texts)).collect()}
+    for i, t in enumerate(texts):
+        assert np.frombuffer(got[i].ids, dtype="<u4").tolist() == c.tokenizer.encode(t, add_special_tokens=False).ids and got[i].decoded == t
+    for t in (prose(3000, 8, 5000) + " é\n" + "x" * 700 + " the end", "z" * 2000, prose(300, 9) + "<|endoftext|>" + prose(300, 10)):
+        raw = np.frombuffer(t.encode(), dtype=np.uint8)
+        ids, at = c.encode_block(raw, np.array([0, len(raw)]), piece=100)
+        assert ids.tolist() == c.tokenizer.encode(t, add_special_tokens=False).ids and at.tolist() == [0, len(ids)]
+        data, ends = c.decode_block(ids, at, piece=50)
+        assert data.tobytes() == t.encode() and ends.tolist() == [0, len(raw)]
+
+
 def test_text_blocks_keep_whole_texts():
     batch = pa.RecordBatch.from_arrays([pa.array(["ab", None, "", "c" * 50, "é"])], names=["text"])
     rows = []
