@@ -400,17 +400,99 @@ def test_student_p_values():
 
 
 def test_visibility(reg):
-    res = protocol.with_matcher(reg, LinkSpec())
-    table = res.transcript.table(reg.sparkSession)
+    spark, spec = reg.sparkSession, LinkSpec()
+    res = protocol.with_matcher(reg, spec, rounds=3)
+    table = res.transcript.table(spark)
     privacy.assert_visibility(table, "matcher")
-    privacy.assert_visibility(protocol.peer(reg, LinkSpec(), blocks=block.exact(reg, "last_name")).transcript.table(reg.sparkSession), "peer")
-    res.transcript.send("encode", "owner", "matcher", "plain values")
-    with pytest.raises(AssertionError):
-        privacy.assert_visibility(res.transcript.table(reg.sparkSession), "matcher")
+    assert {r.artifact for r in table.collect()} >= {"sealed comparison", "encrypted counts", "encrypted sums", "filters", "veils"}
+    few = block.exact(reg.where("entity < 40"), *ATTRIBUTES)
+    sealed = protocol.peer(reg, spec, secure=True, blocks=few)
+    privacy.assert_visibility(sealed.transcript.table(spark), "peer")
+    assert sealed.transcript.table(spark, sizes=True).where("artifact = 'encrypted veiled filters' and rows > 0").count() == 1
+    with pytest.raises(AssertionError):  # the plain twin passes filters on, and the transcript says so
+        privacy.assert_visibility(protocol.peer(reg, spec, blocks=few).transcript.table(spark), "peer")
     with pytest.raises(ValueError):
         protocol.release(res.matches, reg, ("entity",))
 
 
+def test_leaks_have_no_allowed_name(reg):
+    """What a message is comes from its frame, so plain data can't travel under another name."""
+    spec = LinkSpec()
+    counts = decay.change_counts(reg, spec.attrs, spec.horizons)
+    keys = additive.keygen(128, seed=1)
+    sealed = protocol.sealed_counts(counts, keys[0])
+    for leak in (counts, decay.decays(counts), reg, reg.select("owner", "rid", "last_name"), sealed.join(counts, ["owner", "attr", "h_id", "days"])):
+        log = protocol.Transcript()
+        log.send("decay", "owner", "matcher", sealed)
+        privacy.assert_visibility(log.table(reg.sparkSession), "matcher")
+        log.send("decay", "owner", "matcher", leak)
+        with pytest.raises(AssertionError):
+            privacy.assert_visibility(log.table(reg.sparkSession), "matcher")
+    log = protocol.Transcript()
+    log.send("encode", "owner", "owner", reg.select("owner", "rid", "day"))  # stamps are for the matcher only
+    with pytest.raises(AssertionError):
+        privacy.assert_visibility(log.table(reg.sparkSession), "peer")
+
+
+def test_ciphertexts_change_no_match(reg):
+    spec = LinkSpec()
+    rates = decay.decays(decay.change_counts(decay.sample(reg, spec.sample, spec.seed), spec.attrs, spec.horizons))
+    a, b = (sorted(map(str, protocol.with_matcher(reg, spec, decays=d).matches.collect())) for d in (rates, None))
+    assert a == b and a
+    few = block.exact(reg.where("entity < 60"), *ATTRIBUTES)
+    a, b = (sorted(map(str, protocol.peer(reg, spec, secure=x, blocks=few).scores.select(*compare.PAIR, "h_id", "common", "sim").collect())) for x in (False, True))
+    assert a == b and a
+
+
+def test_agreed_horizons_are_the_largest_proposals(reg):
+    spec = LinkSpec()
+    keys = additive.keygen(64, seed=4)
+    r3 = reg.withColumn("owner", F.col("snapshot").cast("int") % 3)
+    assert protocol.agreed_horizons(r3, spec, 4, keys) == decay.gen_horizons(r3, 4, None, spec.min_entities)
+
+
+def test_private_horizon_columns(spark):
+    g = spark.range(0, 40).selectExpr("cast(id as int) as day_a").crossJoin(spark.range(0, 40).selectExpr("cast(id as int) as day_b"))
+    hs = (5, 12, 20)
+    got = g.select("day_a", "day_b", order.horizon_column(F.col("day_a"), F.col("day_b"), hs, 8).alias("h")).collect()
+    assert all(r.h == order.private_horizon(r.day_a, r.day_b, hs, 8) for r in got)
+    few = g.where("day_a % 13 = 0 and day_b % 7 = 0")
+    table = order.horizon_table(few, hs, additive.keygen(64, seed=2), 8).collect()
+    assert len(table) == few.count() and all(r.h_id == order.private_horizon(r.day_a, r.day_b, hs, 8) for r in table)
+
+
+def test_ring_noise_differs_between_processes():
+    import pickle
+
+    scheme = RingScheme(n=64, t=128)
+    a, b = (pickle.loads(pickle.dumps(scheme)) for _ in range(2))
+    m = a.pack_forward([1, 5])
+    x, y = a.encrypt(m), b.encrypt(m)
+    assert any((p != q).any() for p, q in zip(x.parts, y.parts, strict=True))
+    assert scheme.dot(x, b.encrypt(b.pack_backward([5, 9]))) == 1
+    assert (RingScheme(n=64, t=128).secret != scheme.secret).any() and (RingScheme(n=64, t=128, seed=1).secret == RingScheme(n=64, t=128, seed=1).secret).all()
+
+
+def test_large_blocks_are_met_in_cells(reg):
+    keys = block.exact(reg, "city")
+    whole = sorted(map(str, block.pairs(keys).collect()))
+    assert sorted(map(str, block.pairs(keys, cell=3).collect())) == whole == sorted(map(str, block.pairs(keys, "distinct", cell=7).collect()))
+    assert len(whole) == len(set(whole)) > 100
+
+
+def test_first_round_of_two_filters(reg):
+    spec = LinkSpec(rounds=6, positions=20)
+    enc = encode.filters(reg.where("rid < 200"), encode.plan_of(reg, spec), spec)
+    keys = {}
+    for r in block.hamming(enc, spec).collect():
+        keys.setdefault((r.owner, r.rid), {})[r.round] = r.key
+    pairs = compare.attach(block.pairs(block.hamming(enc, spec)), enc).select(*compare.PAIR, block.first_round(F.col("fa"), F.col("fb"), spec).alias("k")).collect()
+    assert pairs
+    for p in pairs:
+        a, b = keys[p.owner_a, p.rid_a], keys[p.owner_b, p.rid_b]
+        assert p.k == min(r for r in a if a[r] == b[r])
+
+
 def test_tiny_attack_succeeds(spark):
     spec = LinkSpec(attrs=("last_name",), hashes=3)
     values = ["aaaa"] * 3 + ["bbbb"] * 2 + ["cccc"]

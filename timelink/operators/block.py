@@ -3,11 +3,13 @@
 from __future__ import annotations
 
 import hashlib
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import bits
+from ..sources.tables import handed_over
 from ..spec import LinkSpec
 
 
@@ -22,32 +24,37 @@ def round_masks(spec: LinkSpec, mode: str = "sampled") -> list[list[int]]:
     return out
 
 
-def key_array(f: Column, spec: LinkSpec, mode: str = "sampled") -> Column:
-    """The record's key in every round: a hash of its bits at the round's positions. The masks are one literal array, so the
-    expression stays small however many rounds there are."""
+def _masks(spec: LinkSpec, mode: str = "sampled") -> Column:
+    """The rounds' positions as one literal array."""
     words = bits.names(spec.bits)
-    masks = F.array(*(F.struct(*(F.lit(x).cast("long").alias(w) for w, x in zip(words, m, strict=True))) for m in round_masks(spec, mode)))
-    return F.transform(masks, lambda m: F.xxhash64(*(f[w].bitwiseAND(m[w]) for w in words)))
+    rows = (", ".join(f"'{w}', {x}L" for w, x in zip(words, m, strict=True)) for m in round_masks(spec, mode))
+    return F.expr("array(" + ", ".join(f"named_struct({r})" for r in rows) + ")")
 
 
-def hamming(enc: DataFrame, spec: LinkSpec, mode: str = "sampled") -> DataFrame:
-    """enc with keys (one a round), round and key: a row for each record and round. Filters don't travel with the keys."""
-    keyed = enc.select("owner", "rid", key_array(F.col("f"), spec, mode).alias("keys"))
-    return keyed.select("owner", "rid", "keys", F.posexplode("keys").alias("round", "key"))
+def hamming(enc: DataFrame, spec: LinkSpec, mode: str = "sampled", keep: tuple[str, ...] = ("owner", "rid")) -> DataFrame:
+    """keep columns, round, key: a row for each record and round, whose key is a hash of the filter's bits at the round's positions.
+    Filters don't travel with the keys."""
+    words = bits.names(spec.bits)
+    rows = enc.select(*{*keep, "f"}, F.posexplode(_masks(spec, mode)).alias("round", "m"))
+    return rows.select(*keep, "round", F.xxhash64(*(F.col("f")[w].bitwiseAND(F.col("m")[w]) for w in words)).alias("key"))
+
+
+def first_round(a: Column, b: Column, spec: LinkSpec, mode: str = "sampled") -> Column:
+    """First round in which two filters agree, for streams, which can't drop duplicates by a shuffle."""
+    apart = lambda m: reduce(lambda x, y: x.bitwiseOR(y), (a[w].bitwiseXOR(b[w]).bitwiseAND(m[w]) for w in bits.names(spec.bits)))
+    return F.array_position(F.transform(_masks(spec, mode), lambda m: apart(m) == 0), True) - 1
 
 
 def phonetic(reg: DataFrame, attrs: tuple[str, ...] = ("first_name", "last_name"), mode: str = "both") -> DataFrame:
-    """owner, rid, keys, round, key: Soundex codes of the attributes together, or of either of them."""
+    """owner, rid, round, key: Soundex codes of the attributes together, or of either of them."""
     codes = [F.soundex(a) for a in attrs]
     keys = F.array(F.concat_ws("|", *codes)) if mode == "both" else F.array(*codes)
-    keyed = reg.select("owner", "rid", keys.alias("keys"))
-    return keyed.select("owner", "rid", "keys", F.posexplode("keys").alias("round", "key")).where("key is not null")
+    return reg.select("owner", "rid", F.posexplode(keys).alias("round", "key")).where("key is not null")
 
 
 def exact(reg: DataFrame, *cols: str) -> DataFrame:
     """Equal values of the columns are a block."""
-    keyed = reg.select("owner", "rid", F.array(F.concat_ws("|", *cols)).alias("keys"))
-    return keyed.select("owner", "rid", "keys", F.posexplode("keys").alias("round", "key"))
+    return reg.select("owner", "rid", F.lit(0).alias("round"), F.concat_ws("|", *cols).alias("key"))
 
 
 def common(keys: DataFrame) -> DataFrame:
@@ -61,21 +68,41 @@ def size_guard(keys: DataFrame, least: int) -> DataFrame:
     return keys.groupBy("round", "key").agg(F.count("*").alias("n")).withColumn("ok", F.col("n") >= least)
 
 
-def first_equal(a: Column, b: Column) -> Column:
-    """First round in which two key arrays agree."""
-    return F.array_position(F.zip_with(a, b, lambda x, y: x == y), True) - 1
-
-
-def pairs(keys: DataFrame, dedupe: str = "first") -> DataFrame:
-    """owner_a, rid_a, owner_b, rid_b of records of two owners in one block, once each. first: a pair counts in the first round in
-    which its keys agree, which needs no shuffle; distinct: duplicates are dropped by a shuffle of pairs."""
-    a, b = keys.alias("a"), keys.alias("b")
-    cond = (F.col("a.round") == F.col("b.round")) & (F.col("a.key") == F.col("b.key")) & (F.col("a.owner") < F.col("b.owner"))
-    j = a.join(b, cond)
-    if dedupe == "first":
-        j = j.where(first_equal(F.col("a.keys"), F.col("b.keys")) == F.col("a.round"))
-    out = j.select(F.col("a.owner").alias("owner_a"), F.col("a.rid").alias("rid_a"), F.col("b.owner").alias("owner_b"), F.col("b.rid").alias("rid_b"))
-    return out if dedupe == "first" else out.distinct()
+def _met(left: DataFrame, right: DataFrame, on: list[str]) -> DataFrame:
+    a, b = left.alias("a"), right.alias("b")
+    cond = F.col("a.owner") < F.col("b.owner")
+    for c in on:
+        cond = cond & (F.col(f"a.{c}") == F.col(f"b.{c}"))
+    return a.join(b, cond).select(F.col("a.owner").alias("owner_a"), F.col("a.rid").alias("rid_a"), F.col("b.owner").alias("owner_b"), F.col("b.rid").alias("rid_b"))
+
+
+def in_cells(keys: DataFrame, sizes: DataFrame, cell: int) -> DataFrame:
+    """Pairs of the blocks in sizes (round, key, n), whose records are dealt into parts of about `cell`: a cell of a part of the one
+    side and a part of the other is a join key of its own, so every pair meets once and no task gets a block as a whole."""
+    rows = keys.join(sizes, ["round", "key"]).withColumn("_n", F.ceil(F.col("n") / cell).cast("int"))
+    rows = rows.withColumn("_at", F.pmod(F.xxhash64("owner", "rid"), F.col("_n")).cast("int"))
+    every = F.explode(F.sequence(F.lit(0), F.col("_n") - 1))
+    left = rows.withColumn("q", every).withColumnRenamed("_at", "p")
+    right = rows.withColumn("p", every).withColumnRenamed("_at", "q")
+    return _met(left, right, ["round", "key", "p", "q"])
+
+
+def pairs(keys: DataFrame, dedupe: str = "record", cell: int = 5000) -> DataFrame:
+    """owner_a, rid_a, owner_b, rid_b of records of two owners in one block, once each. record: pairs go to their first record, where
+    duplicates fall and the filter is joined without another shuffle; distinct: duplicates fall by a shuffle of all columns. Blocks of
+    more than `cell` records are met in cells."""
+    large = keys.groupBy("round", "key").agg(F.count("*").alias("n")).where(F.col("n") > cell)
+    large = handed_over(large, "large-blocks")
+    if large.isEmpty():
+        met = _met(keys, keys, ["round", "key"])
+    else:
+        rest = keys.join(large.select("round", "key"), ["round", "key"], "left_anti")
+        met = _met(rest, rest, ["round", "key"]).union(in_cells(keys, large, cell))
+    if dedupe == "distinct":
+        return met.distinct()
+    if dedupe == "record":
+        return met.repartition("owner_a", "rid_a").distinct()
+    raise ValueError(dedupe)
 
 
 def full(reg: DataFrame, most: int = 50_000_000) -> DataFrame:

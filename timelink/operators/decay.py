@@ -17,7 +17,7 @@ def sample(reg: DataFrame, size: int, seed: object, unit: str = "entity") -> Dat
     """About `size` records of each owner: single records, or all records of so many entities that they make up the size.
     A hash threshold keeps slightly more than needed, and only those are ranked, so no owner is sorted as a whole."""
     key = "rid" if unit == "record" else "entity"
-    n = reg.groupBy("owner").agg(F.count("*").alias("_n"), F.approx_count_distinct("entity").alias("_e"))
+    n = reg.groupBy("owner", "entity").agg(F.count("*").alias("n")).groupBy("owner").agg(F.sum("n").alias("_n"), F.count("*").alias("_e"))
     want = F.lit(size) if unit == "record" else F.ceil(F.lit(size) * F.col("_e") / F.col("_n"))
     have = F.col("_n") if unit == "record" else F.col("_e")
     rows = reg.withColumn("_h", hash_rank(seed, key)).join(F.broadcast(n), "owner")  # a row an owner
@@ -224,17 +224,20 @@ def gaps(reg: DataFrame) -> DataFrame:
 
 
 def support_below(g: DataFrame, prev: int, min_entities: int) -> DataFrame:
-    """owner, days: the smallest horizon above prev that holds gaps of min_entities entities above prev."""
+    """owner, days: the smallest horizon above prev that holds gaps of min_entities entities above prev. Entities are summed by their
+    smallest gap first, so an owner is as many rows as it has gaps."""
     own = g.where(F.col("gap") > prev).groupBy("owner", "entity").agg(F.min("gap").alias("gap"))
-    ranked = own.withColumn("r", F.row_number().over(Window.partitionBy("owner").orderBy("gap", "entity")))
-    return ranked.where(F.col("r") == min_entities).select("owner", F.col("gap").alias("days"))
+    by_gap = own.groupBy("owner", "gap").agg(F.count("*").alias("n"))
+    upto = F.sum("n").over(Window.partitionBy("owner").orderBy("gap").rowsBetween(Window.unboundedPreceding, 0))
+    return by_gap.withColumn("upto", upto).where(F.col("upto") >= min_entities).groupBy("owner").agg(F.min("gap").alias("days"))
 
 
-def gen_horizons(reg: DataFrame, rounds: int, size: int, min_entities: int, seed: object = 0, rule: str = "quantile") -> list[int]:
-    """Horizons by rounds: every owner proposes one that min_entities of its sampled entities support, the largest is taken.
-    tight: the smallest one above the last. quantile: round i of n aims at the i/n quantile of gaps. Ends early if an owner can't
-    propose. Only a number an owner reaches the driver in each round."""
-    g = gaps(sample(reg, size, seed)).persist()
+def gen_horizons(reg: DataFrame, rounds: int, size: int | None, min_entities: int, seed: object = 0, rule: str = "quantile", agree=max) -> list[int]:
+    """Horizons by rounds: every owner proposes one that min_entities of its sampled entities support (all entities if size is None),
+    and the largest is agreed on: `agree` gets the owners' proposals, in the protocols a private maximum. tight: the smallest one above
+    the last. quantile: round i of n aims at the i/n quantile of gaps. Ends early if an owner can't propose. Only a number an owner
+    reaches the driver in each round."""
+    g = gaps(reg if size is None else sample(reg, size, seed)).persist()
     try:
         owners = g.select("owner").distinct().count()
         out, prev = [], 0
@@ -245,7 +248,7 @@ def gen_horizons(reg: DataFrame, rounds: int, size: int, min_entities: int, seed
             if rule == "quantile":
                 aim = {r.owner: r.q for r in g.groupBy("owner").agg(F.percentile("gap", F.lit(i / rounds)).cast("int").alias("q")).collect()}
                 found = {o: max(d, aim.get(o, d)) for o, d in found.items()}
-            prev = max(found.values())
+            prev = agree([int(found[o]) for o in sorted(found)])
             out.append(int(prev))
         return out
     finally:

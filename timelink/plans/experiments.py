@@ -6,16 +6,19 @@ from __future__ import annotations
 
 import sys
 import time
+from concurrent.futures import ThreadPoolExecutor
 from functools import reduce
+from itertools import combinations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions import bits
 from ..operators import block, compare, decay, encode, mask
 from ..sources.register import register
-from ..sources.tables import handed_over
+from ..sources.tables import handed_over, table
 from ..sources.workload import dealt, mix_fifth_exact, mix_no_exact
-from ..spec import ATTRIBUTES, LinkSpec
+from ..spec import LinkSpec
 from . import baseline, measures, privacy, protocol
 
 MIXES = {"fifth exact": mix_fifth_exact, "no exact": mix_no_exact}
@@ -74,16 +77,64 @@ def sweep(reg: DataFrame, specs: list[tuple[str, LinkSpec]], scheme: str = "matc
     return reduce(lambda a, b: a.union(b), parts)
 
 
-def significance(spark: SparkSession, folder: str, owners: tuple[int, ...], spec: LinkSpec, mix: str = "no exact", metric: str = "precision_classified") -> DataFrame:
-    """Paired t-test of veiled against pooled filters over 2 to 5 attributes for each number of owners."""
-    reg = handed_over(register(spark, folder), "register")
-    runs = []
-    for n in owners:
-        for k in range(2, len(ATTRIBUTES) + 1):
-            s = spec.but(owners=n, attrs=ATTRIBUTES[:k])
-            got = {r.scheme: r[metric] for r in accuracy(dealt(reg, n), s, schemes=("matcher, veiled", "matcher, pooled"), mixes=(mix,)).collect()}
-            runs.append((n, k, got["matcher, veiled"], got["matcher, pooled"]))
-    return measures.t_test(spark.createDataFrame(runs, "owners int, run int, x double, y double"))
+def side_by_side(jobs: list, threads: int = 4) -> list:
+    """Results of functions that each run small Spark jobs of their own, a few at a time, in the order of the list."""
+    with ThreadPoolExecutor(threads) as pool:
+        return [f.result() for f in [pool.submit(j) for j in jobs]]
+
+
+def accuracy_runs(reg: DataFrame, owners: tuple[int, ...], spec: LinkSpec, mixes: tuple[str, ...], counts: tuple[int, ...], schemes: tuple[str, ...]) -> list[tuple]:
+    """(owners, mix, attributes, scheme, accuracy row) for each combination; attributes are the first so many."""
+
+    def one(n, mix, k):
+        s = spec.but(owners=n, attrs=spec.attrs[:k])
+        r = handed_over(MIXES[mix](dealt(reg, n)).drop("kind"), "mix")
+        sides = encoded_sides(r, s, "entity")
+        rows = []
+        for scheme in schemes:
+            pairs, scores = scheme_scores(r, s, sides, scheme)
+            pairs = handed_over(pairs, "pairs")
+            rows.append((n, mix, k, scheme, measures.accuracy(compare.classify(scores, s.threshold), pairs, r).first()))
+        return rows
+
+    return [x for rows in side_by_side([lambda n=n, m=m, k=k: one(n, m, k) for n in owners for m in mixes for k in counts]) for x in rows]
+
+
+def significance(reg: DataFrame, owners: tuple[int, ...], spec: LinkSpec, mix: str = "no exact", schemes: tuple[str, str] = ("matcher, veiled", "matcher, pooled"), counts: tuple[int, ...] = (2, 3, 4, 5)) -> DataFrame:
+    """owners, metric, n, t, df, p: paired t-tests of two schemes' precision and recall over numbers of attributes, for each number of
+    owners."""
+    spark, rows = reg.sparkSession, {}
+    for n, _, k, scheme, row in accuracy_runs(reg, owners, spec, (mix,), counts, schemes):
+        rows.setdefault((n, k), {})[scheme] = row
+    out = []
+    for metric in ("precision_classified", "recall"):
+        runs = [(n, k, got[schemes[0]][metric], got[schemes[1]][metric]) for (n, k), got in rows.items()]
+        out.append(measures.t_test(spark.createDataFrame(runs, "owners int, run int, x double, y double")).select(F.lit(metric).alias("metric"), "*"))
+    return reduce(lambda a, b: a.union(b), out)
+
+
+def multiparty_accuracy(reg: DataFrame, owners: tuple[int, ...], spec: LinkSpec, mixes: tuple[str, ...] = tuple(MIXES), most: int = 20_000_000) -> DataFrame:
+    """owners, mix, scheme, matched, matched_true, precision: the matcher-free protocol against the multi-party baseline, both on equal
+    full names. A candidate of the baseline is one record at each owner, and is true if all are of one entity."""
+
+    def one(n, mix):
+        s = spec.but(owners=n)
+        r = handed_over(MIXES[mix](dealt(reg, n)).drop("kind"), "mix")
+        blocks = block.exact(r, "first_name", "last_name")
+        got = protocol.peer(r, s, blocks=blocks)
+        row = measures.accuracy(got.matches, got.candidates, r).first()
+        rows = [(n, mix, "peer, veiled", row.matched, row.matched_true, row.precision_classified)]
+        if n > 2:
+            hit = baseline.multiparty(r, s, "off", blocks, most).where(F.col("sim") >= s.threshold)
+            for o in range(n):
+                hit = hit.join(r.where(F.col("owner") == o).select(F.col("rid").alias(f"rid_{o}"), F.col("entity").alias(f"e_{o}")), f"rid_{o}")
+            same = reduce(lambda a, b: a & b, (F.col("e_0") == F.col(f"e_{o}") for o in range(1, n)))
+            x = hit.agg(F.count("*").alias("m"), F.count_if(same).alias("t")).first()
+            rows.append((n, mix, "multi-party, pooled", x.m, x.t, round(x.t / x.m, 6) if x.m else None))
+        return rows
+
+    rows = [x for rows in side_by_side([lambda n=n, m=m: one(n, m) for n in owners for m in mixes]) for x in rows]
+    return reg.sparkSession.createDataFrame(rows, "owners int, mix string, scheme string, matched long, matched_true long, precision double")
 
 
 def scaling(spark: SparkSession, folder: str, copies: tuple[int, ...] = (1, 2, 4), spec: LinkSpec | None = None) -> DataFrame:
@@ -105,19 +156,55 @@ def scaling(spark: SparkSession, folder: str, copies: tuple[int, ...] = (1, 2, 4
     return spark.createDataFrame(rows, "phase string, n long, seconds double")
 
 
-def attacks(reg: DataFrame, spec: LinkSpec, attrs: tuple[str, ...], top: int = 100, ties: str = "keep") -> DataFrame:
-    """view, top, one_to_one, one_to_many: what frequencies give away of segmented, pooled, and veiled filters."""
-    s = spec.but(attrs=attrs)
-    sides = encoded_sides(reg, s, "entity")
+def attack_views(reg: DataFrame, spec: LinkSpec) -> dict[str, DataFrame]:
+    """owner, rid, f: what the receiver of filters sees in each of the four scenarios. matcher: segmented filters, or pooled ones of the
+    non-temporal baseline; peer: filters under their owners' veils of the shortest horizon, or an owner's segment of the multi-party
+    baseline."""
+    sides = encoded_sides(reg, spec, "entity")
     first = sides["independent"].where("h_id = 0").select("owner", "m")
-    from ..functions import bits
+    veiled = sides["segmented"].join(F.broadcast(first), "owner").select("owner", "rid", F.struct(*bits.both([F.col("f"), F.col("m")], spec.bits)).alias("f"))  # a row an owner
+    words = baseline.party_masks(spec, max(3, spec.owners))[0]
+    part = F.struct(*(F.col("f")[w].bitwiseAND(F.lit(m).cast("long")).alias(w) for w, m in zip(bits.names(spec.bits), words, strict=True)))
+    return {
+        "matcher, temporal": sides["segmented"].select("owner", "rid", "f"),
+        "matcher, pooled": sides["pooled"].select("owner", "rid", "f"),
+        "peer, temporal": veiled,
+        "peer, multi-party": sides["pooled"].select("owner", "rid", part.alias("f")),
+    }
+
 
-    veiled = sides["segmented"].join(F.broadcast(first), "owner").select("owner", "rid", F.struct(*bits.both([F.col("f"), F.col("m")], s.bits)).alias("f"))  # a row an owner
-    views = {"segmented": sides["segmented"].select("owner", "rid", "f"), "pooled": sides["pooled"].select("owner", "rid", "f"), "veiled": veiled}
-    parts = [privacy.attack_counts(privacy.attack(e, reg, attrs, top, s, ties)).select(F.lit(v).alias("view"), "*") for v, e in views.items()]
+def attacks(reg: DataFrame, spec: LinkSpec, attrs: tuple[str, ...], top: int = 100, ties: str = "keep") -> DataFrame:
+    """view, top, one_to_one, one_to_many: what frequencies give away in each scenario."""
+    s = spec.but(attrs=attrs)
+    parts = [privacy.attack_counts(privacy.attack(e, reg, attrs, top, s, ties)).select(F.lit(v).alias("view"), "*") for v, e in attack_views(reg, s).items()]
     return reduce(lambda a, b: a.union(b), parts)
 
 
+def attack_grid(reg: DataFrame, spec: LinkSpec, sizes: tuple[int, ...] = (2, 3, 4, 5), top: int = 100, ties: str = "keep") -> DataFrame:
+    """attributes, n_attrs, view, top, one_to_one, one_to_many over all combinations of so many attributes."""
+    reg = handed_over(reg, "attacked")
+    combos = [c for k in sizes for c in combinations(spec.attrs, k)]
+    runs = side_by_side([lambda c=c: attacks(reg, spec, c, top, ties).collect() for c in combos])
+    rows = [("+".join(c), len(c), r.view, r.top, r.one_to_one, r.one_to_many) for c, got in zip(combos, runs, strict=True) for r in got]
+    return reg.sparkSession.createDataFrame(rows, "attributes string, n_attrs int, view string, top int, one_to_one long, one_to_many long")
+
+
+def near_copy_texts(spark: SparkSession, folder: str, spec: LinkSpec) -> DataFrame:
+    """owners 0 and 1 hold the even and odd documents; words of their beginnings are attributes: candidates, matches, and matches whose
+    texts share their first hundred characters, for the encodings on texts that have near copies."""
+    d = table(spark, folder, "documents").where("text is not null")
+    w = F.split(F.lower("text"), r"\s+")
+    cols = {a: F.concat_ws(" ", F.slice(w, 1 + 3 * i, 3)) for i, a in enumerate(spec.attrs)}
+    reg = d.select((F.col("doc_id") % 2).cast("int").alias("owner"), F.col("doc_id").alias("rid"), F.col("doc_id").alias("entity"), F.lit(0).alias("day"), F.substring("text", 1, 100).alias("head"), *(c.alias(a) for a, c in cols.items()))
+    reg = handed_over(reg, "texts")
+    enc = baseline.pooled_filters(reg, spec)
+    pairs = handed_over(block.pairs(block.hamming(enc, spec)), "pairs")
+    hits = compare.classify(compare.dice(pairs, enc, spec), spec.threshold)
+    side = lambda s: reg.select(F.col("owner").alias(f"owner_{s}"), F.col("rid").alias(f"rid_{s}"), F.col("head").alias(f"h_{s}"))
+    j = hits.join(side("a"), ["owner_a", "rid_a"]).join(side("b"), ["owner_b", "rid_b"])
+    return j.agg(F.count("*").alias("matches"), F.count_if(F.col("h_a") == F.col("h_b")).alias("same_head")).join(F.broadcast(pairs.agg(F.count("*").alias("candidates"))))
+
+
 def main(folder: str, *names: str) -> None:
     from ..session import session
 
@@ -126,11 +213,14 @@ def main(folder: str, *names: str) -> None:
     wide = LinkSpec(positions=20)
     reg = handed_over(register(spark, folder), "register")
     runs = {
-        "accuracy": lambda: by_owners(spark, folder, (2, 3), wide),
+        "accuracy": lambda: by_owners(spark, folder, (2, 3, 5, 7, 10), wide),
         "sweep": lambda: sweep(mix_no_exact(reg).drop("kind"), [(f"hashes {k}, positions {m}, threshold {t}", LinkSpec(hashes=k, positions=m, threshold=t)) for k in (10, 30) for m in (20, 100) for t in (0.7, 0.9)]),
         "scaling": lambda: scaling(spark, folder),
         "attack": lambda: attacks(reg, LinkSpec(), ("first_name",), ties="skip").union(attacks(reg, LinkSpec(), ("first_name", "last_name"))),
-        "significance": lambda: significance(spark, folder, (2, 3), wide),
+        "significance": lambda: significance(reg, (2, 3, 5, 7, 10), wide),
+        "multiparty": lambda: multiparty_accuracy(reg, (2, 3, 5, 7, 10), wide),
+        "attacks": lambda: attack_grid(reg, LinkSpec()),
+        "texts": lambda: near_copy_texts(spark, folder, wide),
     }
     for name in names or runs:
         t = time.time()

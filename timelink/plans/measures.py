@@ -121,15 +121,15 @@ def scaling(points: DataFrame) -> DataFrame:
     return points.groupBy("phase").agg(F.regr_slope(y, x).alias("power"), F.regr_r2(y, x).alias("r2"))
 
 
-def decay_curves(counts: list[tuple[int, DataFrame]]) -> DataFrame:
-    """(sample size, decays) -> size, attr, h_id, rate, falls: whether a curve falls anywhere."""
+def decay_curves(curves: list[tuple[str, int, DataFrame]]) -> DataFrame:
+    """(kind, sample size, decays) -> kind, size, attr, h_id, rate, falls: whether a curve falls anywhere."""
     from pyspark.sql import Window
 
     out = None
-    for size, d in counts:
-        part = d.select(F.lit(size).alias("size"), "attr", "h_id", "rate")
+    for kind, size, d in curves:
+        part = d.select(F.lit(kind).alias("kind"), F.lit(size).alias("size"), "attr", "h_id", "rate")
         out = part if out is None else out.union(part)
-    return out.withColumn("falls", F.coalesce(F.col("rate") < F.lag("rate").over(Window.partitionBy("size", "attr").orderBy("h_id")), F.lit(False)))
+    return out.withColumn("falls", F.coalesce(F.col("rate") < F.lag("rate").over(Window.partitionBy("kind", "size", "attr").orderBy("h_id")), F.lit(False)))
 
 
 def encoding_error(scores: DataFrame, plain: DataFrame) -> DataFrame:

@@ -12,13 +12,13 @@ from ..spec import LinkSpec
 
 #: Artifacts that each receiver may see in each model; the matcher never gets values, keys or the order of bits.
 ALLOWED = {
-    "matcher": {"matcher": {"encrypted counts", "filters", "stamps", "veils"}, "owner": {"encrypted sums", "average lengths", "matched ids"}},
-    "peer": {"owner": {"average lengths", "block keys", "encrypted veiled filters", "horizon of pair", "Hamming weights", "matched ids and similarities"}},
+    "matcher": {"matcher": {"encrypted counts", "filters", "stamps", "veils"}, "owner": {"sealed comparison", "encrypted sums", "average lengths", "matched ids"}},
+    "peer": {"owner": {"sealed comparison", "average lengths", "block keys", "encrypted veiled filters", "horizon of pair", "Hamming weights", "matched ids and similarities"}},
 }
 
 
 def violations(transcript: DataFrame, model: str) -> DataFrame:
-    """Messages that the model doesn't allow."""
+    """Messages that the model doesn't allow: what a message is was told from the frame itself."""
     spark = transcript.sparkSession
     rows = [(r, a) for r, names in ALLOWED[model].items() for a in names]
     return transcript.join(F.broadcast(spark.createDataFrame(rows, "receiver string, artifact string")), ["receiver", "artifact"], "left_anti")

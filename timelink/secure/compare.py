@@ -8,7 +8,8 @@ from __future__ import annotations
 
 import random
 
-from pyspark.sql import Column
+import pandas as pd
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import additive
@@ -77,3 +78,23 @@ def prefix_columns(value: Column, bits: int) -> tuple[Column, Column]:
 def greater_column(x: Column, y: Column, bits: int = 16) -> Column:
     """x > y from prefix sets: what the two owners learn, as a column."""
     return F.arrays_overlap(prefix_columns(x, bits)[0], prefix_columns(y, bits)[1])
+
+
+def horizon_column(a: Column, b: Column, horizons: tuple[int, ...], bits: int = 16) -> Column:
+    """private_horizon from prefix sets, as a column."""
+    swap = greater_column(a, b, bits)
+    first, last = F.when(swap, b).otherwise(a), F.when(swap, a).otherwise(b)
+    out = F.lit(len(horizons) - 1)
+    for i in range(len(horizons) - 2, -1, -1):
+        out = F.when(greater_column(last, first + horizons[i], bits), out).otherwise(F.lit(i))
+    return out
+
+
+def horizon_table(days: DataFrame, horizons: tuple[int, ...], keys: tuple, bits: int = 16) -> DataFrame:
+    """days(day_a, day_b) with h_id, found by ciphertexts: a row for each two stamps, whatever the number of pairs that have them."""
+
+    @F.pandas_udf("int")
+    def run(a: pd.Series, b: pd.Series) -> pd.Series:
+        return pd.Series([private_horizon(int(x), int(y), horizons, bits, keys) for x, y in zip(a, b, strict=True)])
+
+    return days.select("day_a", "day_b").distinct().repartition(int(days.sparkSession.conf.get("spark.sql.shuffle.partitions")), "day_a", "day_b").withColumn("h_id", run("day_a", "day_b"))

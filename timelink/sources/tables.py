@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -48,7 +49,9 @@ def handed_over(df: DataFrame, name: str) -> DataFrame:
     """The frame as a Parquet table in the shared folder: what one party sends to another, computed once."""
     spark = df.sparkSession
     root = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("timelink.handover.dir", None)
-    if not root:  # a session without a shared folder is a local one
+    if not root:
+        if not re.match(r"local(\[|$)", spark.sparkContext.master):
+            raise ValueError("spark.checkpoint.dir has to name a folder that driver and executors share")
         root = "file://" + tempfile.mkdtemp(prefix="timelink-")
         spark.conf.set("timelink.handover.dir", root)
     path = f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"

@@ -63,11 +63,12 @@ def deduplicated(events: DataFrame, late: str = "1 hour") -> DataFrame:
 
 def stored_matches(new: DataFrame, stored: DataFrame, veils: DataFrame, spec: LinkSpec) -> DataFrame:
     """Matches of new encodings (a stream or a batch of owner, rid, day, f) with stored ones of other owners."""
-    keys = block.hamming(stored, spec).select(F.col("owner").alias("owner_b"), F.col("rid").alias("rid_b"), F.col("keys").alias("keys_b"), "round", "key")
+    side = lambda df, s: block.hamming(df, spec).select(F.col("owner").alias(f"owner_{s}"), F.col("rid").alias(f"rid_{s}"), "round", "key")
     held = stored.select(F.col("owner").alias("owner_b"), F.col("rid").alias("rid_b"), F.col("day").alias("day_b"), F.col("f").alias("fb"))
-    arriving = new.select(F.col("owner").alias("owner_a"), F.col("rid").alias("rid_a"), F.col("day").alias("day_a"), F.col("f").alias("fa"), block.key_array(F.col("f"), spec).alias("keys_a")).select("*", F.posexplode("keys_a").alias("round", "key"))
-    j = arriving.join(keys, ["round", "key"]).where((F.col("owner_a") != F.col("owner_b")) & (block.first_equal(F.col("keys_a"), F.col("keys_b")) == F.col("round")))
-    j = compare.with_horizon(j.join(held, ["owner_b", "rid_b"]), spec).join(F.broadcast(veils), "h_id")  # a row a horizon
+    arriving = block.hamming(new, spec, keep=("owner", "rid", "day", "f")).select(F.col("owner").alias("owner_a"), F.col("rid").alias("rid_a"), F.col("day").alias("day_a"), F.col("f").alias("fa"), "round", "key")
+    j = arriving.join(side(stored, "b"), ["round", "key"]).where(F.col("owner_a") != F.col("owner_b"))
+    j = j.join(held, ["owner_b", "rid_b"]).where(block.first_round(F.col("fa"), F.col("fb"), spec) == F.col("round"))
+    j = compare.with_horizon(j, spec).join(F.broadcast(veils), "h_id")  # a row a horizon
     return compare.classify(compare.scores(j, spec, "dice", F.col("m"), F.col("m")), spec.threshold)
 
 
@@ -87,6 +88,18 @@ def drain(df: DataFrame, path: str, mode: str = "append", name: str = "out") ->
     return spark.read.schema(df.schema).parquet(f"{path}/{name}")
 
 
+def drain_whole(df: DataFrame, path: str, name: str = "out") -> DataFrame:
+    """The same for results that are whole in every batch: the last one, written by the tasks."""
+    spark: SparkSession = df.sparkSession
+
+    def keep(batch: DataFrame, epoch: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/{name}")
+
+    q = df.writeStream.outputMode("complete").foreachBatch(keep).option("checkpointLocation", f"{path}/{name}-state").trigger(availableNow=True).start()
+    q.awaitTermination()
+    return spark.read.schema(df.schema).parquet(f"{path}/{name}")
+
+
 def drain_latest(df: DataFrame, path: str, keys: list[str], name: str = "out") -> DataFrame:
     """The same for updates: the last version of each key, kept by foreachBatch."""
     spark: SparkSession = df.sparkSession

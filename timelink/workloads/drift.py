@@ -5,10 +5,17 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from ..operators import decay
-from ..spec import ATTRIBUTES
+from ..spec import ATTRIBUTES, paper_grid
 from .base import HORIZONS, REG, reg, stacked, with_
 
-_H = "hz AS (SELECT CAST(i - 1 AS INTEGER) AS h_id, CAST(h[i] AS INTEGER) AS days FROM (SELECT h, unnest(range(1, len(h) + 1)) AS i FROM (SELECT [" + ", ".join(map(str, HORIZONS)) + "] AS h)))"
+
+
+def LIST(days) -> str:
+    """A CTE of fixed horizons."""
+    return "hz AS (SELECT CAST(i - 1 AS INTEGER) AS h_id, CAST(h[i] AS INTEGER) AS days FROM (SELECT h, unnest(range(1, len(h) + 1)) AS i FROM (SELECT [" + ", ".join(map(str, days)) + "] AS h)))"
+
+
+_H = LIST(HORIZONS)
 _LAG = ", ".join(f"{a} IS DISTINCT FROM lag({a}) OVER w AS {a}" for a in ATTRIBUTES)
 STEPS = [
     f"st AS (SELECT owner, entity, day - lag(day) OVER w AS gap, {_LAG} FROM reg WINDOW w AS (PARTITION BY owner, entity ORDER BY day, rid))",
@@ -29,28 +36,39 @@ _RUNS = [
     "sp AS (SELECT owner, entity, attr, coalesce(lead(a) OVER w, b) - a AS span, lead(a) OVER w IS NOT NULL AS ended FROM rr WINDOW w AS (PARTITION BY owner, entity, attr ORDER BY run))",
 ]
 PAIR_SAMPLE, PAIR_SEED = 1500, "pairs"
-_SAMPLED = f"""ent AS (SELECT owner, entity, dense_rank() OVER (PARTITION BY owner ORDER BY sha256('{PAIR_SEED}|' || CAST(entity AS VARCHAR)), entity) AS r FROM (SELECT DISTINCT owner, entity FROM reg)),
-cnt AS (SELECT owner, count(*) AS n, count(DISTINCT entity) AS e FROM reg GROUP BY owner)"""
+def SAMPLED(size: int, seed: str, source: str = "reg", name: str = "smp") -> str:
+    """A CTE of the records of so many sampled entities that they make up about `size` records an owner."""
+    return f"""{name} AS MATERIALIZED (SELECT r.* FROM {source} r JOIN (SELECT owner, entity, dense_rank() OVER (PARTITION BY owner ORDER BY sha256('{seed}|' || CAST(entity AS VARCHAR)), entity) AS k FROM (SELECT DISTINCT owner, entity FROM {source})) x ON x.owner = r.owner AND x.entity = r.entity
+  JOIN (SELECT owner, count(*) AS n, count(DISTINCT entity) AS e FROM {source} GROUP BY owner) y ON y.owner = r.owner WHERE x.k <= ceil({size} * e / n))"""
+
+
+def NEAR_PAIRS(source: str = "reg") -> list[str]:
+    """CTEs of entity pairs by smallest gaps, and of their counts by horizon."""
+    same = ", ".join(f"min(abs(a.day - b.day)) FILTER (a.{x} = b.{x}) AS d_{x}" for x in ATTRIBUTES)
+    counts = " UNION ALL ".join(f"SELECT owner, '{x}' AS attr, h_id, days, count(*) FILTER (d_{x} <= days) AS n_agree, count(*) FILTER (d <= days) AS n_pair FROM np, hz GROUP BY owner, h_id, days" for x in ATTRIBUTES)
+    return [
+        f"np AS MATERIALIZED (SELECT a.owner, a.entity AS e1, b.entity AS e2, min(abs(a.day - b.day)) AS d, {same} FROM {source} a JOIN {source} b ON a.owner = b.owner AND a.entity < b.entity GROUP BY 1, 2, 3)",
+        f"pc AS MATERIALIZED ({counts})",
+    ]
 
 
 def _tight(s, d):
-    g = decay.gaps(reg(s, d))
-    values = decay.gen_horizons(reg(s, d), 6, 10**9, 10, rule="tight")
-    del g
+    values = decay.gen_horizons(reg(s, d), 6, None, 10, rule="tight")
     return s.createDataFrame([(i, v) for i, v in enumerate(values)], "h_id int, days int")
 
 
 def _quantile(s, d):
-    values = decay.gen_horizons(reg(s, d), 6, 10**9, 10)
+    values = decay.gen_horizons(reg(s, d), 6, None, 10)
     return s.createDataFrame([(i, v) for i, v in enumerate(values)], "h_id int, days int")
 
 
-def _rounds(rule: str, n: int = 6) -> str:
-    ctes = [REG(), "gp AS MATERIALIZED (SELECT owner, entity, day - lag(day) OVER (PARTITION BY owner, entity ORDER BY day, rid) AS gap FROM reg)", "g AS MATERIALIZED (SELECT * FROM gp WHERE gap > 0)", "r0 AS (SELECT 0 AS days)"]
+def ROUNDS(rule: str, n: int = 6) -> list[str]:
+    """CTEs of agreed horizons: hz(h_id, days)."""
+    ctes = ["g0 AS MATERIALIZED (SELECT owner, entity, day - lag(day) OVER (PARTITION BY owner, entity ORDER BY day, rid) AS gap FROM reg)", "g AS MATERIALIZED (SELECT * FROM g0 WHERE gap > 0)", "hr0 AS (SELECT 0 AS days)"]
     for i in range(1, n + 1):
         aim = f"greatest(s.gap, (SELECT CAST(trunc(quantile_cont(gap, {i / n!r})) AS BIGINT) FROM g q WHERE q.owner = s.owner))" if rule == "quantile" else "s.gap"
-        ctes.append(f"r{i} AS MATERIALIZED (SELECT max({aim}) AS days FROM (SELECT owner, gap, row_number() OVER (PARTITION BY owner ORDER BY gap, entity) AS r FROM (SELECT owner, entity, min(gap) AS gap FROM g WHERE gap > (SELECT days FROM r{i - 1}) GROUP BY 1, 2)) s WHERE r = 10)")
-    return with_(*ctes) + " UNION ALL ".join(f"SELECT CAST({i - 1} AS INTEGER) AS h_id, CAST(days AS INTEGER) AS days FROM r{i}" for i in range(1, n + 1))
+        ctes.append(f"hr{i} AS MATERIALIZED (SELECT max({aim}) AS days FROM (SELECT owner, gap, row_number() OVER (PARTITION BY owner ORDER BY gap, entity) AS r FROM (SELECT owner, entity, min(gap) AS gap FROM g WHERE gap > (SELECT days FROM hr{i - 1}) GROUP BY 1, 2)) s WHERE r = 10)")
+    return [*ctes, "hz AS MATERIALIZED (" + " UNION ALL ".join(f"SELECT CAST({i - 1} AS INTEGER) AS h_id, CAST(days AS INTEGER) AS days FROM hr{i}" for i in range(1, n + 1)) + ")"]
 
 
 def _grid(s, d):
@@ -74,6 +92,7 @@ QUERIES = {
     "horizon_tight_rounds": _tight,
     "horizon_quantile_rounds": _quantile,
     "horizon_support": lambda s, d: decay.check_support(reg(s, d), HORIZONS, 10),
+    "horizon_support_fixed_grid": lambda s, d: decay.check_support(reg(s, d), paper_grid(), 10),
     "horizon_lookup_grid": _grid,
     "sample_counts": lambda s, d: decay.sample(reg(s, d), PAIR_SAMPLE, PAIR_SEED, "record").select("owner", "rid"),
 }
@@ -93,11 +112,14 @@ SQL = {
         f"SELECT a.owner, a.attr, CAST({i} AS INTEGER) AS h_id, CAST({h} AS INTEGER) AS days, count(*) FILTER (a.value = b.value) AS n_agree, count(*) AS n_pair FROM long a JOIN long b ON a.owner = b.owner AND a.attr = b.attr AND a.rid < b.rid AND a.entity <> b.entity AND abs(a.day - b.day) <= {h} GROUP BY 1, 2"
         for i, h in enumerate(HORIZONS[:3])
     ),
+    "collision_record_pairs_all_horizons": with_(REG(), stacked("long", "reg", {"value": "{a}"}, "owner, entity, rid, day"), "gp AS MATERIALIZED (SELECT a.owner, a.attr, abs(a.day - b.day) AS gap, count(*) FILTER (a.value = b.value) AS same, count(*) AS n FROM long a JOIN long b ON a.owner = b.owner AND a.attr = b.attr AND a.rid < b.rid AND a.entity <> b.entity GROUP BY 1, 2, 3)", _H)
+    + "SELECT owner, attr, h_id, days, CAST(coalesce(sum(same) FILTER (gap <= days), 0) AS BIGINT) AS n_agree, CAST(coalesce(sum(n) FILTER (gap <= days), 0) AS BIGINT) AS n_pair FROM gp, hz GROUP BY 1, 2, 3, 4",
+    "collision_entity_pairs": with_(REG(), _H, *NEAR_PAIRS()) + "SELECT owner, attr, h_id, days, n_agree, n_pair FROM pc",
     "collision_by_value": with_(REG()) + "SELECT last_name AS value, count(*) AS n, sum(count(*)) OVER () :: BIGINT AS n_all, round(count(*) / sum(count(*)) OVER (), 6) AS collision FROM reg WHERE last_name IS NOT NULL GROUP BY 1",
-    "horizon_tight_rounds": _rounds("tight"),
-    "horizon_quantile_rounds": _rounds("quantile"),
+    "horizon_tight_rounds": with_(REG(), *ROUNDS("tight")) + "SELECT h_id, days FROM hz",
+    "horizon_quantile_rounds": with_(REG(), *ROUNDS("quantile")) + "SELECT h_id, days FROM hz",
     "horizon_support": with_(REG(), "gp AS (SELECT owner, entity, day - lag(day) OVER (PARTITION BY owner, entity ORDER BY day, rid) AS gap FROM reg)", "own AS (SELECT owner, entity, min(gap) AS gap FROM gp WHERE gap > 0 GROUP BY 1, 2)", _H) + "SELECT owner, h_id, days, count(*) FILTER (gap <= days) AS entities, count(*) FILTER (gap <= days) >= 10 AS ok FROM own, hz GROUP BY 1, 2, 3",
+    "horizon_support_fixed_grid": with_(REG(), "gp AS (SELECT owner, entity, day - lag(day) OVER (PARTITION BY owner, entity ORDER BY day, rid) AS gap FROM reg)", "own AS (SELECT owner, entity, min(gap) AS gap FROM gp WHERE gap > 0 GROUP BY 1, 2)", LIST(paper_grid())) + "SELECT owner, h_id, days, count(*) FILTER (gap <= days) AS entities, count(*) FILTER (gap <= days) >= 10 AS ok FROM own, hz GROUP BY 1, 2, 3",
     "horizon_lookup_grid": with_(_H) + f"SELECT CAST(gap AS INTEGER) AS gap, coalesce((SELECT min(h_id) FROM hz WHERE days >= gap), {len(HORIZONS) - 1}) AS h_id FROM (SELECT unnest(range(0, 2600)) AS gap)",
     "sample_counts": with_(REG(), f"rk AS (SELECT owner, rid, row_number() OVER (PARTITION BY owner ORDER BY sha256('{PAIR_SEED}|' || CAST(rid AS VARCHAR)), rid) AS r FROM reg)") + f"SELECT owner, rid FROM rk WHERE r <= {PAIR_SAMPLE}",
 }
-del _SAMPLED

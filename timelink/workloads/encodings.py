@@ -66,8 +66,16 @@ def ENCODED(owners: int = 2, attrs=ATTRIBUTES) -> list[str]:
     return [REG(owners), *LENGTHS(attrs), PLAN, ORD, *VALUES(attrs), POSN(), GW, VW, ENCODE(attrs)]
 
 
-def POOLED(owners: int = 2) -> list[str]:
-    return [REG(owners), POOL, ORD, *VAL, POSN(True), GW, VW, ENCODE()]
+def POOLED(owners: int = 2, attrs=ATTRIBUTES) -> list[str]:
+    return [REG(owners), POOL.replace(str(list(ATTRIBUTES)), str(list(attrs))), ORD, *VALUES(attrs), POSN(True), GW, VW, ENCODE(attrs)]
+
+
+def MIXED(chain: list[str], mix: str) -> list[str]:
+    """A chain that begins with REG, over the records of a mix only."""
+    from .registers import CLASSES
+
+    keep = {"no exact": "kind <> 'exact'", "fifth exact": "kind <> 'exact' OR rid % 5 = 0"}[mix]
+    return [chain[0].replace("reg AS MATERIALIZED", "r0 AS MATERIALIZED"), CLASSES.replace("FROM reg ", "FROM r0 "), f"reg AS MATERIALIZED (SELECT * EXCLUDE (kind) FROM cls WHERE {keep})", *chain[1:]]
 
 
 N1 = "n1 AS (SELECT {k}d.attr, h_id, days, seg_len, CAST(seg_len * (den - num) // den AS INTEGER) AS n1, seg_off FROM dec d JOIN plan p ON p.attr = d.attr)"

@@ -10,8 +10,8 @@ from ..sources.register import register
 from ..sources.workload import mix_no_exact
 from ..spec import ATTRIBUTES
 from .base import HORIZONS, REG, SPEC, reg, with_
-from .encodings import ENCODED, INDEPENDENT, POOLED, SHARED, W, _rates, encoded
-from .registers import CLASSES
+from .drift import _H, ROUNDS
+from .encodings import ENCODED, INDEPENDENT, MIXED, POOLED, SHARED, W, _rates, encoded
 
 R, MU, L = SPEC.rounds, SPEC.positions, SPEC.bits
 P = ", ".join(compare.PAIR)
@@ -43,7 +43,28 @@ _LAB = "JOIN reg ra ON ra.owner = owner_a AND ra.rid = rid_a JOIN reg rb ON rb.o
 ACC = f"""SELECT matched, matched_true, compared, true_pairs, round(CASE WHEN compared > 0 THEN matched_true / compared END, 6) AS precision_compared,
   round(CASE WHEN matched > 0 THEN matched_true / matched END, 6) AS precision_classified, round(CASE WHEN true_pairs > 0 THEN matched_true / true_pairs END, 6) AS recall
   FROM (SELECT count(*) AS matched, count(*) FILTER (ra.entity = rb.entity) AS matched_true FROM mt {_LAB}), (SELECT count(*) AS compared FROM cand), tp"""
-NOEXACT = ["r0 AS (SELECT * FROM reg)", CLASSES.replace("FROM reg ", "FROM r0 ").replace("cls AS", "c0 AS")]
+SAME = "cand AS MATERIALIZED (SELECT a.owner AS owner_a, a.rid AS rid_a, b.owner AS owner_b, b.rid AS rid_b FROM reg a JOIN reg b ON a.owner < b.owner AND " + " AND ".join(f"a.{x} = b.{x}" for x in ATTRIBUTES) + ")"
+
+
+def SOUNDEX(col: str) -> str:
+    """The phonetic code: first letter, then the codes of the others without h and w, runs of one code as one, without vowels."""
+    code = f"translate(lower({col}), 'abcdefghijklmnopqrstuvwxyz', '01230127022455012623017202')"
+    runs = f"(substr({code}, 1, 1) || replace(substr({code}, 2), '7', ''))"
+    for d in "0123456":
+        runs = f"regexp_replace({runs}, '{d}+', '{d}', 'g')"
+    return f"(upper(substr({col}, 1, 1)) || rpad(substr(replace(substr({runs}, 2), '0', ''), 1, 3), 3, '0'))"
+
+
+SOUND = [f"sx AS MATERIALIZED (SELECT w, {SOUNDEX('w')} AS s FROM (SELECT DISTINCT unnest([first_name, last_name]) AS w FROM reg))", "so AS MATERIALIZED (SELECT r.owner, r.rid, f.s AS fs, l.s AS ls FROM reg r JOIN sx f ON f.w = r.first_name JOIN sx l ON l.w = r.last_name)"]
+SOUNDING = "cand AS MATERIALIZED (SELECT a.owner AS owner_a, a.rid AS rid_a, b.owner AS owner_b, b.rid AS rid_b FROM so a JOIN so b ON a.fs = b.fs AND a.ls = b.ls AND a.owner < b.owner)"
+
+
+def accuracy_sql(scheme: str, owners: int = 2, mix: str | None = None, attrs=ATTRIBUTES) -> str:
+    """The accuracy row of a scheme by the matcher."""
+    chain = POOLED(owners, attrs) if scheme == "pooled" else ENCODED(owners, attrs)
+    chain = MIXED(chain, mix) if mix else chain
+    score = [*SHARED, JOINED, VEILED] if scheme == "veiled" else [PLAIN]
+    return with_(*chain, *MASKS, BK, CAND, *score, MATCH, TRUE) + ACC
 
 
 def _keys(mode="sampled"):
@@ -141,6 +162,12 @@ def _exhaustive(s, d):
     return n.groupBy(F.floor(sim * 20).cast("int").alias("bin")).agg(F.sum("n").alias("n"), F.sum(F.col("n") * F.col("common")).alias("common"))
 
 
+def _ring_matches(s, d):
+    """The protocol between owners as written: sampled counts, private horizons by ciphertexts, encrypted products."""
+    r = reg(s, d)
+    return protocol.peer(r, SPEC, secure=True, blocks=block.exact(r, *ATTRIBUTES)).matches
+
+
 QUERIES = {
     "hamming_blocks_sampled": _keys(),
     "hamming_blocks_split": _keys("split"),
@@ -158,6 +185,8 @@ QUERIES = {
     "segment_scores": _segments,
     "independent_veil_scores": _independent,
     "match_list_with_matcher": lambda s, d: protocol.with_matcher(reg(s, d), SPEC).matches,
+    "match_list_with_matcher_rounds": lambda s, d: protocol.with_matcher(reg(s, d), SPEC, rounds=6).matches,
+    "match_list_peer_ring": _ring_matches,
     "match_list_peer_plain": lambda s, d: protocol.peer(reg(s, d), SPEC, blocks=block.exact(reg(s, d), "last_name")).matches,
     "match_list_peer_soundex": lambda s, d: protocol.peer(reg(s, d), SPEC).matches,
     "baseline_pooled_matches": lambda s, d: baseline.pooled(reg(s, d), SPEC)[0],
@@ -225,10 +254,21 @@ SQL = {
     "segment_scores": _segment_sql(),
     "independent_veil_scores": with_(*ENCODED(), NAMED, *INDEPENDENT, JOINED, OWNED) + "SELECT * FROM sc",
     "match_list_with_matcher": with_(*_CHAIN, *SHARED, JOINED, VEILED, MATCH) + "SELECT * FROM mt",
+    "match_list_with_matcher_rounds": lambda s, d: protocol.with_matcher(reg(s, d), SPEC, rounds=6).matches,
+    "match_list_peer_ring": _ring_matches,
     "match_list_peer_plain": with_(*ENCODED(), NAMED, *INDEPENDENT, JOINED, OWNED) + f"SELECT {P}, sim FROM sc WHERE sim >= {SPEC.threshold}",
     "baseline_pooled_matches": with_(*_PCHAIN, PLAIN, MATCH) + "SELECT * FROM mt",
     "baseline_segmented_plain": with_(*_CHAIN, PLAIN, MATCH) + "SELECT * FROM mt",
     "baseline_plain_qgram": _qgram_sql(),
+    "match_list_with_matcher_rounds": with_(*_CHAIN, *ROUNDS("quantile"), *(c for c in SHARED if c is not _H), JOINED, VEILED, MATCH) + "SELECT * FROM mt",
+    "match_list_peer_ring": with_(*ENCODED(), SAME, *INDEPENDENT, JOINED, OWNED) + f"SELECT {P}, sim FROM sc WHERE sim >= {SPEC.threshold}",
+    "match_list_peer_soundex": with_(*ENCODED(), *SOUND, SOUNDING, *INDEPENDENT, JOINED, OWNED) + f"SELECT {P}, sim FROM sc WHERE sim >= {SPEC.threshold}",
+    "soundex_blocks": with_(REG(), *SOUND) + "SELECT 0 AS round, fs || '|' || ls AS key, count(*) AS n FROM so GROUP BY fs, ls",
+    "soundex_pairs": with_(REG(), *SOUND, SOUNDING) + "SELECT owner_a, owner_b, count(*) AS n FROM cand GROUP BY 1, 2",
+    "soundex_pairs_either": with_(REG(), *SOUND) + "SELECT a.owner AS owner_a, b.owner AS owner_b, CAST(sum(a.n * b.n) AS BIGINT) AS n FROM (SELECT owner, fs, ls, count(*) AS n FROM so GROUP BY 1, 2, 3) a JOIN (SELECT owner, fs, ls, count(*) AS n FROM so GROUP BY 1, 2, 3) b ON a.owner < b.owner AND (a.fs = b.fs OR a.ls = b.ls) GROUP BY 1, 2",
+    "baseline_exhaustive": with_(*POOLED(), f"wt AS MATERIALIZED (SELECT {', '.join(W)}, owner, {_count('e')} AS w, count(*) AS n FROM enc e GROUP BY ALL)") + f"""SELECT CAST(floor(CASE WHEN w > 0 THEN round(2 * common / w, 6) ELSE 0.0 END * 20) AS INTEGER) AS bin, CAST(sum(n) AS BIGINT) AS n, CAST(sum(n * common) AS BIGINT) AS common
+  FROM (SELECT a.n * b.n AS n, a.w + b.w AS w, {_count('a', 'b')} AS common FROM wt a JOIN wt b ON a.owner < b.owner) GROUP BY 1""",
+    "precision_recall_no_exact": accuracy_sql("veiled", mix="no exact"),
     "multiparty_dice_d3": _multi_sql("off"),
     "multiparty_segment_any": _multi_sql("any"),
     "multiparty_segment_all": _multi_sql("all"),

@@ -46,10 +46,7 @@ def _sliding(s, d):
 
 def _sessions(s, d):
     events, path = _events(s, d)
-    rows = st.sessions(events, late="0 seconds")
-    q = rows.writeStream.outputMode("complete").format("memory").queryName(name := f"timelink_sessions_{uuid.uuid4().hex}").option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start()
-    q.awaitTermination()
-    return _plain_start(s.table(name))
+    return _plain_start(st.drain_whole(st.sessions(events, late="0 seconds"), path))
 
 
 def _dedupe(s, d):
