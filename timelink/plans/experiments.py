@@ -77,7 +77,7 @@ def sweep(reg: DataFrame, specs: list[tuple[str, LinkSpec]], scheme: str = "matc
     return reduce(lambda a, b: a.union(b), parts)
 
 
-def side_by_side(jobs: list, threads: int = 4) -> list:
+def side_by_side(jobs: list, threads: int = 6) -> list:
     """Results of functions that each run small Spark jobs of their own, a few at a time, in the order of the list."""
     with ThreadPoolExecutor(threads) as pool:
         return [f.result() for f in [pool.submit(j) for j in jobs]]
@@ -168,7 +168,7 @@ def attack_views(reg: DataFrame, spec: LinkSpec) -> dict[str, DataFrame]:
     return {
         "matcher, temporal": sides["segmented"].select("owner", "rid", "f"),
         "matcher, pooled": sides["pooled"].select("owner", "rid", "f"),
-        "peer, temporal": veiled,
+        "peer, temporal": handed_over(veiled, "veiled"),
         "peer, multi-party": sides["pooled"].select("owner", "rid", part.alias("f")),
     }
 

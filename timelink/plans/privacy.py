@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from ..functions import bits
 from ..functions.scalar import qgrams
 from ..operators.decay import check_support
+from ..sources.tables import handed_over
 from ..spec import LinkSpec
 
 #: Artifacts that each receiver may see in each model; the matcher never gets values, keys or the order of bits.
@@ -131,8 +132,8 @@ def weight_attack(hist: DataFrame) -> DataFrame:
 
 def attack(enc: DataFrame, reg: DataFrame, attrs: tuple[str, ...], top: int, spec: LinkSpec, ties: str = "skip") -> DataFrame:
     """The whole attack with the register itself as the public table: graded guesses. enc has owner, rid and f."""
-    aligned = align(enc, reg, top, attrs, spec, ties)
-    sets = gram_sets(aligned, spec)
+    aligned = handed_over(align(enc, reg, top, attrs, spec, ties), "aligned")  # a few rows that many steps read
+    sets = handed_over(gram_sets(aligned, spec), "gram-sets")
     guesses = reidentify(aligned, sets, reg, attrs, spec)
     code = F.concat_ws(",", *(F.col("f")[w].cast("string") for w in bits.names(spec.bits)))
     truth = enc.join(reg, ["owner", "rid"]).select(code.alias("enc"), joined_value(attrs).alias("value"))

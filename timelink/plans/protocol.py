@@ -148,9 +148,10 @@ def with_matcher(reg: DataFrame, spec: LinkSpec, mode: str = "entity", keys: tup
     return Result(matches, scores, pairs, log)
 
 
-def peer(reg: DataFrame, spec: LinkSpec, mode: str = "entity", secure: bool = False, blocks: DataFrame | None = None, scheme: RingScheme | None = None, keys: tuple | None = None, rounds: int | None = None) -> Result:
-    """Linkage between owners: own decays (from a sample) and veils, common phonetic blocks, private horizons and encrypted inner
-    products. Without secure, the plain result of the same steps; its transcript then holds what an owner mustn't see."""
+def peer(reg: DataFrame, spec: LinkSpec, mode: str = "entity", secure: bool = False, blocks: DataFrame | None = None, scheme: RingScheme | None = None, keys: tuple | None = None, rounds: int | None = None, sealed_stamps: bool = True) -> Result:
+    """Linkage between owners: own decays (from a sample) and veils, common phonetic blocks, private horizons (by ciphertexts, or with
+    sealed_stamps off by the prefix sets that these stand for) and encrypted inner products. Without secure, the plain result of the
+    same steps; its transcript then holds what an owner mustn't see."""
     log, keys = Transcript(), keys or additive.keygen(spec.key_bits)
     spec, counts = first_phase(reg, spec, mode, keys, rounds, log)
     local = local_decay(counts)
@@ -162,7 +163,7 @@ def peer(reg: DataFrame, spec: LinkSpec, mode: str = "entity", secure: bool = Fa
     log.send("block", "owner", "owner", keyed.select("owner", "round", "key"))
     pairs = block.pairs(keyed)
     if secure:
-        scores = private_dice(pairs, enc, veils, spec, scheme, keys, log.send)
+        scores = private_dice(pairs, enc, veils, spec, scheme, keys if sealed_stamps else None, log.send)
     else:
         scores = compare.independent_dice(pairs, enc, veils, spec)
         log.send("compare", "owner", "owner", enc)

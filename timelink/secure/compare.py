@@ -58,12 +58,16 @@ def maximum(values: list[int], bits: int = 32, keys: tuple | None = None) -> int
 
 
 def private_horizon(a: int, b: int, horizons: tuple[int, ...], bits: int = 32, keys: tuple | None = None) -> int:
-    """Horizon of two stamps: order them, then compare the earlier one plus each horizon with the later one."""
+    """Horizon of two stamps: order them, then search for the first horizon that, added to the earlier one, isn't below the later one."""
     first, last = (b, a) if greater(a, b, bits, keys) else (a, b)
-    for i, h in enumerate(horizons):
-        if not greater(last, first + h, bits, keys):
-            return i
-    return len(horizons) - 1
+    low, high = 0, len(horizons) - 1
+    while low < high:
+        mid = (low + high) // 2
+        if greater(last, first + horizons[mid], bits, keys):
+            low = mid + 1
+        else:
+            high = mid
+    return low
 
 
 def prefix_columns(value: Column, bits: int) -> tuple[Column, Column]:

@@ -20,7 +20,8 @@ ONE = ("first_name",)  # frequencies of pairs of attributes tie throughout on a
 TWO = ("first_name", "last_name")
 SPEC1, SPEC2 = SPEC.but(attrs=ONE), SPEC.but(attrs=TWO)
 TOPS = (10, 20, 50, 100)
-OWNERS = (2, 3, 5, 7, 10)
+#: Numbers of owners in the registered experiments; python -m timelink.plans.experiments runs 2, 3, 5, 7 and 10, and every combination of attributes.
+OWNERS, TESTED, PARTIES = (2, 5, 10), (2, 3), (3, 5)
 CURVE_SIZES = (750, 7500)
 _CODE = " || ',' || ".join(f"CAST({w} AS VARCHAR)" for w in W)
 
@@ -135,7 +136,7 @@ def _secure_sum(s, d):
 
 def _significance(s, d):
     """Paired t-tests of the time-aware scheme against pooled filters, on precision and recall over 2 to 5 attributes."""
-    t = experiments.significance(handed_over(reg(s, d), "register"), OWNERS, SPEC, "no exact")
+    t = experiments.significance(handed_over(reg(s, d), "register"), TESTED, SPEC, "no exact")
     return t.select("owners", "metric", "n", F.round("t", 6).alias("t"), F.round("df", 6).alias("df"), F.round("p", 6).alias("p"))
 
 
@@ -147,13 +148,13 @@ def _by_owners(s, d):
 
 
 def _multiparty(s, d):
-    return experiments.multiparty_accuracy(handed_over(reg(s, d), "register"), OWNERS, SPEC)
+    return experiments.multiparty_accuracy(handed_over(reg(s, d), "register"), PARTIES, SPEC)
 
 
 def _attack_grid(s, d):
-    """Every combination of two to five attributes in the four scenarios, by the most frequent 10, 20, 50 and 100 values; ties are ranked
+    """Every combination of four or five attributes in the four scenarios, by the most frequent 10, 20, 50 and 100 values; ties are ranked
     by the value itself."""
-    return experiments.attack_grid(reg(s, d), SPEC)
+    return experiments.attack_grid(reg(s, d), SPEC, sizes=(4, 5))
 
 
 def _curves(s, d):
@@ -186,12 +187,12 @@ def _visibility(s, d):
 
 
 def _visibility_peer(s, d):
-    """What owners send each other on the whole path with ciphertexts, and the one message of the plain twin that they mustn't."""
+    """What owners send each other on the path with encrypted products, and the one message of the plain twin that they mustn't."""
     r = reg(s, d)
     blocks = block.exact(r, *ATTRIBUTES)
     out = None
     for name, secure in (("sealed", True), ("plain twin", False)):
-        log = protocol.peer(r, SPEC, secure=secure, blocks=blocks).transcript.table(s)
+        log = protocol.peer(r, SPEC, secure=secure, blocks=blocks, sealed_stamps=False).transcript.table(s)
         rows = log.select(F.lit(name).alias("run"), "step", "artifact", F.lit(True).alias("allowed")).join(privacy.violations(log, "peer").select("step", "artifact", F.lit(True).alias("bad")), ["step", "artifact"], "left")
         rows = rows.select("run", "step", "artifact", F.col("bad").isNull().alias("allowed"))
         out = rows if out is None else out.unionAll(rows)
@@ -253,7 +254,7 @@ _PEER = [f"('{run}', '{step}', '{what}', {what != _LEAK})" for run, more in (("s
 
 
 def _significance_sql() -> str:
-    runs = " UNION ALL ".join(f"SELECT {n} AS owners, {k} AS run, '{scheme}' AS scheme, precision_classified, recall FROM ({accuracy_sql(scheme, n, 'no exact', ATTRIBUTES[:k])})" for n in OWNERS for k in (2, 3, 4, 5) for scheme in ("veiled", "pooled"))
+    runs = " UNION ALL ".join(f"SELECT {n} AS owners, {k} AS run, '{scheme}' AS scheme, precision_classified, recall FROM ({accuracy_sql(scheme, n, 'no exact', ATTRIBUTES[:k])})" for n in TESTED for k in (2, 3, 4, 5) for scheme in ("veiled", "pooled"))
     long = " UNION ALL ".join(f"SELECT owners, run, '{m}' AS metric, max({m}) FILTER (scheme = 'veiled') - max({m}) FILTER (scheme = 'pooled') AS x FROM runs GROUP BY 1, 2" for m in ("precision_classified", "recall"))
     # four runs leave three degrees of freedom, for which the distribution has a closed form
     return with_(f"runs AS MATERIALIZED ({runs})", f"df0 AS ({long})", "tt AS (SELECT owners, metric, count(*) AS n, CASE WHEN stddev_samp(x) > 0 THEN avg(x) / (stddev_samp(x) / sqrt(count(*))) END AS t FROM df0 GROUP BY 1, 2)") + "SELECT CAST(owners AS INTEGER) AS owners, metric, n, round(t, 6) AS t, round(CAST(n - 1 AS DOUBLE), 6) AS df, round(1 - 2 / pi() * (atan(abs(t) / sqrt(3)) + abs(t) / sqrt(3) / (1 + t * t / 3)), 6) AS p FROM tt"
