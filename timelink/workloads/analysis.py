@@ -151,10 +151,9 @@ def _multiparty(s, d):
     return experiments.multiparty_accuracy(handed_over(reg(s, d), "register"), PARTIES, SPEC)
 
 
-def _attack_grid(s, d):
-    """Every combination of four or five attributes in the four scenarios, by the most frequent 10, 20, 50 and 100 values; ties are ranked
-    by the value itself."""
-    return experiments.attack_grid(reg(s, d), SPEC, sizes=(4, 5))
+def _attack_scenarios(s, d):
+    """All five attributes in the four scenarios, by the most frequent 10, 20, 50 and 100 values; ties are ranked by the value itself."""
+    return experiments.attacks(handed_over(reg(s, d), "register"), SPEC, ATTRIBUTES)
 
 
 def _curves(s, d):
@@ -235,7 +234,7 @@ QUERIES = {
     "ttest_precision_recall": _significance,
     "accuracy_by_owners_matcher": _by_owners,
     "accuracy_by_owners_peer": _multiparty,
-    "attack_grid": _attack_grid,
+    "attack_scenarios": _attack_scenarios,
     "near_copy_texts": lambda s, d: experiments.near_copy_texts(s, d, SPEC),
     "transcript_matcher": _visibility,
     "transcript_peer": _visibility_peer,

@@ -6,7 +6,6 @@ from pyspark.sql import functions as F
 
 from ..operators import block, compare, decay, encode, mask
 from ..plans import baseline, measures, protocol
-from ..sources.register import register
 from ..sources.workload import mix_no_exact
 from ..spec import ATTRIBUTES
 from .base import HORIZONS, REG, SPEC, reg, with_
