@@ -101,3 +101,13 @@ def test_exhaustive_histogram_holds_every_pair(spark, few):
     got = workloads.queries()["baseline_exhaustive"](spark, few).collect()
     assert sum(x.n for x in got) == len(with_two) and sum(x.common for x in got) == sum(x.common for x in with_two)
     assert {x.bin for x in got} == {int(x.sim * 20) for x in with_two}
+
+
+def test_plans_hold_the_register_once(spark, few):
+    r = register(spark, few, 2)
+    spec = LinkSpec()
+    once = r._jdf.queryExecution().optimizedPlan().toString().count("regexp_extract_all")
+    enc = encode.filters(r, encode.plan_of(r, spec), spec)
+    assert once > 0 and enc._jdf.queryExecution().optimizedPlan().toString().count("regexp_extract_all") == once
+    scores = workloads.queries()["blocking_quality"](spark, few)
+    assert "regexp_extract_all" not in scores._jdf.queryExecution().optimizedPlan().toString()
