@@ -111,3 +111,22 @@ def test_plans_hold_the_register_once(spark, few):
     assert once > 0 and enc._jdf.queryExecution().optimizedPlan().toString().count("regexp_extract_all") == once
     scores = workloads.queries()["blocking_quality"](spark, few)
     assert "regexp_extract_all" not in scores._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_met_counts_are_the_pairs_without_making_them(spark):
+    keys = [(o, i, f"a{i % 5}" if i % 7 else None, f"b{i * i % 4}") for o in range(3) for i in range(40)]
+    rows = spark.createDataFrame(keys, "owner int, rid long, x string, y string")
+    want = {}
+    for o, _, x, y in keys:
+        for p, _, u, v in keys:
+            if o < p and ((x is not None and x == u) or y == v):
+                want[o, p] = want.get((o, p), 0) + 1
+    assert {(r.owner_a, r.owner_b): r.n for r in block.met_counts(rows, ("x", "y")).collect()} == want
+
+
+def test_soundex_pairs_either_makes_no_pair(spark, few):
+    r = register(spark, few, 2)
+    want = block.pairs(block.phonetic(r, mode="either")).groupBy("owner_a", "owner_b").count().collect()
+    got = workloads.queries()["soundex_pairs_either"](spark, few)
+    assert "rid_a" not in got._jdf.queryExecution().optimizedPlan().toString()
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want))
