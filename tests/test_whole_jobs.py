@@ -130,3 +130,16 @@ def test_soundex_pairs_either_makes_no_pair(spark, few):
     got = workloads.queries()["soundex_pairs_either"](spark, few)
     assert "rid_a" not in got._jdf.queryExecution().optimizedPlan().toString()
     assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want))
+
+
+def test_first_phase_of_registered_queries_counts_all_records(spark, few, monkeypatch):
+    from timelink.workloads import base
+
+    assert base.SPEC.sample is None
+    r = register(spark, few, 2)
+    assert decay.sample(r, None, 1).exceptAll(r).isEmpty() and decay.sample(r, None, 1).count() == r.count()
+    want = mask.independent(protocol.local_decay(decay.change_counts(r, ATTRIBUTES, base.HORIZONS)), encode.plan_of(r, base.SPEC), base.SPEC)
+    seen = {}
+    monkeypatch.setattr(compare, "independent_dice", lambda pairs, enc, veils, spec, real=compare.independent_dice: real(pairs, enc, seen.setdefault("veils", veils), spec))
+    workloads.queries()["match_list_peer_soundex"](spark, few)
+    assert sorted(map(tuple, seen["veils"].collect())) == sorted(map(tuple, want.collect()))

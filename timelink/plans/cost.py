@@ -11,7 +11,7 @@ from ..spec import LinkSpec
 
 def predict(spec: LinkSpec, records: int, owners: int, grams: float, block_size: float, blocks: float, sample: int | None = None) -> dict[str, float]:
     """Units of work from parameters: records an owner, grams a value, records a block."""
-    s, h, m, d = sample or spec.sample, len(spec.horizons), len(spec.attrs), owners
+    s, h, m, d = sample or spec.sample or records, len(spec.horizons), len(spec.attrs), owners
     return {
         "horizons": s * h,
         "counts": s * s * h * m,
