@@ -143,3 +143,18 @@ def test_first_phase_of_registered_queries_counts_all_records(spark, few, monkey
     monkeypatch.setattr(compare, "independent_dice", lambda pairs, enc, veils, spec, real=compare.independent_dice: real(pairs, enc, seen.setdefault("veils", veils), spec))
     workloads.queries()["match_list_peer_soundex"](spark, few)
     assert sorted(map(tuple, seen["veils"].collect())) == sorted(map(tuple, want.collect()))
+
+
+@pytest.mark.parametrize("name", ["bit_order_table", "horizon_lookup_grid", "private_compare_grid", "private_horizon_grid"])
+def test_grids_come_from_tables(spark, name):
+    import duckdb
+
+    got = workloads.queries()[name](spark, TINY)
+    assert got.inputFiles()
+    con = duckdb.connect()
+    for t in ("documents", "nation", "orders", "lineitem"):
+        con.execute(f"create view {t} as select * from '{TINY}/{t}.parquet'")
+    want = con.execute(workloads.oracle_sql()[name])
+    assert [c[0] for c in want.description] == got.columns
+    rows = sorted(want.fetchall())
+    assert sorted(map(tuple, got.collect())) == rows and len(rows) > 20
