@@ -158,3 +158,13 @@ def test_grids_come_from_tables(spark, name):
     assert [c[0] for c in want.description] == got.columns
     rows = sorted(want.fetchall())
     assert sorted(map(tuple, got.collect())) == rows and len(rows) > 20
+
+
+def test_multiparty_of_one_round_refuses_and_shuffles_nothing(spark):
+    rows = [(o, 1000 * o + i, i, 1, "ann", "lee", "1 low street", "ayr", "10001") for o in range(3) for i in range(272)]
+    r = spark.createDataFrame(rows, "owner int, rid long, entity long, day int, first_name string, last_name string, street string, city string, zipcode string")
+    got = baseline.multiparty(r, LinkSpec(owners=3), "off", block.exact(r, "first_name", "last_name"))
+    assert "Aggregate" not in got._jdf.queryExecution().optimizedPlan().toString()
+    assert 272**3 > 20_000_000 and [x.sim for x in got.limit(3).collect()] == [1.0] * 3
+    two = block.exact(r.where("entity < 3"), "first_name").union(block.exact(r.where("entity < 3"), "last_name").selectExpr("owner", "rid", "1 AS round", "key"))
+    assert baseline.multiparty(r, LinkSpec(owners=3), "off", two).count() == 27
