@@ -342,6 +342,30 @@ def test_markov_base_scores_and_improvement(spark):
     assert hidden_markov.scored(docs.limit(0), spec).count() == 0
 
 
+def test_markov_start_counts_neighbours_in_all_training_texts(spark):
+    texts = [prose(5 + s % 9, s, 50) for s in range(900)] + ["", "one"]
+    docs = frame(spark, texts).select("text")
+    spec = hidden_markov.ModelSpec(listed=40, own_classes=20, tail_classes=8)
+    lex = hidden_markov.build_lexicon(hidden_markov.word_counts(docs, spec), spec, len(texts))
+    first, pairs = hidden_markov.pair_counts(docs, lex, spec)
+    want_first, want_pairs = np.zeros_like(first), np.zeros_like(pairs)
+    for t in texts:
+        raw = np.frombuffer(t.encode(), dtype=np.uint8)
+        seq = lex.sequences(raw, np.array([0, len(raw)]))[0].tolist()
+        want_first[seq[0]] += 1
+        for a, b in zip(seq, seq[1:], strict=False):
+            want_pairs[a, b] += 1
+    assert (first == want_first).all() and (pairs == want_pairs).all() and first.sum() == len(texts)
+    share = lex.mass / lex.mass.sum()
+    start, last = hidden_markov.Model.fresh(spec, share), -np.inf
+    for n in range(1, 12):  # rounds never make all the texts' neighbours less likely, up to the smoothing
+        m = hidden_markov.from_pairs(start, first, pairs, share, hidden_markov.ModelSpec(listed=40, own_classes=20, tail_classes=8, pair_rounds=n, smoothing=1e-6))
+        at = np.linalg.matrix_power(m.move, 200)[0]
+        now = (pairs * np.log(m.emit.T @ (at[:, None] * m.move) @ m.emit)).sum()
+        assert now > last - 0.02 * abs(now)
+        last = now
+
+
 def test_forward_matches_enumeration():
     from itertools import product
 
