@@ -116,3 +116,10 @@ def test_prefix_hash_is_the_polynomial():
     a, b = (np.frombuffer(parity(1024, f).encode(), dtype=np.uint8) for f in (False, True))
     for which in (0, 1):
         assert PrefixHash(a, which)(np.array([0]), np.array([1024])) != PrefixHash(b, which)(np.array([0]), np.array([1024]))
+
+
+def test_marks_cross_to_python_as_whole_arrays():
+    assert all(t in ("int", "long", "boolean") for t in rp.MARKS.values())
+    law, lo, n = np.array([0, 1, 0], np.int32), np.array([3, 9, 0], np.int32), np.array([2, 1, 1], np.int32)
+    marks = rp._marks(law, lo, n, rp.PassageSpec((rp.BYTES, rp.WORDS)))
+    assert [x.tolist() for x in marks[0]] == [[3, 0], [2, 1]] and [x.tolist() for x in marks[1]] == [[9], [1]]
