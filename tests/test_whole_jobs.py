@@ -7,7 +7,7 @@ import pytest
 
 from timelink import workloads
 from timelink.operators import block, compare, decay, encode, mask
-from timelink.plans import baseline, protocol
+from timelink.plans import baseline, privacy, protocol
 from timelink.secure import ring
 from timelink.sources.register import register
 from timelink.spec import ATTRIBUTES, LinkSpec
@@ -168,3 +168,41 @@ def test_multiparty_of_one_round_refuses_and_shuffles_nothing(spark):
     assert 272**3 > 20_000_000 and [x.sim for x in got.limit(3).collect()] == [1.0] * 3
     two = block.exact(r.where("entity < 3"), "first_name").union(block.exact(r.where("entity < 3"), "last_name").selectExpr("owner", "rid", "1 AS round", "key"))
     assert baseline.multiparty(r, LinkSpec(owners=3), "off", two).count() == 27
+
+
+def test_guesses_hold_every_value_that_fits_and_meet_no_other(spark):
+    spec = LinkSpec(attrs=("last_name",))
+    names = ["anna", "annab", "bo", "nab", "xyz", "anna"]
+    r = spark.createDataFrame([(i, v) for i, v in enumerate(names)], "rid long, last_name string")
+    aligned = spark.createDataFrame([(1, "7", "anna"), (2, "12", "bo"), (3, "0", "xyz")], "rank int, enc string, value string")
+    sets = spark.createDataFrame([(0, "an"), (1, "nn"), (1, "an"), (2, "na"), (2, "bo"), (3, "bo")], "pos int, gram string")
+    ones, known = {1: {0, 1, 2}, 2: {2, 3}, 3: set()}, {}
+    for p, g in ((0, "an"), (1, "nn"), (1, "an"), (2, "na"), (2, "bo"), (3, "bo")):
+        known.setdefault(g, set()).add(p)
+    want = set()
+    for rank, at in ones.items():
+        score = {}
+        for v in set(names):
+            grams = {v[i : i + 2] for i in range(len(v) - 1)} & set(known)
+            if grams and all(known[g] & at for g in grams):
+                score[v] = sum(len(known[g] & at) for g in grams)
+        want |= {(rank, v) for v, s in score.items() if s == max(score.values())}
+    for batch in (1, 2, 2000):
+        got = privacy.reidentify(aligned, sets, r, spec.attrs, spec, batch)
+        assert {(x.rank, x.guess) for x in got.collect()} == want and got.count() == len(want)
+    assert got._jdf.queryExecution().optimizedPlan().toString().count("Join") == 1  # values aren't joined with what fits
+
+
+def test_one_filter_travels_from_join_to_join(spark, few):
+    r = register(spark, few, 2)
+    spec = LinkSpec()
+    plan = encode.filters(r, encode.plan_of(r, spec), spec)._jdf.queryExecution().optimizedPlan()
+
+    def nodes(p):
+        yield p
+        for i in range(p.children().size()):
+            yield from nodes(p.children().apply(i))
+
+    joins = [[n.output().apply(i).dataType().typeName() for i in range(n.output().size())] for n in nodes(plan) if n.nodeName() == "Join"]
+    assert sum("struct" in x for x in joins) == len(ATTRIBUTES)
+    assert max(x.count("struct") for x in joins) == 2  # the union so far and the value's own

@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import bits
@@ -43,13 +46,12 @@ def k_levels(reg: DataFrame, horizons: tuple[int, ...], keys: DataFrame) -> Data
     return h.union(b).union(a)
 
 
-def frequencies(values: DataFrame, key: str, top: int, ties: str = "skip") -> DataFrame:
-    """key, n, rank of the most frequent; with skip, frequencies that several keys share are left out, since they align nothing."""
-    n = values.groupBy(key).agg(F.count("*").alias("n"))
+def most_frequent(counts: DataFrame, key: str, top: int, ties: str = "skip") -> DataFrame:
+    """key, n, rank of the most frequent, from a row with n for each key; with skip, frequencies that several keys share are left out,
+    since they align nothing."""
     if ties == "skip":
-        single = n.groupBy("n").agg(F.count("*").alias("same"), F.min(key).alias(key)).where("same = 1").select(key, "n")
-        n = single
-    best = n.orderBy(F.desc("n"), F.col(key).cast("string")).limit(top)  # the top-n is the attack's parameter
+        counts = counts.groupBy("n").agg(F.count("*").alias("same"), F.min(key).alias(key)).where("same = 1").select(key, "n")
+    best = counts.orderBy(F.desc("n"), F.col(key).cast("string")).limit(top)  # the top-n is the attack's parameter
     return best.withColumn("rank", F.row_number().over(Window.orderBy(F.desc("n"), F.col(key).cast("string"))))
 
 
@@ -57,11 +59,19 @@ def joined_value(attrs: tuple[str, ...]):
     return F.concat_ws("\x1f", *attrs)
 
 
+def code_of(words: list) -> Column:
+    """A filter as text."""
+    return F.concat_ws(",", *(w.cast("string") for w in words))
+
+
 def align(enc: DataFrame, public: DataFrame, top: int, attrs: tuple[str, ...], spec: LinkSpec, ties: str = "skip") -> DataFrame:
-    """rank, enc (text of the filter), value, n_enc, n_value. enc has f; public has the attributes."""
-    code = F.concat_ws(",", *(F.col("f")[w].cast("string") for w in bits.names(spec.bits)))
-    e = frequencies(enc.select(code.alias("enc")), "enc", top, ties).withColumnRenamed("n", "n_enc")
-    v = frequencies(public.select(joined_value(attrs).alias("value")), "value", top, ties).withColumnRenamed("n", "n_value")
+    """rank, enc (text of the filter), value, n_enc, n_value. enc has f; public has the attributes. Filters are counted as words, which
+    are half the bytes of their text."""
+    words = bits.names(spec.bits)
+    n = enc.groupBy(*(F.col("f")[w].alias(w) for w in words)).agg(F.count("*").alias("n")).select(code_of([F.col(w) for w in words]).alias("enc"), "n")
+    e = most_frequent(n, "enc", top, ties).withColumnRenamed("n", "n_enc")
+    n = public.groupBy(joined_value(attrs).alias("value")).agg(F.count("*").alias("n"))
+    v = most_frequent(n, "value", top, ties).withColumnRenamed("n", "n_value")
     return e.join(v, "rank").select("rank", "enc", "value", "n_enc", "n_value")
 
 
@@ -86,18 +96,41 @@ def gram_sets(aligned: DataFrame, spec: LinkSpec) -> DataFrame:
     return hit.join(n, "gram").where("c = n").select("pos", "gram")
 
 
-def reidentify(aligned: DataFrame, sets: DataFrame, public: DataFrame, attrs: tuple[str, ...], spec: LinkSpec) -> DataFrame:
-    """rank, enc, guess: values of the public table all of whose known grams fit the filter, with the most set bits explained."""
-    codes = aligned.select("rank", "enc", F.explode(_ones(F.col("enc"))).alias("pos"))
-    fits = codes.join(sets, "pos").groupBy("rank", "enc", "gram").agg(F.count("*").alias("bits"))
-    known = sets.select("gram").distinct()
-    values = public.select(joined_value(attrs).alias("value")).distinct()
-    grams = values.select("value", F.explode(value_grams(F.col("value"), spec)).alias("gram")).join(known, "gram", "left_semi")
-    need = grams.groupBy("value").agg(F.count("*").alias("need"))
-    score = fits.join(grams, "gram").groupBy("rank", "enc", "value").agg(F.count("*").alias("have"), F.sum("bits").alias("score"))
-    ok = score.join(need, "value").where("have = need")
-    best = ok.withColumn("most", F.max("score").over(Window.partitionBy("rank"))).where("score = most")
-    return best.select("rank", "enc", F.col("value").alias("guess"))
+def reidentify(aligned: DataFrame, sets: DataFrame, public: DataFrame, attrs: tuple[str, ...], spec: LinkSpec, batch: int = 2000) -> DataFrame:
+    """rank, enc, guess: values of the public table all of whose known grams fit the filter, with the most set bits explained. What is
+    known of each gram and rank is a matrix bounded by the top-n of the attack; values stream past it, and none is paired with a rank
+    that it doesn't fit."""
+    fits = aligned.select("rank", F.explode(_ones(F.col("enc"))).alias("pos")).join(sets, "pos").groupBy("rank", "gram").agg(F.count("*").alias("bits")).collect()
+    known = pa.array(sorted(r.gram for r in sets.select("gram").distinct().collect()), pa.string())
+    ranks = sorted({r.rank for r in fits})
+    row, column = {g: i for i, g in enumerate(known.to_pylist())}, {r: i for i, r in enumerate(ranks)}
+    explained = np.zeros((len(row), len(ranks)))
+    for r in fits:
+        explained[row[r.gram], column[r.rank]] = r.bits
+    unfit = (explained == 0).astype(np.float64)
+
+    def best(batches):
+        for t in batches:
+            for at in range(0, t.num_rows, batch):
+                part = t.slice(at, batch)
+                first = np.sort(np.unique(part.column("value").dictionary_encode().indices.to_numpy(), return_index=True)[1])
+                part = part.take(pa.array(first))
+                lists = part.column("grams")
+                found = pc.index_in(lists.flatten(), value_set=known)
+                hit = np.flatnonzero(found.is_valid().to_numpy(zero_copy_only=False))
+                has = np.zeros((len(part), len(known)))
+                has[np.repeat(np.arange(len(part)), np.diff(lists.offsets.to_numpy()))[hit], found.fill_null(0).to_numpy()[hit]] = 1
+                fit = (has @ unfit == 0) & has.any(axis=1)[:, None]
+                score = np.where(fit, has @ explained, -1)  # whole numbers far below 2**53
+                v, r = np.nonzero(fit & (score == score.max(axis=0, initial=-1)))
+                yield pa.record_batch([pa.array(np.array(ranks, dtype=np.int32)[r]), part.column("value").take(pa.array(v)), pa.array(score[v, r].astype(np.int64))], names=["rank", "guess", "score"])
+
+    if not ranks:
+        return aligned.select("rank", "enc", F.col("value").alias("guess")).limit(0)
+    values = public.select(joined_value(attrs).alias("value")).select("value", value_grams(F.col("value"), spec).alias("grams"))
+    rows = values.mapInArrow(best, "rank int, guess string, score long").distinct()
+    rows = rows.withColumn("most", F.max("score").over(Window.partitionBy("rank"))).where("score = most")
+    return rows.join(F.broadcast(aligned.select("rank", "enc")), "rank").select("rank", "enc", "guess")  # a row a rank
 
 
 def grade(aligned: DataFrame, guesses: DataFrame, truth: DataFrame) -> DataFrame:
@@ -135,6 +168,7 @@ def attack(enc: DataFrame, reg: DataFrame, attrs: tuple[str, ...], top: int, spe
     aligned = handed_over(align(enc, reg, top, attrs, spec, ties), "aligned")  # a few rows that many steps read
     sets = handed_over(gram_sets(aligned, spec), "gram-sets")
     guesses = reidentify(aligned, sets, reg, attrs, spec)
-    code = F.concat_ws(",", *(F.col("f")[w].cast("string") for w in bits.names(spec.bits)))
-    truth = enc.join(reg, ["owner", "rid"]).select(code.alias("enc"), joined_value(attrs).alias("value"))
+    seen = enc.select("owner", "rid", code_of([F.col("f")[w] for w in bits.names(spec.bits)]).alias("enc"))
+    seen = seen.join(F.broadcast(aligned.select("enc")), "enc", "left_semi")  # a row a rank
+    truth = seen.join(reg, ["owner", "rid"]).select("enc", joined_value(attrs).alias("value"))
     return grade(aligned, guesses, truth)
