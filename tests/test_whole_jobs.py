@@ -206,3 +206,9 @@ def test_one_filter_travels_from_join_to_join(spark, few):
     joins = [[n.output().apply(i).dataType().typeName() for i in range(n.output().size())] for n in nodes(plan) if n.nodeName() == "Join"]
     assert sum("struct" in x for x in joins) == len(ATTRIBUTES)
     assert max(x.count("struct") for x in joins) == 2  # the union so far and the value's own
+
+
+def test_blocks_of_the_exhaustive_baseline_meet_without_a_shuffle(spark, few):
+    got = baseline.exhaustive_counts(register(spark, few, 3), LinkSpec(), 7)._jdf.queryExecution().executedPlan().toString()
+    assert "CartesianProduct" in got and "FlatMapGroups" not in got
+    assert got.count("Exchange") == 1  # of the counts of weights; blocks are read again, not copied to each other
