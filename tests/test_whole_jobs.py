@@ -212,3 +212,15 @@ def test_blocks_of_the_exhaustive_baseline_meet_without_a_shuffle(spark, few):
     got = baseline.exhaustive_counts(register(spark, few, 3), LinkSpec(), 7)._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" in got and "FlatMapGroups" not in got
     assert got.count("Exchange") == 1  # of the counts of weights; blocks are read again, not copied to each other
+
+
+def test_copies_of_a_text_are_one_record_that_counts_often(spark, tmp_path, monkeypatch):
+    from timelink.plans import experiments
+
+    texts = ["one text that others copy word by word " * 5] * 40 + ["One text that others copy word by word " * 5] * 10 + ["quite different words stand here alone " * 5, None]
+    spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    made, pairs = [], block.pairs
+    monkeypatch.setattr(experiments.block, "pairs", lambda keys: made.append(pairs(keys)) or made[0])
+    got = experiments.near_copy_texts(spark, str(tmp_path), LinkSpec()).first()
+    assert (got.matches, got.same_head, got.candidates) == (25 * 25, 20 * 20 + 5 * 5, 25 * 25)
+    assert made[0].count() == 4  # two spellings at each of two owners
