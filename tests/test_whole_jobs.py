@@ -224,3 +224,21 @@ def test_copies_of_a_text_are_one_record_that_counts_often(spark, tmp_path, monk
     got = experiments.near_copy_texts(spark, str(tmp_path), LinkSpec()).first()
     assert (got.matches, got.same_head, got.candidates) == (25 * 25, 20 * 20 + 5 * 5, 25 * 25)
     assert made[0].count() == 4  # two spellings at each of two owners
+
+
+def test_pairs_of_one_round_meet_with_filters_and_entities(spark, few):
+    r = register(spark, few, 3).persist()
+    spec = LinkSpec(owners=3, sample=None)
+    names = block.exact(r, "first_name", "last_name", keep=("entity",))
+    entity = {(x.owner, x.rid): x.entity for x in r.collect()}
+    plain = protocol.peer(r, spec, blocks=names.drop("entity")).scores
+    got = protocol.peer(r, spec, blocks=names, tags=("entity",)).scores
+    rows = got.collect()
+    assert sorted(tuple(x[c] for c in plain.columns) for x in rows) == sorted(map(tuple, plain.collect())) and len(rows) > 100
+    assert all((x.entity_a, x.entity_b) == (entity[x.owner_a, x.rid_a], entity[x.owner_b, x.rid_b]) for x in rows)
+    assert "hashpartitioning(owner_" not in got._jdf.queryExecution().executedPlan().toString()
+    for x in baseline.multiparty(r, spec, "off", names).collect():
+        assert [x[f"entity_{o}"] for o in range(3)] == [entity[o, x[f"rid_{o}"]] for o in range(3)]
+    cells = block.met(names, 3, ("entity",))
+    assert sorted(map(tuple, cells.collect())) == sorted(map(tuple, block.met(names, carry=("entity",)).collect()))
+    r.unpersist()
