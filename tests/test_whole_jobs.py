@@ -242,3 +242,25 @@ def test_pairs_of_one_round_meet_with_filters_and_entities(spark, few):
     cells = block.met(names, 3, ("entity",))
     assert sorted(map(tuple, cells.collect())) == sorted(map(tuple, block.met(names, carry=("entity",)).collect()))
     r.unpersist()
+
+
+def test_settings_of_the_accuracy_runs_take_turns(spark, few, monkeypatch):
+    import threading
+
+    from timelink.plans import experiments
+
+    now, most, lock, real = [], [], threading.Lock(), experiments.encoded_sides
+
+    def watched(*args):
+        with lock:
+            now.append(1)
+            most.append(len(now))
+        try:
+            return real(*args)
+        finally:
+            with lock:
+                now.pop()
+
+    monkeypatch.setattr(experiments, "encoded_sides", watched)
+    got = experiments.accuracy_runs(register(spark, few, 2).persist(), (2, 3), LinkSpec(sample=None), ("no exact",), (1, 2), ("matcher, pooled",))
+    assert [x[:3] for x in got] == [(n, "no exact", k) for n in (2, 3) for k in (1, 2)] and max(most) == 1
