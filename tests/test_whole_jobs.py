@@ -264,3 +264,12 @@ def test_settings_of_the_accuracy_runs_take_turns(spark, few, monkeypatch):
     monkeypatch.setattr(experiments, "encoded_sides", watched)
     got = experiments.accuracy_runs(register(spark, few, 2).persist(), (2, 3), LinkSpec(sample=None), ("no exact",), (1, 2), ("matcher, pooled",))
     assert [x[:3] for x in got] == [(n, "no exact", k) for n in (2, 3) for k in (1, 2)] and max(most) == 1
+
+
+@pytest.mark.parametrize("run", [lambda r: baseline.pooled(r, LinkSpec()), lambda r: baseline.segmented_plain(r, LinkSpec()), lambda r: (x := protocol.with_matcher(r, LinkSpec(sample=None))) and (x.matches, x.scores, x.candidates)])
+def test_candidates_are_made_once(spark, few, run):
+    matches, scores, pairs = run(register(spark, few, 2))
+    for frame, joins in ((pairs, 0), (scores, 3)):  # a side's filter each, and the veil
+        plan = frame._jdf.queryExecution().optimizedPlan().toString()
+        assert plan.count("Join") <= joins and "xxhash64" not in plan
+    assert scores.count() == pairs.count() and matches.exceptAll(pairs).isEmpty()
