@@ -6,6 +6,7 @@ import numpy as np
 import pytest
 
 from timelink import workloads
+from timelink.functions import bits
 from timelink.operators import block, compare, decay, encode, mask
 from timelink.plans import baseline, privacy, protocol
 from timelink.secure import ring
@@ -273,3 +274,22 @@ def test_candidates_are_made_once(spark, few, run):
         plan = frame._jdf.queryExecution().optimizedPlan().toString()
         assert plan.count("Join") <= joins and "xxhash64" not in plan
     assert scores.count() == pairs.count() and matches.exceptAll(pairs).isEmpty()
+
+
+def longest_method(df):
+    """Bytes of the longest method that the JVM would have to interpret or compile for the frame's stages."""
+    import re
+
+    debug = getattr(getattr(df.sparkSession._jvm.org.apache.spark.sql.execution.debug, "package$"), "MODULE$")
+    return max(map(int, re.findall(r"maxMethodCodeSize:(\d+)", debug.codegenString(df._jdf.queryExecution().executedPlan()))))
+
+
+def test_candidates_of_many_parties_are_counted_in_compiled_code(spark, few):
+    held = spark.conf.get("spark.sql.adaptive.enabled")
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    try:
+        r = register(spark, few, 3)
+        got = baseline.multiparty(r, LinkSpec(owners=3), "off", block.exact(r, "first_name", "last_name"))
+        assert longest_method(got) <= bits.METHOD
+    finally:
+        spark.conf.set("spark.sql.adaptive.enabled", held)
