@@ -293,3 +293,20 @@ def test_candidates_of_many_parties_are_counted_in_compiled_code(spark, few):
         assert longest_method(got) <= bits.METHOD
     finally:
         spark.conf.set("spark.sql.adaptive.enabled", held)
+
+
+def test_long_methods_are_left_to_the_operators(spark, few):
+    spark.conf.unset("spark.sql.codegen.hugeMethodLimit")
+    r = register(spark, few, 2)
+    protocol.peer(r, LinkSpec(sample=None))
+    assert int(spark.conf.get("spark.sql.codegen.hugeMethodLimit")) <= bits.METHOD
+
+
+def test_pairs_that_sound_alike_meet_with_their_filters(spark, few):
+    r = register(spark, few, 2).persist()
+    got = protocol.peer(r, LinkSpec(sample=None))
+    plain = protocol.peer(r, LinkSpec(sample=None), blocks=block.phonetic(r))
+    rows = got.scores.collect()
+    assert sorted(map(tuple, rows)) == sorted(map(tuple, plain.scores.collect())) and len(rows) > 50 and got.candidates.columns == list(compare.PAIR)
+    assert "hashpartitioning(owner_" not in got.scores._jdf.queryExecution().executedPlan().toString()
+    r.unpersist()
